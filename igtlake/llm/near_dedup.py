@@ -11,7 +11,8 @@ In a band's bucket each member is first paired with the bucket's smallest member
 by a pre-aggregated minimum, so a bucket gives as many pairs as members. Only buckets that
 still hold several components, and more than two members, are looked at again; their members
 are compared locally in blocks, and only pairs of different components that pass the estimate
-leave. No pair of different texts that share a band and reach the threshold is lost.
+are verified, against an inverted index of the block's full sets, until their components
+are one. No pair of different texts that share a band and reach the threshold is lost.
 
 Defined cases: null and empty texts have no shingles, link with nothing and stay; repeated
 rows of one doc_id share one result and each row keeps its own output row; an empty table
@@ -131,22 +132,58 @@ def _verified(n: int, percent: int):
     return run
 
 
-def _across(floor: float):
-    """Pairs of one bucket's blocks: in different components, and near by their registers."""
+def _involved(floor: float):
+    """Rows of two blocks of a bucket that may link across components.
+
+    A pair counts in the first band that its documents share, so that each is looked at in
+    one bucket only; one row a document leaves, however many partners it has.
+    """
+
+    def run(key, frame):
+        regs = np.frombuffer(b"".join(frame["regs"]), "<u2").reshape(-1, REGISTERS)
+        comp, n, block = (frame[c].to_numpy() for c in ("comp", "n_shingles", "block"))
+        hit = np.zeros(len(comp), bool)
+        if len(comp):
+            common = np.bincount(np.unique(comp, return_inverse=True)[1])
+            most = np.unique(comp)[common.argmax()]
+            for i in np.flatnonzero(comp != most):  # a pair of two components has a side outside the largest
+                j = np.flatnonzero((comp != comp[i]) & ((block != block[i]) | (key[2] == key[3])))
+                if len(j):
+                    same = regs[j] == regs[i]
+                    first = same.reshape(len(j), -1, BAND).all(axis=2).argmax(axis=1) == key[0]
+                    near = j[first & (estimate(same.sum(axis=1), np.full(len(j), n[i]), n[j]) >= floor)]
+                    hit[near] = True
+                    hit[i] |= len(near) > 0
+        return frame.loc[hit, ["band", "bits", "rep", "comp"]]
+
+    return run
+
+
+def _linked(words: int, percent: int):
+    """Links across components among the full sets of two blocks of a bucket.
+
+    The sets are inverted, so a document meets only those it shares shingles with. Once a
+    link joins two components no further link between them is given: at most one a row.
+    """
 
     def run(key, frame):
         import pandas as pd
 
-        regs = np.frombuffer(b"".join(frame["regs"]), "<u2").reshape(-1, REGISTERS)
-        ids, comp, n, block = (frame[c].to_numpy() for c in ("rep", "comp", "n_shingles", "block"))
-        out: list[tuple[int, int]] = []
-        first = block == key[2]
-        rows, cols = (np.flatnonzero(first), np.flatnonzero(~first)) if key[2] != key[3] else (np.arange(len(ids)),) * 2
-        for i in rows:
-            j = cols[(comp[cols] != comp[i]) & ((ids[cols] > ids[i]) if key[2] == key[3] else True)]
-            if len(j):
-                near = j[estimate((regs[j] == regs[i]).sum(axis=1), np.full(len(j), n[i]), n[j]) >= floor]
-                out += [(min(ids[i], ids[k]), max(ids[i], ids[k])) for k in near]
+        sets = shingle_sets(pa.array(frame["text"], pa.string()), words)
+        ids, comp = frame["rep"].to_numpy(), frame["comp"].to_numpy().copy()
+        sizes = np.array([len(x) for x in sets], np.int64)
+        every, owner = np.concatenate([*sets, np.zeros(0, np.uint64)]), np.repeat(np.arange(len(sets)), sizes)
+        order = np.argsort(every, kind="stable")
+        every, owner, out = every[order], owner[order], []
+        names, where = np.unique(comp, return_inverse=True)
+        most = names[np.bincount(where).argmax()] if len(names) else 0
+        for i in np.flatnonzero(comp != most):
+            lo, hi = np.searchsorted(every, sets[i], "left"), np.searchsorted(every, sets[i], "right")
+            both = np.bincount(np.concatenate([owner[x:y] for x, y in zip(lo, hi, strict=True)]), minlength=len(ids))
+            for j in np.flatnonzero(100 * both >= percent * (sizes[i] + sizes - both)):
+                if comp[j] != comp[i]:
+                    out.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
+                    comp[comp == max(comp[i], comp[j])] = min(comp[i], comp[j])
         return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
     return run
@@ -210,11 +247,19 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, *, words: int = 5, per
     mixed = several.groupBy("band", "bits").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low < high").select("band", "bits")
     rest = ws.keep(several.join(mixed, ["band", "bits"]).select("band", "bits", "rep", "comp", "n"), "rest")
     if not rest.isEmpty():
-        parts = F.ceil(F.col("n") / BLOCK).cast("int")
-        dealt = rest.withColumn("block", F.pmod(F.xxhash64("rep"), parts).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), parts - 1)))
-        dealt = dealt.select("band", "bits", F.least("block", "other").alias("p"), F.greatest("block", "other").alias("q"), "block", "rep", "comp").join(reps, "rep")
-        near = dealt.groupBy("band", "bits", "p", "q").applyInPandas(_across(floor), "a long, b long").distinct()
-        links = ws.keep(links.unionAll(verify(near.join(stars, ["a", "b"], "left_anti"), "rest")), "links")
+
+        def blocks(rows: DataFrame) -> DataFrame:
+            """Each row to all pairs of blocks that its own block is in."""
+            parts = F.ceil(F.col("n") / BLOCK).cast("int")
+            own = rows.withColumn("block", F.pmod(F.xxhash64("rep"), parts).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), parts - 1)))
+            return own.withColumn("p", F.least("block", "other")).withColumn("q", F.greatest("block", "other"))
+
+        found_rows = blocks(rest).join(reps, "rep").groupBy("band", "bits", "p", "q").applyInPandas(_involved(floor), "band int, bits binary, rep long, comp long")
+        involved = ws.keep(found_rows.distinct(), "involved")
+        sizes = involved.groupBy("band", "bits").agg(F.count(F.lit(1)).alias("n"))
+        texts = ws.keep(docs.join(narrow(spark, ws.keep(involved.select(F.col("rep").alias("doc_id")).distinct(), "involved-ids")), "doc_id", "left_semi").dropDuplicates(["doc_id"]), "involved-texts")
+        dealt = blocks(involved.join(sizes, ["band", "bits"])).select("band", "bits", "p", "q", "rep", "comp").join(texts.toDF("rep", "text"), "rep")
+        links = ws.keep(links.unionAll(dealt.groupBy("band", "bits", "p", "q").applyInPandas(_linked(words, percent), "a long, b long").distinct()), "links")
         found = components(ws, links, "second")
 
     class_of = classes.join(found.toDF("rep", "comp"), "rep", "left").select("print", F.coalesce("comp", "rep").alias("comp"))
