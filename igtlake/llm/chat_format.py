@@ -139,8 +139,8 @@ def _numbered(batches):
     """Number the rows of a sorted partition; a chunk is CHUNK rows in a row."""
     at = 0
     for frame in batches:
-        frame["i"] = range(at, at + len(frame))
-        frame["chunk"] = frame["partition"].astype("int64") * (1 << 40) + frame["i"] // CHUNK
+        base, own = frame["partition"].astype("int64") * (1 << 40), pd.Series(range(at, at + len(frame)), index=frame.index)
+        frame["i"], frame["chunk"] = base + own, base + own // CHUNK  # partitions are in order, so both are over all rows
         at += len(frame)
         yield frame.drop(columns="partition")
 
@@ -236,8 +236,8 @@ def _repaired(frame: pd.DataFrame, borders: pd.DataFrame) -> pd.DataFrame:
 def chat_format(spark: SparkSession, conversations: DataFrame, *, partitions: int | None = None) -> DataFrame:
     """Rows of (conv_id, out_turn, part, role, turn, source_role, text, action, rendered, cost).
 
-    ``conversations`` has (conv_id, turn, role, text). ``part`` orders rows within a
-    conversation and partition of the sort; (out_turn, part) orders the rendering. ``cost``
+    ``conversations`` has (conv_id, turn, role, text). (out_turn, part)
+    orders the rendering of a conversation. ``cost``
     is the conversation's total.
     """
     ws = Workspace(spark, "chat")
