@@ -132,8 +132,8 @@ def blocks(page: str) -> list[Block]:
 def costs(b: Block) -> tuple[float, float]:
     """(cost of calling it content, cost of calling it boilerplate)."""
     share = b.linked / len(b.text)
-    content = b.node.content + 3.0 * (share > 0.5) + (1.0 if len(b.text) < 25 else 0.0)
-    return content, b.node.boiler + min(len(b.text) / 200, 2.0) * (1 - share)
+    content = b.node.content + 3.0 * (share > 0.5) + (0.4 if len(b.text) < 25 else 0.0)
+    return content, 0.5 + b.node.boiler + min(len(b.text) / 200, 2.0) * (1 - share)
 
 
 def _distance(a: Node, b: Node) -> int:
