@@ -164,14 +164,14 @@ def test_stream_equals_batch(spark, sf, tmp_path):
 
 def test_late_rows_are_dropped(spark, sf, tmp_path):
     e = io.load(spark, sf, "events")
-    first = e.where("ts >= '2024-01-20'")
-    first.coalesce(1).write.parquet(f"file://{tmp_path}/in/1")
+    for i, part in enumerate(("ts >= '2024-01-20'", "ts >= '2024-01-19' AND ts < '2024-01-20'", "ts < '2024-01-10'")):
+        path = tmp_path / f"in/{i}"
+        e.where(part).coalesce(1).write.parquet(f"file://{path}")
+        for f in path.glob("*.parquet"):
+            os.utime(f, (1_700_000_000 + 100 * i,) * 2)  # files are taken in order of their time
     src = stream.with_lateness(stream.read_stream(spark, f"file://{tmp_path}/in/*", stream.EVENTS))
-    df = stream.stream_windows(src)
-    stream.run_available(df, "t_late", f"file://{tmp_path}/c2")
-    e.where("ts < '2024-01-10'").coalesce(1).write.parquet(f"file://{tmp_path}/in/2")
-    out = stream.run_available(df, "t_late", f"file://{tmp_path}/c2")
-    assert out.where("start < '2024-01-10'").isEmpty()
+    out = stream.run_available(stream.stream_windows(src), "t_late", f"file://{tmp_path}/c2")
+    assert out.count() > 0 and out.where("start < '2024-01-10'").isEmpty()
 
 
 def test_facade(spark, sf):
