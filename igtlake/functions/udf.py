@@ -60,3 +60,40 @@ def automaton_mentions(utterances: DataFrame, surfaces: list[str]) -> DataFrame:
     from ..operators.concepts import tokens
 
     return utterances.select("doc_id", "ordinal", F.array_join(tokens(F.col("translation")), "  ").alias("t")).select("doc_id", "ordinal", F.regexp_replace("t", "  ", " ").alias("t")).mapInPandas(run, "doc_id long, ordinal int, surface string")
+
+
+def bootstrap_recall(flags: pd.Series) -> pd.Series:
+    """Half the width of a 95 per cent bootstrap interval of the share of true flags: an aggregate over one group.
+
+    Meant for review samples, which are bounded by their own size.
+    """
+    import numpy as np
+
+    v = flags.to_numpy(dtype=float)
+    draws = np.random.default_rng(0).choice(v, (400, len(v))).mean(axis=1) if len(v) else np.zeros(1)
+    return float((np.quantile(draws, 0.975) - np.quantile(draws, 0.025)) / 2)  # type: ignore[return-value]
+
+
+def bootstrap_recall_udaf():
+    def half_width(flags: pd.Series) -> float:
+        return bootstrap_recall(flags)
+
+    return F.pandas_udf(half_width, "double")
+
+
+def passages_udtf():
+    """A table function parse_passages(text) for SQL: (ordinal, raw) of gloss passages, as the native locator finds them."""
+    import re
+
+    from pyspark.sql.functions import udtf
+
+    command = re.compile(r"(?<![A-Za-z\\])\\gll(?![A-Za-z])")
+
+    @udtf(returnType="ordinal: int, raw: string")
+    class ParsePassages:
+        def eval(self, text: str):
+            starts = [m.start() for m in command.finditer(text or "")]
+            for i, a in enumerate(starts):
+                yield i, text[a : starts[i + 1] if i + 1 < len(starts) else None]
+
+    return ParsePassages
