@@ -127,8 +127,9 @@ def narrow(spark: SparkSession, side: DataFrame, rows: int = BROADCAST_ROWS) ->
     return F.broadcast(side) if side.count() <= rows else side
 
 
-def pieces(batches, rows: int = 2000):
-    """Arrow batches cut into at most ``rows`` rows, so that Python holds few texts at once."""
+def pieces(batches, rows: int = 1000):
+    """Arrow batches cut into at most ``rows`` rows, so that Python holds few texts at once; freed memory goes back."""
     for batch in batches:
         for at in range(0, batch.num_rows, rows):
             yield batch.slice(at, rows)
+        pa.default_memory_pool().release_unused()

@@ -33,6 +33,8 @@ from .common import Workspace, narrow, pieces, words_of
 ORDER, DISCOUNT, SLOTS = 6, 0.75, 1 << 22
 #: A word whose ratio is above this counts as strong evidence by the excess.
 STRONG = 4.0
+#: Symbols without evidence that every text is taken to have besides its own, so that a word or two decide little.
+NEUTRAL = 100
 FEATURES = ("mean_llr", "top_llr", "strong_llr")
 #: Labelled rows, at most, that the calibration reads (smallest hashes of doc_id first).
 CALIBRATION_ROWS = 20_000
@@ -55,7 +57,7 @@ def _codes(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 def _counting(batches):
     """Sums per expression of what this task has read; kept in sorted arrays, merged batch by batch."""
     keys, sums = np.zeros(0, np.uint64), np.zeros((0, 2), np.int64)
-    for batch in pieces(batches, 4000):
+    for batch in pieces(batches, 1000):
         offsets, flat = words_of(batch.column(0))
         if not len(flat):
             continue
@@ -126,7 +128,7 @@ def _features(table):
             hit = keys[at] == code if len(keys) else np.zeros(len(code), bool)
             return hit, values[at] if len(keys) else np.zeros(len(code), np.float32)
 
-        for batch in pieces(batches, 4000):
+        for batch in pieces(batches, 1000):
             offsets, flat = words_of(batch.column(1))
             mean, tot, top = (np.zeros(batch.num_rows) for _ in range(3))
             if len(flat):
@@ -142,7 +144,7 @@ def _features(table):
                 size = np.concatenate([[0], np.cumsum(np.diff(np.append(first, len(code)))[index])])
                 some = np.flatnonzero(np.diff(offsets) > 0)
                 a, b = offsets[some], offsets[some + 1]
-                mean[some] = (score[b] - score[a]) / (size[b] - size[a])
+                mean[some] = (score[b] - score[a]) / (size[b] - size[a] + NEUTRAL)
                 word = np.diff(score)
                 top[some] = np.maximum(np.maximum.reduceat(word, a), 0)
                 tot[some] = np.log1p(np.add.reduceat(np.maximum(word - STRONG, 0), a))
