@@ -18,8 +18,11 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import re
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -27,7 +30,7 @@ from pyspark.sql import functions as F
 from .common import pieces
 
 #: Pieces whose encoding a worker keeps; the store is emptied when full.
-KEPT = 400_000
+KEPT = 700_000
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -46,6 +49,11 @@ class Bpe:
         self.parts: dict[int, tuple[int, int]] = {}
         self.merge: dict[tuple[int, int], int] = {}
         self._near: dict[tuple[int, int], bool] = {}
+        tails: dict[bytes, set[int]] = {}
+        for token in ranks:
+            tails.setdefault(token[-3:], set()).add(len(token))
+        short = {1, 2}
+        self.lengths = {t: tuple(sorted(n | short, reverse=True)) for t, n in tails.items() if len(t) == 3}  # of tokens with this end
         for token, rank in sorted(ranks.items(), key=lambda x: x[1]):
             if len(token) > 1 and (two := self._split(token, rank)):
                 self.parts[rank] = two
@@ -98,7 +106,38 @@ class Bpe:
 
     def encode_piece(self, piece: bytes) -> list[int]:
         whole = self.ranks.get(piece)
-        return [whole] if whole is not None else Prefix(self, piece).tokens()
+        if whole is not None:
+            return [whole]
+        return self._short(piece) if len(piece) <= 64 else Prefix(self, piece).tokens()
+
+    def _short(self, piece: bytes) -> list[int]:
+        """The same table for a piece that is not kept for edits, filled from the end: only prefixes that are asked for."""
+        rank, near, border, lengths = self.ranks.get, self._near.get, self.neighbours, self.lengths.get
+        table: list[int | None] = [None] * (len(piece) + 1)
+        size = table.copy()
+
+        def last(end: int) -> int:
+            for n in lengths(piece[end - 3 : end], (2, 1)) if end > 2 else (2, 1):
+                if n < end:
+                    if (token := rank(piece[end - n : end])) is not None:
+                        if (before := table[end - n]) is None:
+                            before = last(end - n)
+                        if border(before, token) if (ok := near((before, token))) is None else ok:
+                            break
+                elif n == end and (token := rank(piece[:end])) is not None:
+                    break
+            else:
+                raise ValueError("a byte is not in the vocabulary")
+            table[end], size[end] = token, n
+            return token
+
+        last(len(piece))
+        out, at = [], len(piece)
+        while at:
+            out.append(table[at])
+            at -= size[at]
+        out.reverse()
+        return out
 
 
 class Prefix:
@@ -158,6 +197,7 @@ class Codec:
 
     def __init__(self, bpe: Bpe, pattern: str):
         self.bpe, self.known = bpe, {}
+        self._gap = re.compile(r"\s\s").search
         self._usual = regex.compile(pattern).findall
         self._young = regex.compile(f"[{_YOUNG}]").search
         older = {f"\\p{{{x}}}": f"[\\p{{{x}}}--[{_YOUNG}]]" for x in "LN"}
@@ -170,10 +210,10 @@ class Codec:
 
     def _piece(self, piece: str) -> tuple[str, int, bytes]:
         ids = self.bpe.encode_piece(piece.encode())
-        if len(self.known) >= KEPT:
-            self.known.clear()
-        found = ("".join(f" {i}" for i in ids), len(ids), b"".join(self.bpe.bytes_of[i] for i in ids))
+        found = (" " + " ".join(map(str, ids)), len(ids), self.decode(ids))
         if len(piece) < 64:
+            if len(self.known) >= KEPT:
+                self.known.clear()
             self.known[piece] = found
         return found
 
@@ -183,12 +223,54 @@ class Codec:
     def decode(self, ids) -> bytes:
         return b"".join(map(self.bpe.bytes_of.__getitem__, ids))
 
+    def _parts(self, text: str) -> tuple[str, int, bytes]:
+        """Ids as decimals with a blank before each, their number, and the bytes they decode to."""
+        get, new = self.known.get, self._piece
+        parts = [get(p) or new(p) for p in self.find(text)]
+        return parts[0] if len(parts) == 1 else ("".join([x[0] for x in parts]), sum([x[1] for x in parts]), b"".join([x[2] for x in parts]))
+
+    def _chunk(self, chunk: str) -> tuple[str, int, bytes]:
+        """``_parts``; no match runs from a letter into a stop or comma, so a known word before one needs no search."""
+        if chunk[-1] in ".," and chunk[-2].isalpha() and (x := self.known.get(chunk[:-1])) is not None:
+            y = self.known.get(chunk[-1]) or self._piece(chunk[-1])
+            return (x[0] + y[0], x[1] + y[1], x[2] + y[2])
+        return self._parts(chunk)
+
     def digest(self, text: str) -> tuple[int, str, str]:
         """Number of ids, and SHA-256 of the ids joined by blanks and of the bytes they decode to."""
-        get, new = self.known.get, self._piece
-        found = [get(p) or new(p) for p in self.find(text)]
-        ids = "".join([x[0] for x in found])[1:]
-        return sum([x[1] for x in found]), hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(b"".join([x[2] for x in found])).hexdigest()
+        return _sealed(self._parts(text))
+
+    def digests(self, texts: pa.Array) -> list[tuple[int, str, str]]:
+        """``digest`` of each text; each distinct word of the batch is looked up once.
+
+        Without two white spaces in a row no match of the pattern crosses the start of a
+        blank, so such texts are cut at blanks; others are read as a whole.
+        """
+        whole = texts.to_pylist()
+        plain = [i for i, t in enumerate(whole) if t and not self._gap(t)]
+        out = [None if t and not self._gap(t) else self.digest(t or "") for t in whole]
+        if plain:
+            lists = pc.split_pattern(texts.take(pa.array(plain)), " ")
+            offsets = lists.offsets.to_numpy() - lists.offsets[0].as_py()
+            flat = lists.flatten()
+            later = np.ones(len(flat), bool)
+            later[offsets[:-1]] = False
+            coded = flat.filter(pa.array(later)).dictionary_encode()
+            get, new = self.known.get, self._chunk
+            found = [get(c) or new(c) for c in [" " + w for w in coded.dictionary.to_pylist()]]
+            sizes = np.fromiter((x[1] for x in found), np.int64, len(found))
+            index, ends = coded.indices, pa.array(offsets - np.arange(len(offsets)), pa.int32())
+            total = np.concatenate([[0], np.cumsum(sizes[index.to_numpy()])])[ends.to_numpy()]
+            joined = [pc.binary_join(pa.ListArray.from_arrays(ends, pa.array([x[k] for x in found], kind).take(index)), sep) for k, kind, sep in ((0, pa.string(), ""), (2, pa.binary(), b""))]
+            firsts = flat.take(pa.array(offsets[:-1])).to_pylist()
+            for row, first, n, ids, back in zip(plain, firsts, np.diff(total).tolist(), *(j.to_pylist() for j in joined), strict=True):
+                start = self._parts(first)
+                out[row] = _sealed((start[0] + ids, start[1] + n, start[2] + back))
+        return out
+
+
+def _sealed(x: tuple[str, int, bytes]) -> tuple[int, str, str]:
+    return x[1], hashlib.sha256(x[0][1:].encode()).hexdigest(), hashlib.sha256(x[2]).hexdigest()
 
 
 _CODECS: dict[tuple[str, str], Codec] = {}
@@ -236,8 +318,8 @@ def digests(spark: SparkSession, docs: DataFrame, path: str, pattern: str) -> Da
 
     def run(batches):
         codec = _codec(shared, path, pattern)
-        for batch in pieces(batches, 500):
-            found = [codec.digest(t or "") for t in batch.column(1).to_pylist()]
+        for batch in pieces(batches, 3000):
+            found = codec.digests(batch.column(1))
             n, ids, back = zip(*found, strict=True) if found else ((), (), ())
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(back, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
