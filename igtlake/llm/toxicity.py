@@ -183,8 +183,11 @@ def toxicity(spark: SparkSession, docs: DataFrame, labels: DataFrame, *, train:
     shared = spark.sparkContext.broadcast((keys[order], values[order]))
 
     scored = _features(shared)
-    sample = labelled.where(fold).orderBy(F.xxhash64("doc_id")).limit(CALIBRATION_ROWS)
-    rows = sample.select("doc_id", "text", "toxic").mapInArrow(scored, "doc_id long, text string, toxic int, mean_llr double, top_llr double, strong_llr double").select("toxic", *FEATURES).toArrow()
+    n = known.where(fold).count()
+    at = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
+    few = labelled.where(fold & (at < int(min(1.0, 1.2 * CALIBRATION_ROWS / max(n, 1)) * (1 << 30)))).withColumn("at", at)  # texts of these alone are scored
+    told = few.select("doc_id", "text", "toxic", "at").mapInArrow(scored, "doc_id long, text string, toxic int, at long, mean_llr double, top_llr double, strong_llr double")
+    rows = told.select("at", "doc_id", "toxic", *FEATURES).orderBy("at", "doc_id").limit(CALIBRATION_ROWS).toArrow()
     y = rows["toxic"].to_numpy()
     if len(keys) and 0 < y.sum() < len(y):
         w = calibrate(np.column_stack([rows[c].to_numpy() for c in FEATURES]), y)
