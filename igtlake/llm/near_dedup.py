@@ -262,6 +262,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, *, words: int = 5, per
         links = ws.keep(links.unionAll(dealt.groupBy("band", "bits", "p", "q").applyInPandas(_linked(words, percent), "a long, b long").distinct()), "links")
         found = components(ws, links, "second")
 
+    used = [f"star-{x}" for x in ("pairs", "ids", "texts")] + ["reps", "buckets", "members", "rest", "involved", "involved-ids", "involved-texts"]
+    ws.drop(*used)  # the result reads the sketch, the classes and the components
     class_of = classes.join(found.toDF("rep", "comp"), "rep", "left").select("print", F.coalesce("comp", "rep").alias("comp"))
     return (
         sketch.select("doc_id", "n_shingles", "print").join(class_of, "print", "left")
