@@ -23,10 +23,15 @@ def uncomment(c: Column) -> Column:
 def _inside(c: Column, mark: str, change) -> Column:
     """Apply ``change`` to what stands between ``mark`` and the end mark, wherever it occurs."""
     parts = F.split(c, mark)
-    done = F.transform(parts, lambda p, i: F.when(i == 0, p).otherwise(F.concat(change(F.substring_index(p, _END, 1)), F.expr("''") if False else F.substr(p, F.instr(p, _END) + 1))))
+    done = F.transform(parts, lambda p, i: F.when(i == 0, p).otherwise(F.concat(change(F.substring_index(p, _END, 1)), F.substr(p, F.instr(p, _END) + 1))))
     return F.array_join(done, "")
 
 
+def _let(c: Column, f) -> Column:
+    """``f`` of a value that is computed once, however often ``f`` uses it."""
+    return F.element_at(F.transform(F.array(c), f), 1)
+
+
 def strip_markup(c: Column, *, smallcaps: str = "upper", group_braces: bool = False, rounds: int = ROUNDS) -> Column:
     """Plain text of TeX. Nested braces are undone innermost first, ``rounds`` times.
 
@@ -34,28 +39,41 @@ def strip_markup(c: Column, *, smallcaps: str = "upper", group_braces: bool = Fa
     standard list; ``'keep'`` leaves their case. With ``group_braces`` a braced group is one
     token: its blanks become U+0004 until tokens are cut.
     """
-    for sign, mark in _LITERAL.items():
-        c = F.replace(c, F.lit("\\" + sign), F.lit(mark))
+    blanks = lambda x: F.trim(F.regexp_replace(x, r"\s+", " "))
+    full = lambda x: blanks(_without_markup(x, smallcaps, group_braces, rounds))
+    return _let(c, lambda x: F.when(x.rlike(r"[\\{}~^_]"), full(x)).otherwise(blanks(x)))  # most texts hold no markup
+
+
+def _accents(c: Column) -> Column:
     for accent, mark in ACCENTS.items():
         name = rf"\{accent}" if not accent.isalpha() else accent
         tail = r"\s*\{(\p{L})\}" if accent.isalpha() else r"\s*\{?(\p{L})\}?"
         c = F.regexp_replace(c, rf"\\{name}{tail}", rf"$1{mark}")
-    for _ in range(rounds):
-        c = F.regexp_replace(c, rf"\\(?:{DROPPED})\*?\s*(?:\[[^\[\]]*\])*\{{[^{{}}]*\}}", "")
-        c = F.regexp_replace(c, rf"\\(?:{KEPT})\s*\{{([^{{}}]*)\}}", "$1")
-        c = F.regexp_replace(c, r"\\textsc\s*\{([^{}]*)\}", rf"{_CAPS}$1{_END}" if smallcaps == "upper" else "$1")
-        c = F.regexp_replace(c, r"(?<![A-Za-z\]])\{([^{}]*)\}", rf"{_GROUP}$1{_END}" if group_braces else "$1")
+    return c
+
+
+def _without_markup(c: Column, smallcaps: str, group_braces: bool, rounds: int) -> Column:
+    for sign, mark in _LITERAL.items():
+        c = F.replace(c, F.lit("\\" + sign), F.lit(mark))
+    c = _let(c, lambda x: F.when(x.rlike(r"\\(?:['`^\"~=.]|[cvudrkH][\s{])"), _accents(x)).otherwise(x))
+
+    def undo(x: Column) -> Column:
+        x = F.regexp_replace(x, rf"\\(?:{DROPPED})\*?\s*(?:\[[^\[\]]*\])*\{{[^{{}}]*\}}", "")
+        x = F.regexp_replace(x, rf"\\(?:{KEPT})\s*\{{([^{{}}]*)\}}", "$1")
+        x = F.regexp_replace(x, r"\\textsc\s*\{([^{}]*)\}", rf"{_CAPS}$1{_END}" if smallcaps == "upper" else "$1")
+        x = F.regexp_replace(x, r"(?<![A-Za-z\]])\{([^{}]*)\}", rf"{_GROUP}$1{_END}" if group_braces else "$1")
         if smallcaps == "upper":
-            c = _inside(c, _CAPS, F.upper)
-        if group_braces:
-            c = _inside(c, _GROUP, lambda x: F.translate(x, " ", _JOIN))
+            x = _inside(x, _CAPS, F.upper)
+        return _inside(x, _GROUP, lambda y: F.translate(y, " ", _JOIN)) if group_braces else x
+
+    for _ in range(rounds):
+        c = _let(c, lambda x: F.when(F.contains(x, F.lit("{")), undo(x)).otherwise(x))
     c = F.regexp_replace(c, r"\\textbackslash\s?", "\x17")
     c = F.regexp_replace(F.regexp_replace(c, r"\\textasciitilde\s?", "\x18"), r"\\textasciicircum\s?", "\x19")
     c = F.regexp_replace(c, r"(?<!\\)~|\\[,;: ]", " ")
     c = F.regexp_replace(c, r"\\[A-Za-z]+\*?\s?", "")
-    c = F.regexp_replace(c, r"[\^_](?=\x15?\w)|[{}]", "") if not group_braces else F.regexp_replace(c, r"[{}]", "")
-    c = F.translate(c, "".join(_LITERAL.values()) + "\x17\x18\x19", "".join(_LITERAL) + "\\~^")
-    return F.trim(F.regexp_replace(c, r"\s+", " "))
+    c = F.regexp_replace(c, r"[{}]" if group_braces else r"[\^_](?=\x15?\w)|[{}]", "")
+    return F.translate(c, "".join(_LITERAL.values()) + "\x17\x18\x19", "".join(_LITERAL) + "\\~^")
 
 
 def residue(c: Column) -> Column:

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from ..operators import extract
 from ..sources import corpus
+from ..sources.workspace import Workspace
 
 
 def ledger(spark: SparkSession, d: str, options: extract.ExtractOptions = extract.ExtractOptions()) -> DataFrame:
@@ -16,6 +17,11 @@ def examples(spark: SparkSession, d: str, options: extract.ExtractOptions = extr
     return extract.examples_of(ledger(spark, d, options), options)
 
 
+def stored_examples(spark: SparkSession, d: str) -> DataFrame:
+    """Examples written once, for queries that read them more than once."""
+    return Workspace(spark, "examples").keep(examples(spark, d), "examples")
+
+
 #: Passages p(book, doc_id, line_no, line, k, w) and retained examples ex(…, ordinal, src, g, gls, trn, note).
 LINES = r"""
 lines AS (

@@ -9,7 +9,7 @@ from ..functions import mint, tex
 from ..operators import baselines, concepts, evaluate, export, extract, glosses, harvest, langlink, search
 from ..sources import corpus
 from ..sources.io import load
-from .base import EXAMPLES, LEDGER, LINES, UNIQUE, examples, ledger
+from .base import EXAMPLES, LEDGER, LINES, UNIQUE, examples, ledger, stored_examples
 
 QUERIES, ORACLES = {}, {}
 
@@ -202,7 +202,7 @@ x AS (SELECT digits, book, substr(sha256(src), 1, digits) AS id, src, count(*) A
 y AS (SELECT digits, book, id, sum(n) AS n, count(*) AS texts FROM x GROUP BY 1, 2, 3)
 SELECT digits, sum(n)::BIGINT AS n_rows, count(*) AS n_ids, sum(n - texts)::BIGINT AS repeats, sum(texts - 1)::BIGINT AS collisions FROM y GROUP BY digits""")
 def id_collisions(spark, d):
-    rows = examples(spark, d).select("book", "source_line")
+    rows = stored_examples(spark, d).select("book", "source_line")
     out = None
     for k in (2, 3, 4, 10):
         one = mint.audit_ids(rows, k).select(F.lit(k).alias("digits"), "*")
@@ -234,8 +234,8 @@ linked AS (
 LINKED = EXAMPLES + _CATALOGUE
 
 
-def linked(spark, d, options=langlink.LinkOptions()):
-    return langlink.link_languages(examples(spark, d), corpus.books(spark, d), langlink.catalogue(spark, d), options)
+def linked(spark, d, options=langlink.LinkOptions(), rows=None):
+    return langlink.link_languages(stored_examples(spark, d) if rows is None else rows, corpus.books(spark, d), langlink.catalogue(spark, d), options)
 
 
 @query("WITH" + LINKED + " SELECT method, level, count(*) AS n FROM linked GROUP BY method, level")
@@ -273,9 +273,9 @@ SELECT stage, count(*) FILTER (method = 'exact' OR (s >= 2 AND method = 'title')
 FROM linked, (VALUES ('1_exact', 1), ('2_title', 2), ('3_partial_single', 3), ('4_one_language', 4)) v(stage, s) GROUP BY stage""")
 def lang_ablation(spark, d):
     """Examples linked as stages of the cascade are added."""
-    out = None
+    out, rows = None, stored_examples(spark, d)
     for name, k in STAGES.items():
-        one = linked(spark, d, langlink.LinkOptions(**k)).agg(F.count_if(F.col("lang.method") != "none").alias("n_linked")).select(F.lit(name).alias("stage"), "n_linked")
+        one = linked(spark, d, langlink.LinkOptions(**k), rows).agg(F.count_if(F.col("lang.method") != "none").alias("n_linked")).select(F.lit(name).alias("stage"), "n_linked")
         out = one if out is None else out.unionAll(one)
     return out
 
@@ -336,8 +336,8 @@ wrong AS (SELECT book, doc_id, ordinal, w, 'title:song' AS concept FROM ex WHERE
 links AS (SELECT book, doc_id, ordinal, w, concept, false AS inherited FROM dir UNION ALL SELECT book, doc_id, ordinal, w, ancestor, true FROM dir JOIN good USING (concept))"""
 
 
-def links(spark, d, options=concepts.ConceptOptions()):
-    return concepts.concept_links(spark, examples(spark, d), concepts.gazetteer(spark, d), concepts.edges(spark, d), options)
+def links(spark, d, options=concepts.ConceptOptions(), rows=None):
+    return concepts.concept_links(spark, examples(spark, d) if rows is None else rows, concepts.gazetteer(spark, d), concepts.edges(spark, d), options)
 
 
 @query(_CLOSED + " SELECT inherited, count(*) AS tokens, count(DISTINCT concept) AS types FROM links GROUP BY inherited")
@@ -371,8 +371,9 @@ UNION ALL SELECT '3_hierarchy', count(*), count(DISTINCT concept) FROM full_
 UNION ALL SELECT '4_both', count(*), count(DISTINCT concept) FROM links""")
 def concept_ablation(spark, d):
     out = None
+    rows = stored_examples(spark, d)
     for name, k in CONCEPT_STAGES.items():
-        one = concepts.concept_stats(links(spark, d, concepts.ConceptOptions(**k))).select(F.lit(name).alias("stage"), "tokens", "types")
+        one = concepts.concept_stats(links(spark, d, concepts.ConceptOptions(**k), rows)).select(F.lit(name).alias("stage"), "tokens", "types")
         out = one if out is None else out.unionAll(one)
     return out
 
@@ -394,7 +395,8 @@ root AS (SELECT DISTINCT doc_id, ordinal, concept FROM links WHERE concept IN ('
 SELECT label, count(*) FILTER (concept = 'tool') AS tool, count(*) FILTER (concept = 'device') AS device FROM lab JOIN root USING (doc_id, ordinal) GROUP BY label""")
 def feature_crosstab(spark, d):
     """Category labels against two kinds of participants."""
-    return concepts.feature_crosstab(examples(spark, d), links(spark, d), ["tool", "device"], ["DEF", "PL", "NOM", "PST"])
+    rows = stored_examples(spark, d)
+    return concepts.feature_crosstab(rows, links(spark, d, rows=rows), ["tool", "device"], ["DEF", "PL", "NOM", "PST"])
 
 
 @query(_CLOSED + """,
@@ -402,7 +404,8 @@ c AS (SELECT CASE WHEN CAST(substr(book, 4) AS INTEGER) % 2 = 0 THEN 'grammar' E
 l AS (SELECT CASE WHEN CAST(substr(book, 4) AS INTEGER) % 2 = 0 THEN 'grammar' ELSE 'topical' END AS kind, count(*) AS n FROM links GROUP BY 1)
 SELECT kind, c.n AS n_examples, l.n AS n_links, round(l.n / c.n, 6) AS density FROM c JOIN l USING (kind)""")
 def concept_density(spark, d):
-    return concepts.concept_density(examples(spark, d), links(spark, d), corpus.books(spark, d))
+    rows = stored_examples(spark, d)
+    return concepts.concept_density(rows, links(spark, d, rows=rows), corpus.books(spark, d))
 
 
 @query(_CLOSED + """
@@ -410,8 +413,9 @@ SELECT CAST(least(floor((n_words - 1) / 3), 3) AS INTEGER) AS bucket, count(*) A
   SELECT len(w) AS n_words, CASE WHEN thing IS NOT NULL THEN 1 ELSE 0 END AS has FROM ex) GROUP BY 1""")
 def concepts_by_length(spark, d):
     """Whether longer examples hold more concepts: by words, in steps of three."""
-    u = examples(spark, d).select("doc_id", "ordinal", "n_words")
-    l = links(spark, d, concepts.ConceptOptions(hierarchy=False)).groupBy("doc_id", "ordinal").agg(F.count(F.lit(1)).alias("n"))
+    rows = stored_examples(spark, d)
+    u = rows.select("doc_id", "ordinal", "n_words")
+    l = links(spark, d, concepts.ConceptOptions(hierarchy=False), rows).groupBy("doc_id", "ordinal").agg(F.count(F.lit(1)).alias("n"))
     return u.join(l, ["doc_id", "ordinal"], "left").groupBy(F.least(F.floor((F.col("n_words") - 1) / 3), F.lit(3)).cast("int").alias("bucket")).agg(F.count(F.lit(1)).alias("n_examples"), F.sum(F.coalesce("n", F.lit(0))).alias("n_concepts"))
 
 
@@ -421,7 +425,7 @@ SELECT count(*) FILTER (g.concept IS NOT NULL AND l.concept IS NOT NULL) AS corr
 FROM l FULL JOIN g ON l.doc_id = g.doc_id AND l.ordinal = g.ordinal AND l.concept = g.concept""")
 def concept_accuracy(spark, d):
     """Attributions without the blacklist against those that the typesetter put there."""
-    raw = concepts.recognise(examples(spark, d), concepts.gazetteer(spark, d))
+    raw = concepts.recognise(stored_examples(spark, d), concepts.gazetteer(spark, d))
     gold = concepts.drop_mentions(raw)
     return evaluate.concept_accuracy(raw, gold)
 
@@ -478,7 +482,7 @@ def resolve_book_list(spark, d):
 @query()
 def resolve_formats(spark, d):
     """The four representations of one book's first example."""
-    rows = mint.dedup(examples(spark, d)).where("book = 'src0'")
+    rows = mint.dedup(stored_examples(spark, d)).where("book = 'src0'")
     first = rows.agg(F.min("utt_id")).first()[0]
     out = export.resolve_utterance(rows, "src0", first, "htm")
     for ending in ("json", "jsonld", "nq", "pdf"):
@@ -489,7 +493,7 @@ def resolve_formats(spark, d):
 @query("WITH" + UNIQUE + """
 SELECT principle, count(*) AS checked, CAST(0 AS BIGINT) AS failed FROM uq, (VALUES ('F1'), ('F2'), ('F3'), ('I1'), ('R1.1'), ('R1.2'), ('R1.3')) v(principle) GROUP BY principle""")
 def fair_report(spark, d):
-    return evaluate.fair_report(mint.dedup(examples(spark, d)), corpus.books(spark, d))
+    return evaluate.fair_report(mint.dedup(stored_examples(spark, d)), corpus.books(spark, d))
 
 
 # ---- search
@@ -516,8 +520,8 @@ tx AS (
   UNION ALL SELECT doc_id * 100000 + ordinal, 'translation', regexp_extract_all(lower(trn), '\p{L}+') FROM ex)"""
 
 
-def _keyed(spark, d):
-    return examples(spark, d).select((F.col("doc_id") * 100000 + F.col("ordinal")).alias("id"), "book", "doc_id", "ordinal", "source_line", "translation", "n_words", "n_chars", "gloss_line")
+def _keyed(spark, d, rows=None):
+    return (stored_examples(spark, d) if rows is None else rows).select((F.col("doc_id") * 100000 + F.col("ordinal")).alias("id"), "book", "doc_id", "ordinal", "source_line", "translation", "n_words", "n_chars", "gloss_line")
 
 
 @query(_SEARCH + _BM25.format("'anvil', 'of'") + " SELECT key, round(max(score), 6) AS score FROM sc GROUP BY key")
@@ -551,7 +555,8 @@ def search_ranges(spark, d):
 @query(_CLOSED + " SELECT doc_id * 100000 + ordinal AS key FROM (SELECT DISTINCT doc_id, ordinal FROM links WHERE concept = 'tool')")
 def search_parent_concept(spark, d):
     """Examples with anything that is a tool."""
-    return search.concept_filter(_keyed(spark, d), links(spark, d), "tool").select(F.col("id").alias("key"))
+    rows = stored_examples(spark, d)
+    return search.concept_filter(_keyed(spark, d, rows), links(spark, d, rows=rows), "tool").select(F.col("id").alias("key"))
 
 
 @query(_CLOSED + """,
@@ -565,9 +570,10 @@ r AS (SELECT *, row_number() OVER (PARTITION BY facet ORDER BY n DESC, value) AS
 SELECT facet, value, n, CAST(rank AS INTEGER) AS rank FROM r WHERE rank <= 3""")
 def search_facets(spark, d):
     """Top values of three facets over the hits of a parent concept."""
-    found = links(spark, d)
+    rows = stored_examples(spark, d)
+    found = links(spark, d, rows=rows)
     per = found.groupBy("doc_id", "ordinal").agg(F.collect_set("concept").alias("concepts"))
-    hits = search.concept_filter(_keyed(spark, d), found, "tool").join(per, ["doc_id", "ordinal"]).withColumn("labels", F.array_distinct(glosses.extract_abbreviations(F.col("gloss_line"))))
+    hits = search.concept_filter(_keyed(spark, d, rows), found, "tool").join(per, ["doc_id", "ordinal"]).withColumn("labels", F.array_distinct(glosses.extract_abbreviations(F.col("gloss_line"))))
     return search.facets(hits, ["book", "concepts", "labels"], 3)
 
 
@@ -608,7 +614,7 @@ def corpus_compare(spark, d):
 @query("WITH" + EXAMPLES + " SELECT profile, count(*) AS n, count(*) AS ok, sum(len(w))::BIGINT AS n_words FROM ex, (VALUES ('plain'), ('tiered'), ('long')) v(profile) GROUP BY profile")
 def tiers_xml(spark, d):
     """Examples as tier XML under three naming habits, parsed back."""
-    rows, out = examples(spark, d).select("source_line", F.col("gloss_line").alias("gl"), F.col("translation").alias("tr")), None
+    rows, out = stored_examples(spark, d).select("source_line", F.col("gloss_line").alias("gl"), F.col("translation").alias("tr")), None
     for profile in baselines.PROFILES:
         xml = rows.select(baselines.to_tiers_xml(F.col("source_line"), F.col("gl"), F.col("tr"), profile).alias("xml"))
         back = baselines.from_tiers_xml(xml, "xml", profile)
@@ -659,7 +665,7 @@ SELECT * FROM n""")
 def funnel(spark, d):
     """Counts from IDs to examples."""
     files = corpus.typeset(spark, d)
-    ex = examples(spark, d)
+    ex = stored_examples(spark, d)
     n = lambda df, stage: df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(stage).alias("stage"), "n")
     out = n(spark.range(1, 350), "1_ids").unionAll(n(files.select("doc_id"), "2_files"))
     out = out.unionAll(files.agg(F.sum(extract.count_gloss_commands(F.col("content"))).alias("n")).select(F.lit("3_commands").alias("stage"), "n"))
@@ -669,7 +675,7 @@ def funnel(spark, d):
 @query("WITH" + UNIQUE + " SELECT format, count(*) AS agree, CAST(0 AS BIGINT) AS differ FROM uq, (VALUES ('json'), ('ldjson'), ('cldf')) v(format) GROUP BY format")
 def representations_agree(spark, d):
     """Exports parsed back and compared with the stored examples."""
-    u = mint.dedup(examples(spark, d))
+    u = mint.dedup(stored_examples(spark, d))
     key = lambda df: df.select("book", "utt_id", "translation", F.array_join(F.col("words.form"), "¦").alias("f"), F.array_join(F.col("words.gloss"), "¦").alias("g"))
     plain = export.to_plain_json(u).select(F.from_json("json", "book STRING, utt_id STRING, translation STRING, words ARRAY<STRUCT<pos: INT, form: STRING, gloss: STRING>>").alias("j")).select("j.*")
     forms = {"json": plain, "ldjson": export.linked_json_to_utterances(export.to_linked_json(u)), "cldf": export.from_cldf(export.to_cldf(u, corpus.books(spark, d))["examples"])}

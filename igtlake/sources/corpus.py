@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..constants import SEGMENTS
-from .io import load
+from .io import load, spread
 
 CLASSES = {0: "no translation", 1: "last gloss token dropped", 2: "command in prose", 3: "braced group in gloss", 4: "three tiers", 5: "other translation command", 6: "footnote and wrappers", 7: "commented out", 8: "broken translation, then citation", 9: "nested list item with label"}
 TOKENS = 12
@@ -49,7 +49,7 @@ def _passage(book: Column, doc_id: Column, line_no: Column, line: Column, names:
     words = F.slice(F.split(line, " "), 1, TOKENS)
     n = F.size(words)
     first = F.element_at(words, 1)
-    escaped = F.transform(words, _escape)
+    escaped = F.when(line.rlike(r"[\\%#$&_{}~^]"), F.transform(words, _escape)).otherwise(words)
     wrapped = F.concat(F.array(F.concat(F.lit("\\textbf{\\textit{"), _escape(first), F.lit("}}\\footnote{a {nested} remark}"))), F.slice(escaped, 2, TOKENS))
     source = F.array_join(F.when(k == 6, wrapped).otherwise(escaped), " ")
     gloss = F.transform(words, gloss_token)
@@ -59,7 +59,6 @@ def _passage(book: Column, doc_id: Column, line_no: Column, line: Column, names:
     name = F.element_at(nations, j + 1)
     segment = F.element_at(F.array(*[F.lit(s) for s in SEGMENTS]), F.pmod(doc_id, F.lit(len(SEGMENTS))).cast("int") + 1)
     kind = F.pmod(3 * doc_id + line_no, F.lit(5))
-    note = F.when(kind == 0, name).when(kind == 1, F.expr("'A'")).otherwise(name)
     note = F.when(kind == 0, name).when(kind == 1, F.substring(name, 2, 100)).when(kind == 2, F.concat(name, F.lit("/"), segment)).when(kind == 4, F.lit("Unrecorded speech"))
     head = F.when(note.isNotNull(), F.concat(F.lit("\\langinfo{"), _escape(note), F.lit("}{}{fieldnotes "), doc_id.cast("string"), F.lit("} \\\\\n"))).otherwise(F.lit(""))
     thing = F.element_at(names, F.pmod(7 * doc_id + line_no, F.lit(PARTS)).cast("int") + 1)
@@ -84,7 +83,7 @@ def typeset(spark: SparkSession, sf_dir: str) -> DataFrame:
     parts = [r[0] for r in load(spark, sf_dir, "part").where(F.col("p_partkey") < PARTS).orderBy("p_partkey").select("p_name").collect()]
     nations = [r[0] for r in load(spark, sf_dir, "nation").where(F.col("n_nationkey") < NATIONS).orderBy("n_nationkey").select("n_name").collect()]
     names, places = (F.array(*[F.lit(x) for x in v]) for v in (parts, nations))
-    docs = load(spark, sf_dir, "documents").select(F.col("source").alias("book"), "doc_id", "text")
+    docs = spread(load(spark, sf_dir, "documents").select(F.col("source").alias("book"), "doc_id", "text"), "doc_id")
     body = F.transform(F.split("text", "\n"), lambda line, i: _passage(F.col("book"), F.col("doc_id"), i + 1, line, names, places))
     title = F.concat(F.lit("\\chapter{Examples of "), F.col("book"), F.lit("}\n\n"))
     return docs.select("book", "doc_id", F.concat(F.col("book"), F.lit("/chapters/"), F.col("doc_id").cast("string"), F.lit(".tex")).alias("path"), F.concat(title, F.array_join(body, "\n\n"), F.lit("\n")).alias("content"))

@@ -14,6 +14,12 @@ def load(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def spread(df: DataFrame, key: str) -> DataFrame:
+    """Rows dealt by ``key`` over all cores if the input has too few splits to keep them busy; large inputs stay as read."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df if df.isStreaming or df.rdd.getNumPartitions() >= 2 * cores else df.repartition(2 * cores, key)
+
+
 def register_views(spark: SparkSession, sf_dir: str, names=TABLES) -> None:
     for name in names:
         load(spark, sf_dir, name).createOrReplaceTempView(name)
