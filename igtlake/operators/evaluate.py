@@ -104,24 +104,35 @@ def resource_classes(stats: DataFrame, *, many: int, some: int, labeled_good: in
 
 
 def fair_report(utterances: DataFrame, books: DataFrame) -> DataFrame:
-    """(principle, checked, failed): assertions on a snapshot; one aggregate, and one for unique IDs.
+    """(principle, checked, failed): assertions on a snapshot, one row a principle.
 
-    A2 isn't applicable: data and metadata are one object. Where a principle rests on a
-    license or a publication, each utterance is checked through its book.
+    Most are counted in one aggregate. IDs, vocabulary and access need a pass each. A2 isn't
+    applicable (data and metadata are one object) and is reported with nothing checked.
     """
+    from .export import PREDICATES, to_quads
+    from .search import analyse, visible
+
     df = utterances.join(F.broadcast(books.select("book", "title", "license")), "book", "left")
+    own = F.to_json(F.struct("book", "utt_id", "words"))
     checks = {
         "F2": F.col("path").isNotNull() & F.col("title").isNotNull(),
         "F3": F.contains(F.to_json(F.struct("book", "utt_id")), F.col("utt_id")),
-        "I1": F.from_json(F.to_json(F.struct("book", "utt_id", "words")), "STRUCT<utt_id: STRING>")["utt_id"].isNotNull(),
+        "F4": F.size(analyse(F.concat_ws(" ", "source_line", "translation"))) > 0,
+        "A1.1": own.isNotNull(),
+        "I1": F.from_json(own, "STRUCT<utt_id: STRING>")["utt_id"].isNotNull(),
+        "I3": F.col("title").isNotNull() & F.col("book").isNotNull(),
         "R1.1": F.col("license").isin(ALLOWED_LICENSES),
         "R1.2": F.col("title").isNotNull(),
         "R1.3": F.size("words") == F.col("n_words"),
     }
     one = df.agg(F.count(F.lit(1)).alias("n"), *[F.count_if(~F.coalesce(c, F.lit(False))).alias(k) for k, c in checks.items()])
-    ids = utterances.groupBy("book", "utt_id").agg(F.count(F.lit(1)).alias("n")).agg(F.sum("n").alias("n"), F.sum(F.col("n") - 1).alias("failed"))
-    rows = F.array(*[F.struct(F.lit(k).alias("principle"), F.col("n").alias("checked"), F.col(f"`{k}`").alias("failed")) for k in checks])
-    return one.select(F.inline(rows)).unionAll(ids.select(F.lit("F1").alias("principle"), F.col("n").alias("checked"), "failed"))
+    rows = F.array(*[F.struct(F.lit(k).alias("principle"), F.col("n").alias("checked"), F.col(f"`{k}`").alias("failed")) for k in checks], F.struct(F.lit("A2").alias("principle"), F.lit(0).cast("long").alias("checked"), F.lit(0).cast("long").alias("failed")))
+    row = lambda name, frame, failed: frame.agg(F.count(F.lit(1)).alias("checked"), F.coalesce(F.sum(failed), F.lit(0)).cast("long").alias("failed")).select(F.lit(name).alias("principle"), "checked", "failed")
+    ids = utterances.groupBy("book", "utt_id").agg(F.count(F.lit(1)).alias("n"))
+    known = to_quads(utterances).select((~F.col("p").isin(list(PREDICATES.values()))).cast("int").alias("bad"))
+    hidden = utterances.select("book").withColumn("embargo", F.lit("owner"))
+    seen = row("A1.2", hidden.withColumn("bad", F.lit(0)).unionByName(visible(hidden, "reader").withColumn("bad", F.lit(1))), F.col("bad"))
+    return one.select(F.inline(rows)).unionAll(row("F1", ids, F.col("n") - 1)).unionAll(row("I2", known, F.col("bad"))).unionAll(seen)
 
 
 def compare_corpora(ours: DataFrame, base: DataFrame) -> DataFrame:

@@ -491,7 +491,9 @@ def resolve_formats(spark, d):
 
 
 @query("WITH" + UNIQUE + """
-SELECT principle, count(*) AS checked, CAST(0 AS BIGINT) AS failed FROM uq, (VALUES ('F1'), ('F2'), ('F3'), ('I1'), ('R1.1'), ('R1.2'), ('R1.3')) v(principle) GROUP BY principle""")
+SELECT principle, count(*) AS checked, CAST(0 AS BIGINT) AS failed FROM uq, (VALUES ('F1'), ('F2'), ('F3'), ('F4'), ('A1.1'), ('A1.2'), ('I1'), ('I3'), ('R1.1'), ('R1.2'), ('R1.3')) v(principle) GROUP BY principle
+UNION ALL SELECT 'A2', CAST(0 AS BIGINT), CAST(0 AS BIGINT)
+UNION ALL SELECT 'I2', CAST(sum(6 + 4 * len(w)) AS BIGINT), CAST(0 AS BIGINT) FROM uq""")
 def fair_report(spark, d):
     return evaluate.fair_report(mint.dedup(stored_examples(spark, d)), corpus.books(spark, d))
 
