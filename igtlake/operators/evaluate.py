@@ -97,8 +97,7 @@ def resource_classes(stats: DataFrame, *, many: int, some: int, labeled_good: in
     graded = stats.withColumn("u", u).withColumn("v", v)
     k = F.when((F.col("u") == "good") & (F.col("v") == "good"), 5).when((F.col("u") == "good") & F.col("v").isin("smallish", "insufficient"), 4).when((F.col("u") == "good") & (F.col("v") == "none"), 3).when((F.col("u") != "good") & F.col("v").isin("good", "smallish"), 2).when(F.col("u") == "smallish", 1).otherwise(0)
     counted = graded.groupBy(k.alias("class")).agg(F.count(F.lit(1)).alias("n"))
-    total = counted.agg(F.sum("n").alias("total"))
-    rows = counted.join(F.broadcast(total))
+    rows = counted.withColumn("total", F.sum("n").over(Window.partitionBy()))
     w = Window.orderBy("class").rowsBetween(Window.unboundedPreceding, Window.currentRow)  # six rows
     return rows.select(F.col("class"), "n", F.round(100 * F.col("n") / F.col("total"), 4).alias("pct"), F.round(100 * F.sum("n").over(w) / F.col("total"), 4).alias("cum_pct"))
 

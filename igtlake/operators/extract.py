@@ -53,7 +53,7 @@ def locate_passages(files: DataFrame, options: ExtractOptions = ExtractOptions()
     """
     note = r"(?:[^\n]*\\langinfo[^\n]*\n)?"
     stop = rf"(?=\n[ \t]*\n|\n[^\n]*\\langinfo|{options.command}|\\z(?![A-Za-z])|\\end\{{|\z)"
-    pattern = rf"(?s){note}[^\n]*?{options.command}.*?{stop}"
+    pattern = rf"(?sm)(?:^|\G){note}[^\n]*?{options.command}.*?{stop}"  # from a line's start or the passage before: no line is scanned from each of its characters
     found = files.where(F.contains("content", F.lit("\\gll")))
     return found.select("book", "doc_id", "path", F.posexplode(F.regexp_extract_all("content", F.lit(pattern), F.lit(0))).alias("ordinal", "raw"))
 

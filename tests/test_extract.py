@@ -130,3 +130,9 @@ def test_morphemes(spark):
     words = spark.createDataFrame([("b", "u", 1, 0, 1, "muut=ak", "citrus=DEF"), ("b", "u", 1, 0, 2, "a-b", "c")], "book string, utt_id string, doc_id long, ordinal int, pos int, form string, gloss string")
     got = [(r["pos"], r["form"], r["gloss"], r["mark"], r["segmented"]) for r in ex.morpheme_tier(words).orderBy("pos", "sub").collect()]
     assert got == [(1, "muut", "citrus", "", True), (1, "ak", "DEF", "=", True), (2, "a-b", "c", "", False)]
+
+
+def test_two_commands_in_one_line(spark):
+    line = "\\gll a \\\\ b \\\\ \\glt `x' \\gll c \\\\ d \\\\ \\glt `y'\n"
+    rows = ex.judge(files(spark, line)).orderBy("ordinal").collect()
+    assert [(r["verdict"], r["source_tokens"], r["translation"]) for r in rows] == [("retained", ["a"], "x"), ("retained", ["c"], "y")]
