@@ -49,29 +49,36 @@ def _codes(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     inside = np.arange(len(flat)) - np.repeat(starts, sizes)
     code = np.zeros(len(flat), np.uint64)
     for j in range(ORDER):
-        back = np.concatenate([np.zeros(j, np.uint64), flat[: len(flat) - j]])
-        code |= np.where(inside >= j, back, np.uint64(0)) << np.uint64(8 * j)
+        back = flat[: len(flat) - j] << np.uint64(8 * j)
+        code[j:] |= np.where(inside[j:] >= j, back, np.uint64(0))
     return code[inside > 0], starts - np.arange(len(words))
 
 
+def _summed(code: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct codes and the sums of their (toxic, ordinary) counts."""
+    order = np.argsort(code, kind="stable")
+    code, counts = code[order], counts[order]
+    first = np.flatnonzero(np.concatenate([[True], code[1:] != code[:-1]])) if len(code) else np.zeros(0, np.int64)
+    return code[first], np.add.reduceat(counts, first) if len(first) else counts
+
+
 def _counting(batches):
-    """Sums per expression of what this task has read; kept in sorted arrays, merged batch by batch."""
-    keys, sums = np.zeros(0, np.uint64), np.zeros((0, 2), np.int64)
-    for batch in pieces(batches, 1000):
+    """Sums per expression of what this task has read: small pieces are summed first, then put together."""
+    held: list[tuple[np.ndarray, np.ndarray]] = []
+    for batch in pieces(batches, 400):
         offsets, flat = words_of(batch.column(0))
         if not len(flat):
             continue
         toxic = np.repeat(batch.column(1).to_numpy(zero_copy_only=False), np.diff(offsets)).astype(np.int64)
         coded = flat.dictionary_encode()
         index, words = coded.indices.to_numpy(), coded.dictionary.cast(pa.binary()).to_pylist()
-        per_word = np.stack([np.bincount(index, toxic, len(words)), np.bincount(index, 1 - toxic, len(words))], axis=1).astype(np.int64)
+        per_word = np.stack([np.bincount(index, toxic, len(words)), np.bincount(index, 1 - toxic, len(words))], axis=1).astype(np.int32)
         code, first = _codes(words)
-        lengths = np.diff(np.append(first, len(code)))
-        every = np.concatenate([keys, code])
-        counts = np.concatenate([sums, np.repeat(per_word, lengths, axis=0)])
-        keys, back = np.unique(every, return_inverse=True)
-        sums = np.stack([np.bincount(back, counts[:, i], len(keys)) for i in (0, 1)], axis=1).astype(np.int64)
-    yield pa.RecordBatch.from_arrays([pa.array(keys.astype(np.int64)), pa.array(sums[:, 0]), pa.array(sums[:, 1])], names=["code", "t", "o"])
+        held.append(_summed(code, np.repeat(per_word, np.diff(np.append(first, len(code))), axis=0)))
+        if len(held) > 8:
+            held = [_summed(np.concatenate([k for k, _ in held]), np.concatenate([c for _, c in held]))]
+    keys, sums = _summed(np.concatenate([k for k, _ in held]), np.concatenate([c for _, c in held])) if held else (np.zeros(0, np.uint64), np.zeros((0, 2), np.int32))
+    yield pa.RecordBatch.from_arrays([pa.array(keys.astype(np.int64)), pa.array(sums[:, 0].astype(np.int64)), pa.array(sums[:, 1].astype(np.int64))], names=["code", "t", "o"])
 
 
 def _counts_of_counts(grams: DataFrame) -> dict[str, list[int]]:
@@ -128,7 +135,7 @@ def _features(table):
             hit = keys[at] == code if len(keys) else np.zeros(len(code), bool)
             return hit, values[at] if len(keys) else np.zeros(len(code), np.float32)
 
-        for batch in pieces(batches, 1000):
+        for batch in pieces(batches, 400):
             offsets, flat = words_of(batch.column(1))
             mean, tot, top = (np.zeros(batch.num_rows) for _ in range(3))
             if len(flat):
