@@ -10,10 +10,12 @@ words, stand beside it. A logistic calibration on rows that the counts leave out
 three to 0..1.
 
 Counts come from all training rows: each task sums what it has read and only sums are
-shuffled; distinct expressions, and so what is gathered, grow with the corpus. The ratios
-reach the executors in a table of at most ``SLOTS`` rows: where two expressions share a
-slot the commoner keeps it and the other falls back to its context, so the broadcast is
-bounded at any size of input.
+shuffled. All ratios stay in a written table, and no expression is dropped at any size of
+input. While the table has at most ``WHOLE`` rows it is broadcast. A larger one meets the
+expressions of the corpus's distinct words in a join, which gives a ratio for each word; the
+commonest words, at most ``COMMON``, are then broadcast, and each document's other words are
+joined with their ratios (there, words are told apart by 64-bit hashes). The bounds change
+only where a ratio is looked up, not what is found.
 
 Defined cases: a null or blank text scores what the class shares alone say (the
 calibration at no evidence); without training rows of both classes every score is 0.
@@ -25,12 +27,15 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import Workspace, narrow, pieces, words_of
+from .common import Workspace, narrow, pieces, word_hashes, words_of
 
-ORDER, DISCOUNT, SLOTS = 6, 0.75, 1 << 22
+ORDER, DISCOUNT = 6, 0.75
+#: Ratios of expressions, at most, that are broadcast (12 bytes each), else ratios of words.
+WHOLE, COMMON = 1 << 22, 1 << 21
 #: A word whose ratio is above this counts as strong evidence by the excess.
 STRONG = 4.0
 #: Symbols without evidence that every text is taken to have besides its own, so that a word or two decide little.
@@ -122,44 +127,129 @@ def ratios(ws: Workspace, counted: DataFrame) -> DataFrame:
     full = full.withColumn("short", suffix(ORDER - 1)).join(lower.toDF("short", "p"), "short", "left").fillna(1 / 256, ["p"])
     spare = lambda x: F.when(F.col(f"{x}_all") == 0, F.lit(1.0)).otherwise(F.col(f"{x}_cut") / F.col(f"{x}_all"))
     prob = lambda x: F.when(F.col(f"{x}_all") == 0, F.col("p")).otherwise((F.col(x) - cut(x)) / F.col(f"{x}_all") + spare(x) * F.col("p"))
-    full = ws.keep(full.select("code", "ctx", (F.col("t") + F.col("o")).alias("n"), F.log(prob("t") / prob("o")).alias("llr"), F.log(spare("t") / spare("o")).alias("base")), "full")
-    return full.select("code", "n", "llr").unionAll(full.groupBy((F.col("ctx") + F.lit(CONTEXT)).alias("code")).agg(F.sum("n").alias("n"), F.first("base").alias("llr")))
+    full = ws.keep(full.select("code", "ctx", F.log(prob("t") / prob("o")).alias("llr"), F.log(spare("t") / spare("o")).alias("base")), "full")
+    return full.select("code", "llr").unionAll(full.groupBy((F.col("ctx") + F.lit(CONTEXT)).alias("code")).agg(F.first("base").alias("llr")))
 
 
-def _features(table):
-    def run(batches):
-        keys, values = table.value
+def _vocabulary(batches):
+    """Distinct words of each piece, their hashes and how often they stand there."""
+    for batch in pieces(batches):
+        _, flat = words_of(batch.column(0))
+        if len(flat):
+            coded = flat.dictionary_encode()
+            uses = np.bincount(coded.indices.to_numpy(), minlength=len(coded.dictionary))
+            yield pa.RecordBatch.from_arrays([pa.array(word_hashes(coded.dictionary).view(np.int64)), coded.dictionary, pa.array(uses)], names=["key", "word", "uses"])
+
+
+def _expressions(batches):
+    """The distinct expressions of each word, and how often the word has each."""
+    for batch in pieces(batches, 4000):
+        code, first = _codes(batch.column("word").cast(pa.binary()).to_pylist())
+        of = np.repeat(np.arange(batch.num_rows), np.diff(np.append(first, len(code))))
+        order = np.lexsort((code, of))
+        code, of = code[order], of[order]
+        start = np.flatnonzero(np.concatenate([[True], (code[1:] != code[:-1]) | (of[1:] != of[:-1])]))
+        at = pa.array(of[start])
+        yield pa.RecordBatch.from_arrays([batch.column("key").take(at), batch.column("uses").take(at), pa.array(code[start].astype(np.int64)), pa.array(np.diff(np.append(start, len(code))))], names=["key", "uses", "code", "times"])
+
+
+def word_ratios(ws: Workspace, docs: DataFrame, table: DataFrame) -> DataFrame:
+    """(key, uses, llr) of each distinct word of ``docs``; an unknown expression falls back to its context, then to 0."""
+    words = docs.select("text").mapInArrow(_vocabulary, "key long, word string, uses long").groupBy("key", "word").agg(F.sum("uses").alias("uses"))
+    inside = ws.keep(words.mapInArrow(_expressions, "key long, uses long, code long, times long"), "inside")
+    contexts = table.select(F.col("code").alias("ctx"), F.col("llr").alias("base"))
+    found = inside.select("code").distinct().join(table, "code", "left").withColumn("ctx", F.shiftright("code", 8) + F.lit(CONTEXT)).join(contexts, "ctx", "left")
+    found = found.select("code", F.coalesce("llr", "base", F.lit(0.0)).alias("llr"))
+    out = ws.keep(inside.join(found, "code").groupBy("key").agg(F.max("uses").alias("uses"), F.sum(F.col("times") * F.col("llr")).alias("llr")), "words")
+    ws.drop("inside")
+    return out
+
+
+def least_uses(words: DataFrame, most: int) -> int:
+    """A power of two: at most ``most`` words stand at least so often. 0 if that holds of all words."""
+    held, cut = 0, None
+    for bits, n in sorted(words.groupBy(F.length(F.bin("uses")).alias("bits")).count().collect(), reverse=True):
+        if held + n > most:
+            return 1 << bits if cut is None else cut
+        held, cut = held + n, 1 << (bits - 1)
+    return 0
+
+
+def _found(keys: np.ndarray, values: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Which of ``at`` are among the sorted keys, and their values (0 for the others)."""
+    if not len(keys):
+        return np.zeros(len(at), bool), np.zeros(len(at))
+    i = np.minimum(np.searchsorted(keys, at), len(keys) - 1)
+    hit = keys[i] == at
+    return hit, np.where(hit, values[i].astype(np.float64), 0.0)
 
-        def find(code):
-            at = np.minimum(np.searchsorted(keys, code), max(len(keys) - 1, 0))
-            hit = keys[at] == code if len(keys) else np.zeros(len(code), bool)
-            return hit, values[at] if len(keys) else np.zeros(len(code), np.float32)
 
+def _by_expression(keys, values, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Every word's ratio, from a table of all expressions and contexts."""
+    code, first = _codes(words.cast(pa.binary()).to_pylist())
+    hit, llr = _found(keys, values, code)
+    miss = np.flatnonzero(~hit)
+    llr[miss] = _found(keys, values, (code[miss] >> np.uint64(8)) + np.uint64(CONTEXT))[1]
+    return np.ones(len(words), bool), np.add.reduceat(llr, first)
+
+
+def _by_word(keys, values, words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Which words are in a table of words, and their ratios."""
+    return _found(keys, values, word_hashes(words))
+
+
+def _summing(table, look):
+    """Sums over the words of each text that ``look`` finds in the table, and the list of its other words."""
+
+    def run(batches):
+        keys, values = table.value
         for batch in pieces(batches, 400):
-            offsets, flat = words_of(batch.column(1))
-            mean, tot, top = (np.zeros(batch.num_rows) for _ in range(3))
+            at_text = batch.schema.get_field_index("text")
+            offsets, flat = words_of(batch.column(at_text))
+            total, top, over = (np.zeros(batch.num_rows) for _ in range(3))
+            symbols, rest_at = np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows + 1, np.int32)
+            rest = pa.StructArray.from_arrays([pa.array([], pa.int64()), pa.array([], pa.int64())], names=["key", "n"])
             if len(flat):
                 coded = flat.dictionary_encode()
-                code, first = _codes(coded.dictionary.cast(pa.binary()).to_pylist())
-                hit, llr = find(code)
-                miss = np.flatnonzero(~hit)
-                known, base = find((code[miss] >> np.uint64(8)) + np.uint64(CONTEXT))
-                llr = llr.astype(np.float64)
-                llr[miss] = np.where(known, base, 0)
-                index = coded.indices.to_numpy()
-                score = np.concatenate([[0], np.cumsum(np.add.reduceat(llr, first)[index])])
-                size = np.concatenate([[0], np.cumsum(np.diff(np.append(first, len(code)))[index])])
+                words, index = coded.dictionary, coded.indices.to_numpy()
+                hit, llr = look(keys, values, words)
+                each = llr[index]
                 some = np.flatnonzero(np.diff(offsets) > 0)
-                a, b = offsets[some], offsets[some + 1]
-                mean[some] = (score[b] - score[a]) / (size[b] - size[a] + NEUTRAL)
-                word = np.diff(score)
-                top[some] = np.maximum(np.maximum.reduceat(word, a), 0)
-                tot[some] = np.log1p(np.add.reduceat(np.maximum(word - STRONG, 0), a))
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(mean), pa.array(top), pa.array(tot)], names=[*batch.schema.names, "mean_llr", "top_llr", "strong_llr"])
+                a = offsets[some]
+                total[some] = np.add.reduceat(each, a)
+                symbols[some] = np.add.reduceat((pc.binary_length(words).to_numpy().astype(np.int64) + 1)[index], a)
+                top[some] = np.maximum(np.maximum.reduceat(each, a), 0)
+                over[some] = np.add.reduceat(np.maximum(each - STRONG, 0), a)
+                if not hit.all():
+                    other = ~hit[index]
+                    pair, n = np.unique(np.repeat(np.arange(batch.num_rows), np.diff(offsets))[other] * len(words) + index[other], return_counts=True)
+                    rest_at = np.searchsorted(pair // len(words), np.arange(batch.num_rows + 1)).astype(np.int32)
+                    rest = pa.StructArray.from_arrays([pa.array(word_hashes(words)[pair % len(words)].view(np.int64)), pa.array(n)], names=["key", "n"])
+            kept = [i for i in range(batch.num_columns) if i != at_text]
+            yield pa.RecordBatch.from_arrays(
+                [*(batch.column(i) for i in kept), pa.array(total), pa.array(symbols), pa.array(top), pa.array(over), pa.ListArray.from_arrays(pa.array(rest_at), rest)],
+                names=[*(batch.schema.names[i] for i in kept), "total", "symbols", "top", "over", "rest"])
 
     return run
 
 
+def features(ws: Workspace, docs: DataFrame, table, look, rare: DataFrame | None, name: str) -> DataFrame:
+    """The columns of ``docs`` but ``text``, and FEATURES; words not in the broadcast ``table`` are joined with ``rare``."""
+    if rare is not None:
+        docs = docs.withColumn("row", F.monotonically_increasing_id())
+    kept = [f for f in docs.schema if f.name != "text"]
+    schema = "".join(f"{f.name} {f.dataType.simpleString()}, " for f in kept) + "total double, symbols long, top double, over double, rest array<struct<key: long, n: long>>"
+    sums = docs.mapInArrow(_summing(table, look), schema)
+    total, top, over = F.col("total"), F.col("top"), F.col("over")
+    if rare is not None:
+        sums = ws.keep(sums, name)
+        n, llr = F.col("n"), F.col("llr")
+        more = sums.select("row", F.inline("rest")).join(rare.select("key", "llr"), "key").groupBy("row").agg(F.sum(n * llr).alias("total2"), F.max("llr").alias("top2"), F.sum(n * F.greatest(llr - STRONG, F.lit(0.0))).alias("over2"))
+        sums = sums.join(more, "row", "left").fillna(0.0, ["total2", "top2", "over2"])
+        total, top, over = total + F.col("total2"), F.greatest(top, F.col("top2")), over + F.col("over2")
+    return sums.select(*(f.name for f in kept if f.name != "row"), (total / (F.col("symbols") + NEUTRAL)).alias("mean_llr"), top.alias("top_llr"), F.log1p(over).alias("strong_llr"))
+
+
 def calibrate(x: np.ndarray, y: np.ndarray, steps: int = 60) -> np.ndarray:
     """Weights of a ridge logistic regression on 1 and the features, by Newton's method."""
     scale = np.maximum(np.abs(x).max(axis=0), 1e-9)
@@ -184,23 +274,29 @@ def toxicity(spark: SparkSession, docs: DataFrame, labels: DataFrame, *, train:
     labelled = docs.join(narrow(spark, known), "doc_id")
     counted = labelled.where(~fold).select("text", "toxic").mapInArrow(_counting, "code long, t long, o long")
     table = ratios(ws, counted)
-    slots = table.groupBy(F.pmod(F.xxhash64("code"), F.lit(SLOTS)).alias("slot")).agg(F.max_by(F.struct("code", "llr"), F.struct("n", "code")).alias("x")).select("x.code", F.col("x.llr").cast("float").alias("llr")).toArrow()
-    keys, values = slots["code"].to_numpy().astype(np.uint64), slots["llr"].to_numpy()
+    size, rare, look = table.count(), None, _by_expression
+    held = table
+    if size > WHOLE:
+        words = word_ratios(ws, docs, table)
+        cut = least_uses(words, COMMON)
+        rare = words.where(F.col("uses") < cut) if cut else None
+        held, look = words.where(F.col("uses") >= cut).select("key", "llr"), _by_word
+    held = held.withColumn("llr", F.col("llr").cast("float")).toArrow()
+    keys, values = held[0].to_numpy().view(np.uint64), held[1].to_numpy()
     order = np.argsort(keys)
     shared = spark.sparkContext.broadcast((keys[order], values[order]))
 
-    scored = _features(shared)
     n = known.where(fold).count()
     at = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
     few = labelled.where(fold & (at < int(min(1.0, 1.2 * CALIBRATION_ROWS / max(n, 1)) * (1 << 30)))).withColumn("at", at)  # texts of these alone are scored
-    told = few.select("doc_id", "text", "toxic", "at").mapInArrow(scored, "doc_id long, text string, toxic int, at long, mean_llr double, top_llr double, strong_llr double")
+    told = features(ws, few.select("doc_id", "text", "toxic", "at"), shared, look, rare, "told")
     rows = told.select("at", "doc_id", "toxic", *FEATURES).orderBy("at", "doc_id").limit(CALIBRATION_ROWS).toArrow()
     y = rows["toxic"].to_numpy()
-    if len(keys) and 0 < y.sum() < len(y):
+    if size and 0 < y.sum() < len(y):
         w = calibrate(np.column_stack([rows[c].to_numpy() for c in FEATURES]), y)
         z = sum((float(v) * F.col(c) for c, v in zip(FEATURES, w[1:], strict=True)), F.lit(float(w[0])))
         score = 1 / (1 + F.exp(-F.greatest(F.least(z, F.lit(50.0)), F.lit(-50.0))))
     else:
         score = F.lit(0.0)
-    out = docs.mapInArrow(scored, "doc_id long, text string, mean_llr double, top_llr double, strong_llr double").withColumn("score", score)
+    out = features(ws, docs, shared, look, rare, "sums").withColumn("score", score)
     return out.select("doc_id", (~F.coalesce(train, F.lit(False))).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), *FEATURES)

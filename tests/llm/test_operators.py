@@ -427,6 +427,35 @@ def test_toxicity_separates(spark):
     assert toxicity.toxicity(spark, docs(spark, *rows[:5]).limit(0), frame, train=train, fold=F.col("doc_id") % 4 == 1).count() == 0
 
 
+def test_toxicity_keeps_every_expression(spark, monkeypatch):
+    """Features from all ratios by brute force, however little is broadcast."""
+    d = "/root/testdata/sf0.01"
+    texts, labels = spark.read.parquet(f"{d}/documents.parquet").select("doc_id", "text"), spark.read.parquet(f"{d}/labels.parquet").select("doc_id", "toxic")
+    train, fold = queries.remainder(5) != 0, queries.remainder(5) == 1
+    counted = texts.join(labels.where(train & ~fold).dropna().dropDuplicates(["doc_id"]), "doc_id").select("text", F.col("toxic").cast("int")).mapInArrow(toxicity._counting, "code long, t long, o long")
+    table = {r["code"]: r["llr"] for r in toxicity.ratios(toxicity.Workspace(spark, "test"), counted).collect()}
+
+    def ratio(word):
+        b = b" " + word.encode() + b" "
+        codes = [int.from_bytes(b[max(i - 5, 0) : i + 1], "big") for i in range(1, len(b))]
+        return sum(table.get(c, table.get((c >> 8) + toxicity.CONTEXT, 0.0)) for c in codes)
+
+    want = {}
+    for r in texts.collect():
+        w = re.findall(r"[^\x20\x09-\x0d]+", "".join(c.lower() if "A" <= c <= "Z" else c for c in r["text"] or ""))
+        s = [ratio(x) for x in w]
+        want.setdefault(r["doc_id"], []).append([sum(s) / (sum(len(x.encode()) + 1 for x in w) + toxicity.NEUTRAL), max([0.0, *s]), math.log1p(sum(max(v - toxicity.STRONG, 0) for v in s))])
+    for whole, common in ((1 << 22, 0), (0, 1 << 21), (0, 1000), (0, 0)):
+        monkeypatch.setattr(toxicity, "WHOLE", whole, raising=False)
+        monkeypatch.setattr(toxicity, "COMMON", common, raising=False)
+        got = {}
+        for r in toxicity.toxicity(spark, texts, labels, train=train, fold=fold).collect():
+            got.setdefault(r["doc_id"], []).append([r["mean_llr"], r["top_llr"], r["strong_llr"]])
+        assert got.keys() == want.keys()
+        for k in want:
+            np.testing.assert_allclose(sorted(got[k]), sorted(want[k]), rtol=1e-5, atol=1e-6)
+
+
 def test_discounts():
     a, b, c = toxicity.discounts([1000, 300, 150, 90])
     assert 0 < a < 1 and a < b < 2 and b < c < 3
