@@ -15,8 +15,7 @@ from pyspark.sql import functions as F
 from ..functions import tex
 from ..functions.mint import dedup, mint_id
 
-TOO_LONG = 20_000
-REASONS = ("commented", "no_gloss_line", "no_translation", "too_long", "count_mismatch", "retained")
+REASONS = ("commented", "no_gloss_line", "no_translation", "count_mismatch", "retained")
 
 
 @dataclass(frozen=True)
@@ -100,7 +99,7 @@ def judge(files: DataFrame, options: ExtractOptions = ExtractOptions()) -> DataF
         tex.clean_translation(strip(F.coalesce("translation_raw", F.lit("")))).alias("translation"),
     ))
     df = _once(df, "tokens", F.struct(tex.tokenize(F.col("line.source")).alias("source"), tex.tokenize(F.col("line.gloss")).alias("gloss")))
-    reason = F.coalesce(missing_part(F.col("commented"), F.col("gloss_raw"), F.col("translation_raw"), options), F.when(F.length("raw") > TOO_LONG, "too_long").when(~tex.counts_agree(F.col("tokens.source"), F.col("tokens.gloss")), "count_mismatch").otherwise("retained"))
+    reason = F.coalesce(missing_part(F.col("commented"), F.col("gloss_raw"), F.col("translation_raw"), options), F.when(~tex.counts_agree(F.col("tokens.source"), F.col("tokens.gloss")), "count_mismatch").otherwise("retained"))
     return df.select(
         "book", "doc_id", "path", "ordinal", "raw", reason.alias("verdict"), F.translate("line.source", "\x04", " ").alias("source_line"), F.translate("line.gloss", "\x04", " ").alias("gloss_line"),
         F.col("line.translation.text").alias("translation"), F.col("line.translation.source_note").alias("source_note"),

@@ -45,6 +45,12 @@ def test_missing_parts(spark):
     assert verdicts(spark, "") == []
 
 
+def test_long_passage_is_judged_like_others(spark):
+    line = "abcdefg " * 10_000
+    row = ex.judge(files(spark, f"\\gll {line}\\\\\n {line}\\\\\n\\glt `x'\n")).first()
+    assert row["verdict"] == "retained" and len(row["source_tokens"]) == len(row["gloss_tokens"]) == 10_000
+
+
 def test_comment_and_escaped_per_cent(spark):
     text = "\\gll a b \\\\ % a remark\n 5\\% d \\\\\n\\glt `x'\n"
     row = ex.judge(files(spark, text)).first()
