@@ -69,6 +69,13 @@ def examples_extracted(spark, d):
     return mint.dedup(examples(spark, d)).select("book", "utt_id", "doc_id", "ordinal", "source_line", "gloss_line", "translation", "citation", "n_repeats")
 
 
+@query(ORACLES["examples_extracted"].replace("[1:12] AS w", " AS w"))
+def examples_whole_lines(spark, d):
+    """``examples_extracted`` from lines typeset to their last word."""
+    rows = extract.extract_examples(corpus.typeset(spark, d, None))
+    return rows.select("book", "utt_id", "doc_id", "ordinal", "source_line", "gloss_line", "translation", "citation", "n_repeats")
+
+
 def _variant(name, **k):
     return lambda spark, d: ledger(spark, d, extract.ExtractOptions(**k)).where("verdict = 'retained'").agg(F.count(F.lit(1)).alias("retained")).select(F.lit(name).alias("variant"), "retained")
 

@@ -44,16 +44,16 @@ def gloss_token(word: Column, j: Column) -> Column:
     )
 
 
-def _passage(book: Column, doc_id: Column, line_no: Column, line: Column, names: Column, nations: Column) -> Column:
+def _passage(book: Column, doc_id: Column, line_no: Column, line: Column, names: Column, nations: Column, tokens: int | None) -> Column:
     k = passage_class(doc_id, line_no)
-    words = F.slice(F.split(line, " "), 1, TOKENS)
+    words = F.split(line, " ") if tokens is None else F.slice(F.split(line, " "), 1, tokens)
     n = F.size(words)
     first = F.element_at(words, 1)
     escaped = F.when(line.rlike(r"[\\%#$&_{}~^]"), F.transform(words, _escape)).otherwise(words)
-    wrapped = F.concat(F.array(F.concat(F.lit("\\textbf{\\textit{"), _escape(first), F.lit("}}\\footnote{a {nested} remark}"))), F.slice(escaped, 2, TOKENS))
+    wrapped = F.concat(F.array(F.concat(F.lit("\\textbf{\\textit{"), _escape(first), F.lit("}}\\footnote{a {nested} remark}"))), F.slice(escaped, F.lit(2), n))
     source = F.array_join(F.when(k == 6, wrapped).otherwise(escaped), " ")
     gloss = F.transform(words, gloss_token)
-    braced = F.concat(F.array(F.concat(F.lit("{"), F.element_at(gloss, 1), F.lit(" also}"))), F.slice(gloss, 2, TOKENS))
+    braced = F.concat(F.array(F.concat(F.lit("{"), F.element_at(gloss, 1), F.lit(" also}"))), F.slice(gloss, F.lit(2), n))
     glosses = F.array_join(F.when(k == 1, F.slice(gloss, 1, n - 1)).when(k == 3, braced).otherwise(gloss), " ")
     j = F.pmod(doc_id + line_no, F.lit(NATIONS)).cast("int")
     name = F.element_at(nations, j + 1)
@@ -75,16 +75,17 @@ def _passage(book: Column, doc_id: Column, line_no: Column, line: Column, names:
     return F.when(k == 2, prose).when(k == 7, F.concat(F.lit("% "), F.replace(whole, F.lit("\n"), F.lit("\n% ")))).otherwise(whole)
 
 
-def typeset(spark: SparkSession, sf_dir: str) -> DataFrame:
+def typeset(spark: SparkSession, sf_dir: str, tokens: int | None = TOKENS) -> DataFrame:
     """(book, doc_id, path, content): one TeX file for each document; no shuffle.
 
+    Of each line the first ``tokens`` words are typeset, as most queries' SQL has it; with None all of them.
     Part names below PARTS and the nations (fixed numbers of rows) come in as constants.
     """
     parts = [r[0] for r in load(spark, sf_dir, "part").where(F.col("p_partkey") < PARTS).orderBy("p_partkey").select("p_name").collect()]
     nations = [r[0] for r in load(spark, sf_dir, "nation").where(F.col("n_nationkey") < NATIONS).orderBy("n_nationkey").select("n_name").collect()]
     names, places = (F.array(*[F.lit(x) for x in v]) for v in (parts, nations))
     docs = spread(load(spark, sf_dir, "documents").select(F.col("source").alias("book"), "doc_id", "text"), "doc_id")
-    body = F.transform(F.split("text", "\n"), lambda line, i: _passage(F.col("book"), F.col("doc_id"), i + 1, line, names, places))
+    body = F.transform(F.split("text", "\n"), lambda line, i: _passage(F.col("book"), F.col("doc_id"), i + 1, line, names, places, tokens))
     title = F.concat(F.lit("\\chapter{Examples of "), F.col("book"), F.lit("}\n\n"))
     return docs.select("book", "doc_id", F.concat(F.col("book"), F.lit("/chapters/"), F.col("doc_id").cast("string"), F.lit(".tex")).alias("path"), F.concat(title, F.array_join(body, "\n\n"), F.lit("\n")).alias("content"))
 

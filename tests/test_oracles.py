@@ -38,3 +38,9 @@ def test_query_equals_sql(spark, sf, db, name):
 
 def test_every_oracle_has_a_query():
     assert set(ORACLES) <= set(QUERIES) and len(QUERIES) > 100
+
+
+def test_whole_lines_equal_sql(spark, sf, db):
+    test_query_equals_sql(spark, sf, db, "examples_whole_lines")
+    words = lambda name: sum(len(r["source_line"].split(" ")) for r in QUERIES[name](spark, sf).select("source_line").collect())
+    assert words("examples_whole_lines") > 4 * words("examples_extracted")
