@@ -1,16 +1,18 @@
 """Toxicity: two class-conditional Kneser-Ney models compared per symbol.
 
-Words are read as byte sequences between boundary marks. For each class the model holds
-absolute-discounted counts of six-byte expressions; both classes back off to one shared
-Kneser-Ney hierarchy of continuation counts (orders five to one, then uniform), so an
+Words (runs of letters and their marks, lower-cased) are read as byte sequences between
+boundary marks, so that punctuation, digits and capitals around a word hide nothing. For
+each class the model holds absolute-discounted counts of eight-byte expressions; both
+classes back off to one shared Kneser-Ney hierarchy of continuation counts (orders seven to
+one, then uniform), so an
 expression that is rare in both classes says nothing about either. The log-likelihood ratio
 of a text is divided by its symbols. As a short outburst in a long text vanishes in the
 mean, the largest ratio of a word, and the logarithm of the summed excess of its strong
 words, stand beside it. A logistic calibration on rows that the counts leave out maps the
 three to 0..1.
 
-Counts come from all training rows: each task sums what it has read and only sums are
-shuffled. All ratios stay in a written table, and no expression is dropped at any size of
+Counts come from all training rows but those few: each task sums what it has read and only
+sums are shuffled. All ratios stay in a written table, and no expression is dropped at any size of
 input. While the table has at most ``WHOLE`` rows it is broadcast. A larger one meets the
 expressions of the corpus's distinct words in a join, which gives a ratio for each word; the
 commonest words, at most ``COMMON``, are then broadcast, and each document's other words are
@@ -33,7 +35,7 @@ from pyspark.sql import functions as F
 
 from .common import Workspace, narrow, pieces, word_hashes, words_of
 
-ORDER, DISCOUNT = 6, 0.75
+ORDER, DISCOUNT = 8, 0.75
 #: Ratios of expressions, at most, that are broadcast (12 bytes each), else ratios of words.
 WHOLE, COMMON = 1 << 22, 1 << 21
 #: A word whose ratio is above this counts as strong evidence by the excess.
@@ -41,9 +43,26 @@ STRONG = 4.0
 #: Symbols without evidence that every text is taken to have besides its own, so that a word or two decide little.
 NEUTRAL = 100
 FEATURES = ("mean_llr", "top_llr", "strong_llr")
-#: Labelled rows, at most, that the calibration reads (smallest hashes of doc_id first).
+#: Labelled rows, about, that the calibration reads: those with the smallest hashes of doc_id. All others are counted.
 CALIBRATION_ROWS = 20_000
-CONTEXT = 1 << 62
+#: Marks the code of a context: no byte of UTF-8 is 255, so no expression of eight bytes has it on top.
+CONTEXT = 0xFF << 56
+
+
+def letter_words(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array]:
+    """Offsets (rows + 1), the words of each text as indices, and the distinct words."""
+    offsets, flat = words_of(texts)
+    coded = flat.dictionary_encode()
+    spaced = pc.utf8_trim_whitespace(pc.replace_substring_regex(pc.utf8_lower(coded.dictionary), r"[^\pL\pM]+", " "))
+    lists = pc.split_pattern(spaced, " ")
+    some = np.asarray(pc.greater(pc.binary_length(spaced), 0))
+    each = np.where(some, np.asarray(pc.list_value_length(lists)), 0).astype(np.int64)  # an empty string is split into one
+    parts = lists.filter(pa.array(some)).flatten().dictionary_encode()
+    first, part = np.cumsum(each) - each, parts.indices.to_numpy()
+    index = coded.indices.to_numpy()
+    n = each[index]
+    at = np.concatenate([[0], np.cumsum(n)])
+    return at[offsets], part[np.repeat(first[index] - at[:-1], n) + np.arange(at[-1])], parts.dictionary
 
 
 def _codes(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -71,12 +90,11 @@ def _counting(batches):
     """Sums per expression of what this task has read: small pieces are summed first, then put together."""
     held: list[tuple[np.ndarray, np.ndarray]] = []
     for batch in pieces(batches, 400):
-        offsets, flat = words_of(batch.column(0))
-        if not len(flat):
+        offsets, index, words = letter_words(batch.column(0))
+        if not len(index):
             continue
         toxic = np.repeat(batch.column(1).to_numpy(zero_copy_only=False), np.diff(offsets)).astype(np.int64)
-        coded = flat.dictionary_encode()
-        index, words = coded.indices.to_numpy(), coded.dictionary.cast(pa.binary()).to_pylist()
+        words = words.cast(pa.binary()).to_pylist()
         per_word = np.stack([np.bincount(index, toxic, len(words)), np.bincount(index, 1 - toxic, len(words))], axis=1).astype(np.int32)
         code, first = _codes(words)
         held.append(_summed(code, np.repeat(per_word, np.diff(np.append(first, len(code))), axis=0)))
@@ -86,6 +104,10 @@ def _counting(batches):
     yield pa.RecordBatch.from_arrays([pa.array(keys.astype(np.int64)), pa.array(sums[:, 0].astype(np.int64)), pa.array(sums[:, 1].astype(np.int64))], names=["code", "t", "o"])
 
 
+def _marked(context: Column) -> Column:
+    return context + F.lit(CONTEXT - (1 << 64))  # as a signed number
+
+
 def _counts_of_counts(grams: DataFrame) -> dict[str, list[int]]:
     """How many expressions each class holds once, twice, three and four times."""
     row = grams.agg(*[F.count_if(F.col(x) == i).alias(f"{x}{i}") for x in "to" for i in (1, 2, 3, 4)]).first()
@@ -109,7 +131,7 @@ def ratios(ws: Workspace, counted: DataFrame) -> DataFrame:
         above = ws.keep(above.groupBy(suffix(n).alias("code")).agg(F.count(F.lit(1)).alias("c")), f"types{n}")
         levels[n] = above
     lower: DataFrame | None = None
-    context = F.shiftright("code", 8)
+    context = F.shiftrightunsigned("code", 8)
     for n in range(1, ORDER):
         over = Window.partitionBy("ctx")
         level = levels[n].withColumn("ctx", context).select("code", "c", F.sum("c").over(over).alias("total"), F.count(F.lit(1)).over(over).alias("types"))
@@ -128,17 +150,15 @@ def ratios(ws: Workspace, counted: DataFrame) -> DataFrame:
     spare = lambda x: F.when(F.col(f"{x}_all") == 0, F.lit(1.0)).otherwise(F.col(f"{x}_cut") / F.col(f"{x}_all"))
     prob = lambda x: F.when(F.col(f"{x}_all") == 0, F.col("p")).otherwise((F.col(x) - cut(x)) / F.col(f"{x}_all") + spare(x) * F.col("p"))
     full = ws.keep(full.select("code", "ctx", F.log(prob("t") / prob("o")).alias("llr"), F.log(spare("t") / spare("o")).alias("base")), "full")
-    return full.select("code", "llr").unionAll(full.groupBy((F.col("ctx") + F.lit(CONTEXT)).alias("code")).agg(F.first("base").alias("llr")))
+    return full.select("code", "llr").unionAll(full.groupBy(_marked(F.col("ctx")).alias("code")).agg(F.first("base").alias("llr")))
 
 
 def _vocabulary(batches):
     """Distinct words of each piece, their hashes and how often they stand there."""
     for batch in pieces(batches):
-        _, flat = words_of(batch.column(0))
-        if len(flat):
-            coded = flat.dictionary_encode()
-            uses = np.bincount(coded.indices.to_numpy(), minlength=len(coded.dictionary))
-            yield pa.RecordBatch.from_arrays([pa.array(word_hashes(coded.dictionary).view(np.int64)), coded.dictionary, pa.array(uses)], names=["key", "word", "uses"])
+        _, index, words = letter_words(batch.column(0))
+        if len(index):
+            yield pa.RecordBatch.from_arrays([pa.array(word_hashes(words).view(np.int64)), words, pa.array(np.bincount(index, minlength=len(words)))], names=["key", "word", "uses"])
 
 
 def _expressions(batches):
@@ -158,7 +178,7 @@ def word_ratios(ws: Workspace, docs: DataFrame, table: DataFrame) -> DataFrame:
     words = docs.select("text").mapInArrow(_vocabulary, "key long, word string, uses long").groupBy("key", "word").agg(F.sum("uses").alias("uses"))
     inside = ws.keep(words.mapInArrow(_expressions, "key long, uses long, code long, times long"), "inside")
     contexts = table.select(F.col("code").alias("ctx"), F.col("llr").alias("base"))
-    found = inside.select("code").distinct().join(table, "code", "left").withColumn("ctx", F.shiftright("code", 8) + F.lit(CONTEXT)).join(contexts, "ctx", "left")
+    found = inside.select("code").distinct().join(table, "code", "left").withColumn("ctx", _marked(F.shiftrightunsigned("code", 8))).join(contexts, "ctx", "left")
     found = found.select("code", F.coalesce("llr", "base", F.lit(0.0)).alias("llr"))
     out = ws.keep(inside.join(found, "code").groupBy("key").agg(F.max("uses").alias("uses"), F.sum(F.col("times") * F.col("llr")).alias("llr")), "words")
     ws.drop("inside")
@@ -205,13 +225,11 @@ def _summing(table, look):
         keys, values = table.value
         for batch in pieces(batches, 400):
             at_text = batch.schema.get_field_index("text")
-            offsets, flat = words_of(batch.column(at_text))
+            offsets, index, words = letter_words(batch.column(at_text))
             total, top, over = (np.zeros(batch.num_rows) for _ in range(3))
             symbols, rest_at = np.zeros(batch.num_rows, np.int64), np.zeros(batch.num_rows + 1, np.int32)
             rest = pa.StructArray.from_arrays([pa.array([], pa.int64()), pa.array([], pa.int64())], names=["key", "n"])
-            if len(flat):
-                coded = flat.dictionary_encode()
-                words, index = coded.dictionary, coded.indices.to_numpy()
+            if len(index):
                 hit, llr = look(keys, values, words)
                 each = llr[index]
                 some = np.flatnonzero(np.diff(offsets) > 0)
@@ -266,13 +284,16 @@ def toxicity(spark: SparkSession, docs: DataFrame, labels: DataFrame, *, train:
     """(doc_id, held_out, score, predicted) for each row of ``docs`` (doc_id, text).
 
     ``train`` says which rows' labels (doc_id, toxic) may be learned; of those, rows where
-    ``fold`` holds calibrate and the others are counted. Both are conditions on doc_id.
+    ``fold`` holds calibrate (about CALIBRATION_ROWS of them) and all others are counted. Both are conditions on doc_id.
     """
     ws = Workspace(spark, "toxicity")
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     known = ws.keep(labels.where(train & F.col("toxic").isNotNull()).groupBy("doc_id").agg((F.max("toxic") > 0).cast("int").alias("toxic")), "labels")
     labelled = docs.join(narrow(spark, known), "doc_id")
-    counted = labelled.where(~fold).select("text", "toxic").mapInArrow(_counting, "code long, t long, o long")
+    n = known.where(fold).count()
+    at = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
+    told_at = fold & (at < int(min(1.0, CALIBRATION_ROWS / max(n, 1)) * (1 << 30)))
+    counted = labelled.where(~told_at).select("text", "toxic").mapInArrow(_counting, "code long, t long, o long")
     table = ratios(ws, counted)
     size, rare, look = table.count(), None, _by_expression
     held = table
@@ -286,11 +307,8 @@ def toxicity(spark: SparkSession, docs: DataFrame, labels: DataFrame, *, train:
     order = np.argsort(keys)
     shared = spark.sparkContext.broadcast((keys[order], values[order]))
 
-    n = known.where(fold).count()
-    at = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
-    few = labelled.where(fold & (at < int(min(1.0, 1.2 * CALIBRATION_ROWS / max(n, 1)) * (1 << 30)))).withColumn("at", at)  # texts of these alone are scored
-    told = features(ws, few.select("doc_id", "text", "toxic", "at"), shared, look, rare, "told")
-    rows = told.select("at", "doc_id", "toxic", *FEATURES).orderBy("at", "doc_id").limit(CALIBRATION_ROWS).toArrow()
+    told = features(ws, labelled.where(told_at).select("doc_id", "text", "toxic"), shared, look, rare, "told")
+    rows = told.select("toxic", *FEATURES).orderBy("toxic", *FEATURES).toArrow()
     y = rows["toxic"].to_numpy()
     if size and 0 < y.sum() < len(y):
         w = calibrate(np.column_stack([rows[c].to_numpy() for c in FEATURES]), y)
