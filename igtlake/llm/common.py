@@ -14,6 +14,10 @@ from pyspark.sql import functions as F
 
 #: A side of a join is broadcast by hint only when it has at most this many narrow rows (about 64 MB).
 BROADCAST_ROWS = 2_000_000
+#: A key with more rows than this may be dealt over several tasks.
+HOT = 256
+#: Text that a Python worker handles at a time, about.
+PIECE_BYTES = 1 << 22
 
 #: Odd multipliers and seeds of the 64-bit mixers below.
 _MIX_A = np.uint64(0xBF58476D1CE4E5B9)
@@ -127,9 +131,40 @@ def narrow(spark: SparkSession, side: DataFrame, rows: int = BROADCAST_ROWS) ->
     return F.broadcast(side) if side.count() <= rows else side
 
 
-def pieces(batches, rows: int = 1000):
-    """Arrow batches cut into at most ``rows`` rows, so that Python holds few texts at once; freed memory goes back."""
+def pieces(batches, rows: int = 1000, size: int = PIECE_BYTES):
+    """Arrow batches cut into pieces of at most ``rows`` rows and about ``size`` bytes of text (a longer row stands alone).
+
+    So what Python holds at a time follows neither the number of rows nor how long they are; freed memory goes back.
+    """
     for batch in batches:
-        for at in range(0, batch.num_rows, rows):
-            yield batch.slice(at, rows)
+        held = np.zeros(batch.num_rows, np.int64)
+        for column in batch.columns:
+            if pa.types.is_string(column.type) or pa.types.is_binary(column.type):
+                held += pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False)
+        ends, at = np.cumsum(held), 0
+        while at < batch.num_rows:
+            before = ends[at - 1] if at else 0
+            to = min(at + rows, max(at + 1, int(np.searchsorted(ends, before + size, "right"))))
+            yield batch.slice(at, to - at)
+            at = to
         pa.default_memory_pool().release_unused()
+
+
+def hot_keys(big: DataFrame, *keys: str) -> DataFrame:
+    """(*keys, parts) of the keys with many rows, and into how many parts to cut each; broadcast.
+
+    A key is hot above ``HOT`` rows and above a millionth of all rows, so there are at most a
+    million of them, however large ``big`` is. ``big`` must be a written table or cheap to read.
+    """
+    counted = big.groupBy(*keys).agg(F.count(F.lit(1)).alias("rows")).where(F.col("rows") > HOT)
+    least = max(HOT, big.count() // 1_000_000)
+    return F.broadcast(counted.where(F.col("rows") > least).select(*keys, F.ceil(F.col("rows") / least).cast("int").alias("parts")))
+
+
+def salted_join(big: DataFrame, small: DataFrame, keys: list[str], other: str) -> DataFrame:
+    """Inner join in which a hot key's rows of ``big`` are dealt by ``other`` over many tasks, with a copy of its rows of ``small`` in each."""
+    hot = hot_keys(big, *keys)
+    parts = F.coalesce("parts", F.lit(1))
+    left = big.join(hot, keys, "left").withColumn("salt", F.pmod(F.xxhash64(other), parts).cast("int")).drop("parts")
+    right = small.join(hot, keys, "left").withColumn("salt", F.explode(F.sequence(F.lit(0), parts - 1))).drop("parts")
+    return left.join(right, [*keys, "salt"]).drop("salt")

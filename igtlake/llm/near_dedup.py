@@ -9,14 +9,18 @@ registers that agree by the compression alone; what passes is verified on the fu
 Hot groups: copies with one word sequence become one representative before anything else.
 In a band's bucket each member is first paired with the bucket's smallest member alone, found
 by a pre-aggregated minimum, so a bucket gives as many pairs as members. Only buckets that
-still hold several components, and more than two members, are looked at again; their members
-are compared locally in blocks, and only pairs of different components that pass the estimate
-are verified, against an inverted index of the block's full sets, until their components
-are one. No pair of different texts that share a band and reach the threshold is lost.
-
-Defined cases: null and empty texts have no shingles, link with nothing and stay; repeated
-rows of one doc_id share one result and each row keeps its own output row; an empty table
-gives an empty result; further columns are ignored.
+still hold several components, and more than two members, are looked at again: there those
+outside the bucket's largest component are compared with all members, locally, in blocks, and
+only pairs of different components that pass the estimate are verified, against an inverted
+index of full sets, until their components are one. No pair of different texts that share a
+band and reach the threshold is lost. Rows of a hot bucket or of a hot hub are dealt over many
+tasks (buckets by a broadcast of the hot ones, of which there are at most a million).
+
+Defined cases: null and empty texts have no shingles, link with nothing and stay; a row
+without doc_id links with nothing, has no component and stays; rows that repeat a doc_id are
+one document and share its result, and if their texts differ, its text is the smallest of
+them; each row keeps its own output row; an empty table gives an empty result; further
+columns are ignored.
 """
 
 from __future__ import annotations
@@ -26,13 +30,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import Workspace, narrow, pieces, sequences, shingle_sets, shingles
+from .common import HOT, Workspace, hot_keys, narrow, pieces, salted_join, sequences, shingle_sets, shingles
 
 REGISTERS, BAND, MANTISSA = 128, 4, 10
 #: Five standard deviations of the estimate below the threshold are still verified.
 SLACK = 5.0
 #: Members of a bucket that one task compares at a time.
 BLOCK = 512
+#: Shingles of full sets that one task compares at a time, on either side.
+BLOCK_SHINGLES = 250_000
 
 
 def _permutations(k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -133,7 +139,7 @@ def _verified(n: int, percent: int):
 
 
 def _involved(floor: float):
-    """Rows of two blocks of a bucket that may link across components.
+    """Rows of a bucket's block of outsiders and of one of its blocks of members that may link across components.
 
     A pair counts in the first band that its documents share, so that each is looked at in
     one bucket only; one row a document leaves, however many partners it has.
@@ -141,46 +147,46 @@ def _involved(floor: float):
 
     def run(key, frame):
         regs = np.frombuffer(b"".join(frame["regs"]), "<u2").reshape(-1, REGISTERS)
-        comp, n, block = (frame[c].to_numpy() for c in ("comp", "n_shingles", "block"))
-        hit = np.zeros(len(comp), bool)
-        if len(comp):
-            common = np.bincount(np.unique(comp, return_inverse=True)[1])
-            most = np.unique(comp)[common.argmax()]
-            for i in np.flatnonzero(comp != most):  # a pair of two components has a side outside the largest
-                j = np.flatnonzero((comp != comp[i]) & ((block != block[i]) | (key[2] == key[3])))
-                if len(j):
-                    same = regs[j] == regs[i]
-                    first = same.reshape(len(j), -1, BAND).all(axis=2).argmax(axis=1) == key[0]
-                    near = j[first & (estimate(same.sum(axis=1), np.full(len(j), n[i]), n[j]) >= floor)]
-                    hit[near] = True
-                    hit[i] |= len(near) > 0
-        return frame.loc[hit, ["band", "bits", "rep", "comp"]]
+        comp, n = frame["comp"].to_numpy(), frame["n_shingles"].to_numpy()
+        left, hit = frame["left"].to_numpy(), np.zeros(len(frame), bool)
+        right = np.flatnonzero(~left)
+        for i in np.flatnonzero(left):
+            j = right[comp[right] != comp[i]]
+            if len(j):
+                same = regs[j] == regs[i]
+                first = same.reshape(len(j), -1, BAND).all(axis=2).argmax(axis=1) == key[0]
+                near = j[first & (estimate(same.sum(axis=1), np.full(len(j), n[i]), n[j]) >= floor)]
+                hit[near] = True
+                hit[i] |= len(near) > 0
+        return frame.loc[hit, ["band", "bits", "rep", "comp", "n_shingles", "outside"]]
 
     return run
 
 
 def _linked(words: int, percent: int):
-    """Links across components among the full sets of two blocks of a bucket.
+    """Links across components among the full sets of a block of outsiders and a block of members.
 
-    The sets are inverted, so a document meets only those it shares shingles with. Once a
-    link joins two components no further link between them is given: at most one a row.
+    The outsiders' sets are inverted, so a member meets only those it shares shingles with.
+    Once a link joins two components no further link between them is given: at most one a row.
     """
 
     def run(key, frame):
         import pandas as pd
 
-        sets = shingle_sets(pa.array(frame["text"], pa.string()), words)
+        left = frame["left"].to_numpy()
         ids, comp = frame["rep"].to_numpy(), frame["comp"].to_numpy().copy()
+        out, mine = [], np.flatnonzero(left)
+        sets = shingle_sets(pa.array(frame["text"].to_numpy()[mine], pa.string()), words)
         sizes = np.array([len(x) for x in sets], np.int64)
         every, owner = np.concatenate([*sets, np.zeros(0, np.uint64)]), np.repeat(np.arange(len(sets)), sizes)
         order = np.argsort(every, kind="stable")
-        every, owner, out = every[order], owner[order], []
-        names, where = np.unique(comp, return_inverse=True)
-        most = names[np.bincount(where).argmax()] if len(names) else 0
-        for i in np.flatnonzero(comp != most):
-            lo, hi = np.searchsorted(every, sets[i], "left"), np.searchsorted(every, sets[i], "right")
-            both = np.bincount(np.concatenate([owner[x:y] for x, y in zip(lo, hi, strict=True)]), minlength=len(ids))
-            for j in np.flatnonzero(100 * both >= percent * (sizes[i] + sizes - both)):
+        every, owner = every[order], owner[order]
+        for j in np.flatnonzero(~left):
+            y = shingle_sets(pa.array([frame["text"].iat[j]], pa.string()), words)[0]
+            lo, hi = np.searchsorted(every, y, "left"), np.searchsorted(every, y, "right")
+            met = np.flatnonzero(hi > lo)
+            both = np.bincount(np.concatenate([owner[lo[x] : hi[x]] for x in met]), minlength=len(mine)) if len(met) else np.zeros(len(mine), np.int64)
+            for i in mine[np.flatnonzero(100 * both >= percent * (sizes + len(y) - both))] if len(met) else ():
                 if comp[j] != comp[i]:
                     out.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
                     comp[comp == max(comp[i], comp[j])] = min(comp[i], comp[j])
@@ -208,64 +214,98 @@ def components(ws: Workspace, edges: DataFrame, name: str) -> DataFrame:
     return edges.select(F.col("a").alias("v"), F.col("b").alias("comp")) if mapping is None else mapping
 
 
+def _dealt(rows: DataFrame, per: int, weight: str | None) -> DataFrame:
+    """Rows (band, bits, rep, comp, outside, …) to every pair of a block of outsiders and a block of members of their bucket.
+
+    A block holds about ``per`` rows, or rows of about that ``weight``. A bucket of n members with m
+    outside its largest component is copied m n / per times, not n n / per.
+    """
+    size = F.lit(1) if weight is None else F.col(weight)
+    blocks = lambda x: F.ceil(F.coalesce(F.sum(x), F.lit(0)) / per).cast("int")
+    parts = rows.groupBy("band", "bits").agg(F.greatest(blocks(size), F.lit(1)).alias("all"), F.greatest(blocks(F.when(F.col("outside"), size)), F.lit(1)).alias("out"))
+    hot = hot_keys(rows, "band", "bits").withColumnRenamed("parts", "cut")
+    cut = F.coalesce("cut", F.lit(1))
+    salted = rows.join(hot, ["band", "bits"], "left").withColumn("salt", F.pmod(F.xxhash64("rep"), cut).cast("int")).drop("cut")
+    copies = parts.join(hot, ["band", "bits"], "left").withColumn("salt", F.explode(F.sequence(F.lit(0), cut - 1))).drop("cut")
+    rows = salted.join(copies, ["band", "bits", "salt"]).drop("salt")
+    block = lambda n: F.pmod(F.xxhash64("rep", F.lit(1)), F.col(n)).cast("int")
+    each = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
+    left = rows.where("outside").withColumn("left", F.lit(True)).withColumn("p", block("out")).withColumn("q", each("all"))
+    right = rows.withColumn("left", F.lit(False)).withColumn("q", block("all")).withColumn("p", each("out"))
+    return left.unionByName(right).drop("all", "out")
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, *, words: int = 5, percent: int = 75) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) for each row of ``docs`` (doc_id, text).
 
     Links: 100 * intersection >= ``percent`` * union of the ``words``-word shingle sets.
     """
     ws, floor = Workspace(spark, "near-dedup"), _floor(percent / 100)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    sketch = ws.keep(docs.mapInArrow(_sketch(words), "doc_id long, n_shingles long, print binary, regs binary"), "sketch")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    schema = "doc_id long, n_shingles long, print binary, regs binary"
+    docs = rows.where("doc_id is not null")
+    sketch = read_rows = ws.keep(rows.mapInArrow(_sketch(words), schema), "sketch")
+    sketch = sketch.where("doc_id is not null")
+    told = F.coalesce("print", F.lit(b""))
+    twice = ws.keep(sketch.groupBy("doc_id").agg(F.min(told).alias("x"), F.max(told).alias("y")).where("x <> y").select("doc_id"), "conflicts")
+    if not twice.isEmpty():  # one text for each doc_id: the smallest of its texts
+        side = narrow(spark, twice)
+        one = ws.keep(docs.join(side, "doc_id", "left_semi").groupBy("doc_id").agg(F.min("text").alias("text")), "resolved")
+        docs = docs.join(side, "doc_id", "left_anti").unionByName(one)
+        sketch = ws.keep(sketch.join(side, "doc_id", "left_anti").unionByName(one.mapInArrow(_sketch(words), schema)), "sketch-one")
 
     full = sketch.where("print is not null")
     classes = ws.keep(full.groupBy("print").agg(F.min("doc_id").alias("rep")), "classes")
-    reps = full.join(classes, [full["print"] == classes["print"], full["doc_id"] == classes["rep"]]).select("rep", "n_shingles", "regs").dropDuplicates(["rep"])
+    reps = full.join(classes.withColumnRenamed("print", "of"), [F.col("print") == F.col("of"), F.col("doc_id") == F.col("rep")]).select("rep", "n_shingles", "regs").dropDuplicates(["rep"])
     reps = ws.keep(reps, "reps")
 
     band = 2 * BAND
     keys = reps.select("rep", F.posexplode(F.array(*[F.substring("regs", 1 + band * j, band) for j in range(REGISTERS // BAND)])).alias("band", "bits"))
     buckets = ws.keep(keys.groupBy("band", "bits").agg(F.min("rep").alias("hub"), F.count(F.lit(1)).alias("n")).where("n > 1"), "buckets")
-    members = ws.keep(keys.join(buckets, ["band", "bits"]).select("band", "bits", "rep", "hub", "n"), "members")
+    least = max(HOT, reps.count() * (REGISTERS // BAND) // 1_000_000)  # so at most a million buckets are hot
+    hot = F.broadcast(buckets.where(F.col("n") > least))
+    members = keys.join(hot.select("band", "bits"), ["band", "bits"], "left_anti").join(buckets.where(F.col("n") <= least), ["band", "bits"]).unionByName(keys.join(hot, ["band", "bits"]))
+    members = ws.keep(members.select("band", "bits", "rep", "hub", "n"), "members")
 
-    def verify(pairs: DataFrame, name: str) -> DataFrame:
-        pairs = ws.keep(pairs, f"{name}-pairs")
-        wanted = ws.keep(pairs.select(F.col("a").alias("doc_id")).unionAll(pairs.select("b")).distinct(), f"{name}-ids")
-        texts = docs.join(narrow(spark, wanted), "doc_id", "left_semi").dropDuplicates(["doc_id"])
-        texts = ws.keep(texts, f"{name}-texts")
-        a, b = texts.toDF("a", "text_a"), texts.toDF("b", "text_b")
-        return pairs.join(b, "b").join(a, "a").select("a", "b", "text_a", "text_b").mapInArrow(_verified(words, percent), "a long, b long")
+    def texts_of(ids: DataFrame, name: str) -> DataFrame:
+        wanted = ws.keep(ids.distinct(), f"{name}-ids")
+        return ws.keep(docs.join(narrow(spark, wanted), "doc_id", "left_semi").dropDuplicates(["doc_id"]), f"{name}-texts")
 
     def estimated(pairs: DataFrame) -> DataFrame:
+        pairs = ws.keep(pairs, "stars")
         a, b = reps.toDF("a", "n_a", "regs_a"), reps.toDF("b", "n_b", "regs_b")
-        return pairs.join(b, "b").join(a, "a").select("a", "b", "regs_a", "regs_b", "n_a", "n_b").mapInArrow(_estimated(floor, percent), "a long, b long")
+        return salted_join(pairs, a, ["a"], "b").join(b, "b").select("a", "b", "regs_a", "regs_b", "n_a", "n_b").mapInArrow(_estimated(floor, percent), "a long, b long")
 
     stars = members.where("rep <> hub").select(F.col("hub").alias("a"), F.col("rep").alias("b")).distinct()
-    links = ws.keep(verify(estimated(stars), "star"), "star-links")
+    pairs = ws.keep(estimated(stars), "star-pairs")
+    texts = texts_of(pairs.select(F.col("a").alias("doc_id")).unionAll(pairs.select("b")), "star")
+    a, b = texts.toDF("a", "text_a"), texts.toDF("b", "text_b")
+    verified = salted_join(pairs, a, ["a"], "b").join(b, "b").select("a", "b", "text_a", "text_b").mapInArrow(_verified(words, percent), "a long, b long")
+    links = ws.keep(verified, "star-links")
     found = components(ws, links, "first")
 
     several = members.where("n > 2").join(found.toDF("rep", "comp"), "rep", "left").withColumn("comp", F.coalesce("comp", "rep"))
-    mixed = several.groupBy("band", "bits").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low < high").select("band", "bits")
-    rest = ws.keep(several.join(mixed, ["band", "bits"]).select("band", "bits", "rep", "comp", "n"), "rest")
-    if not rest.isEmpty():
-
-        def blocks(rows: DataFrame) -> DataFrame:
-            """Each row to all pairs of blocks that its own block is in."""
-            parts = F.ceil(F.col("n") / BLOCK).cast("int")
-            own = rows.withColumn("block", F.pmod(F.xxhash64("rep"), parts).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), parts - 1)))
-            return own.withColumn("p", F.least("block", "other")).withColumn("q", F.greatest("block", "other"))
-
-        found_rows = blocks(rest).join(reps, "rep").groupBy("band", "bits", "p", "q").applyInPandas(_involved(floor), "band int, bits binary, rep long, comp long")
-        involved = ws.keep(found_rows.distinct(), "involved")
-        sizes = involved.groupBy("band", "bits").agg(F.count(F.lit(1)).alias("n"))
-        texts = ws.keep(docs.join(narrow(spark, ws.keep(involved.select(F.col("rep").alias("doc_id")).distinct(), "involved-ids")), "doc_id", "left_semi").dropDuplicates(["doc_id"]), "involved-texts")
-        dealt = blocks(involved.join(sizes, ["band", "bits"])).select("band", "bits", "p", "q", "rep", "comp").join(texts.toDF("rep", "text"), "rep")
+    per = several.groupBy("band", "bits", "comp").agg(F.count(F.lit(1)).alias("k"))
+    mixed = per.groupBy("band", "bits").agg(F.count(F.lit(1)).alias("comps"), F.max(F.struct("k", "comp")).alias("most")).where("comps > 1").select("band", "bits", F.col("most.comp").alias("main"))
+    mixed = ws.keep(mixed, "mixed")
+    if not mixed.isEmpty():
+        several = ws.keep(several.select("band", "bits", "rep", "comp"), "several")
+        rest = salted_join(several, mixed, ["band", "bits"], "rep").withColumn("outside", F.col("comp") != F.col("main")).drop("main")
+        rest = ws.keep(rest.join(reps, "rep").select("band", "bits", "rep", "comp", "outside", "n_shingles", "regs"), "rest")
+        involved = _dealt(rest, BLOCK, None).groupBy("band", "bits", "p", "q").applyInPandas(_involved(floor), "band int, bits binary, rep long, comp long, n_shingles long, outside boolean")
+        involved = ws.keep(involved.distinct(), "involved")
+        texts = texts_of(involved.select(F.col("rep").alias("doc_id")), "involved")
+        dealt = _dealt(involved, BLOCK_SHINGLES, "n_shingles").select("band", "bits", "p", "q", "left", "rep", "comp").join(texts.toDF("rep", "text"), "rep")
         links = ws.keep(links.unionAll(dealt.groupBy("band", "bits", "p", "q").applyInPandas(_linked(words, percent), "a long, b long").distinct()), "links")
         found = components(ws, links, "second")
 
-    used = [f"star-{x}" for x in ("pairs", "ids", "texts")] + ["reps", "buckets", "members", "rest", "involved", "involved-ids", "involved-texts"]
-    ws.drop(*used)  # the result reads the sketch, the classes and the components
+    ws.drop("reps", "buckets", "members", "stars", "star-pairs", "star-ids", "star-texts", "mixed", "several", "rest", "involved", "involved-ids", "involved-texts")
     class_of = classes.join(found.toDF("rep", "comp"), "rep", "left").select("print", F.coalesce("comp", "rep").alias("comp"))
-    return (
-        sketch.select("doc_id", "n_shingles", "print").join(class_of, "print", "left")
-        .select("doc_id", "n_shingles", F.coalesce("comp", "doc_id").alias("component_id"), (F.col("doc_id") == F.coalesce("comp", "doc_id")).alias("kept"))
-    )
+    # the result reads the sketch, the classes and the components
+    done = sketch.select("doc_id", "n_shingles", "print").join(class_of, "print", "left").select("doc_id", "n_shingles", F.coalesce("comp", "doc_id").alias("component_id"))
+    if sketch is not read_rows and not twice.isEmpty():
+        one = done.join(narrow(spark, twice), "doc_id", "left_semi")
+        again = read_rows.join(narrow(spark, twice), "doc_id", "left_semi").select("doc_id").join(one, "doc_id")
+        done = done.join(narrow(spark, twice), "doc_id", "left_anti").unionByName(again)
+    done = done.unionByName(read_rows.where("doc_id is null").select("doc_id", "n_shingles", F.lit(None).cast("long").alias("component_id")))
+    return done.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
