@@ -1,16 +1,26 @@
 """Main text of HTML pages by minimum cut.
 
-A page is cut into blocks: runs of text between block-level tags. A linear classifier over
-what a block is inside of, its length, its links and its class names gives two costs, of
-calling it content and of calling it boilerplate. They become the capacities of its edges to
-the two terminals; each block is joined to the next, and to the nearest earlier one under
-the same parent, by smoothness edges that weigh more the nearer the two are in the tree.
-The minimum cut, found by augmenting paths, is the labelling of least total cost.
+A page is cut into blocks: runs of text between block-level tags (any other element, known or
+not, is inline). A linear classifier over what a block is inside of, how its ancestors are
+named, its length, its links and its sentences gives two costs, of calling it content and of
+calling it boilerplate. They become the capacities of its edges to the two terminals; each
+block is joined to the next, and to the nearest earlier one under the same parent, by
+smoothness edges that weigh more the nearer the two are in the tree. The minimum cut, found
+by augmenting paths, is the labelling of least total cost.
+
+All costs are on one scale, in rough log-odds: a sidebar element or an unambiguous name
+weighs more than length and neighbours can, an ambiguous name (``share``, ``legal``, or a
+listed word inside a longer name, ``related-work``) less than an article around long prose.
+Where a block's own costs are near each other (a short line, an unmarked ``div``), those of
+its neighbours decide through the cut.
 
 Defined cases: a null or empty page has no text; text outside any tag is a block; comments,
-scripts, styles, templates and heads never are; unclosed tags end with their parent or the
-page; character references are decoded as HTML 5 says, also without a semicolon; whole pages
-of any length are read; each row keeps its own output row; an empty table gives an empty one.
+scripts, styles, templates, drawings, heads and hidden elements never are; fallback text of
+embedded media and the text of formulas count as text; unclosed tags end with their parent
+or the page; a quotation mark inside an unquoted value, or one that is never closed, is an
+ordinary character; character references are decoded as HTML 5 says, also without a
+semicolon; whole pages of any length are read; each row keeps its own output row; an empty
+table gives an empty one; further columns of the pages are ignored.
 """
 
 from __future__ import annotations
@@ -25,33 +35,72 @@ from pyspark.sql import functions as F
 
 from .common import pieces
 
-#: Element names of HTML.
-INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd label mark q ruby rb rp rt rtc s samp small span strike strong sub sup time tt u var wbr".split())
+#: Element names of HTML. What is in none of the sets is inline.
+BLOCKS = frozenset("address article aside blockquote body button caption center col colgroup dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 head header hgroup hr html legend li main menu nav ol optgroup option p pre search section select summary table tbody td tfoot th thead tr ul".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-SILENT = frozenset("head script style noscript template iframe object svg math select textarea canvas audio video title".split())
-RAW = frozenset("script style textarea title iframe noscript".split())
-CLOSES_P = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
-#: Costs of calling a block inside these content (against) or boilerplate (for).
-FOR = {"article": 6.0, "main": 4.0, "p": 1.0, "h1": 1.5, "h2": 1.0, "h3": 1.0, "blockquote": 1.0, "pre": 1.0, "figure": 0.5}
-AGAINST = {"nav": 14.0, "footer": 14.0, "aside": 14.0, "form": 14.0, "header": 9.0, "menu": 12.0, "button": 10.0, "dialog": 12.0}
-_BAD = re.compile(r"(?:^|[\s_-])(?:ad|ads|advert\w*|sponsor\w*|promo\w*|banner|cookie\w*|consent|notice|popup|modal|sidebar|widget|menu|nav\w*|breadcrumb\w*|comments?|disqus|replies|reply|share|sharing|social|related|recommend\w*|newsletter|subscribe|signup|login|footer|masthead|pagination|pager|toolbar|copyright|legal)(?:$|[\s_-])", re.I)
-_GOOD = re.compile(r"(?:^|[\s_-])(?:article|content|entry|main|post|story|body|text)(?:$|[\s_-])", re.I)
-_TOKEN = re.compile(r"<!--.*?(?:-->|$)|<!\[CDATA\[.*?(?:\]\]>|$)|<[!?][^>]*(?:>|$)|<(/?)([A-Za-z][^\s/>]*)((?:[^>\"']|\"[^\"]*(?:\"|$)|'[^']*(?:'|$))*)(?:>|$)", re.S)
-_ATTR = re.compile(r"(?:^|\s)(class|id|role)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+)", re.I)
+SILENT = frozenset("head script style noscript template iframe svg select textarea title annotation annotation-xml rp datalist".split())
+RAW = frozenset("script style textarea title iframe noscript xmp".split())
+CLOSES_P = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr main menu nav ol p pre search section table ul".split())
+#: Costs of calling a block boilerplate that stands inside these: of an area (the largest counts) and of its own element.
+AREA = {"article": 3.0, "main": 2.0}
+OWN = {"p": 0.5, "h1": 0.8, "h2": 0.5, "h3": 0.5, "h4": 0.5, "blockquote": 0.5, "pre": 0.8, "figcaption": 0.5, "td": 0.2, "dd": 0.2, "li": 0.1}
+#: Costs of calling it content (the largest counts). A header within an article holds its title.
+ASIDE = {"nav": 9.0, "footer": 9.0, "aside": 9.0, "form": 9.0, "menu": 9.0, "dialog": 9.0, "button": 9.0, "search": 9.0, "header": 6.0}
+HEADER_IN_ARTICLE = 1.0
+ROLES = {"navigation": 9.0, "banner": 6.0, "contentinfo": 9.0, "complementary": 9.0, "search": 9.0, "form": 9.0, "dialog": 9.0, "menu": 9.0, "alert": 4.0}
+#: Words in names of classes and ids: plain ones, and ones that an article's own parts may bear.
+PLAIN, AMBIGUOUS, VAGUE = 7.0, 2.5, 0.3
+_PLAIN = re.compile(r"ads?|adverts?|advertis\w*|sponsor\w*|promos?|promoted|promotion|cookies?|consent|gdpr|popup|modal|overlay|sidebar|breadcrumbs?|comments?|disqus|repl(?:y|ies)|respond|newsletters?|subscribe|subscription|signup|login|masthead|pagination|pager|toolbar|nav|navbar|navigation|menu|footer|copyright|banner|widgets?|notices?")
+_AMBIGUOUS = re.compile(r"share|sharing|social|related|recommend\w*|legal|header|tags|disclaimer|byline|meta|skip|trending|popular")
+_GENERIC = re.compile(r"\d*|site|page|post|posts|article|articles|story|stories|entry|main|top|bottom|left|right|global|primary|secondary|user|users|reader|readers|list|item|items|box|block|wrap|wrapper|container|area|section|content|contents|inner|outer|body|links|link|buttons|bar|form|text|label|unit|slot|group|panel|row|column|col|thread|count|header|title|the|js|is|has|id|widget|module|view|policy|message|info")
+_GOOD = re.compile(r"article|content|entry|main|post|story|body|text")
+#: A block without any evidence costs this much as content; links, prose and whole sentences, at most.
+BIAS, LINKED, PROSE, SENTENCE = 0.9, 2.5, 2.0, 0.4
+PROSE_WORDS = 40
+#: The weight of a smoothness edge between two blocks of one element; it falls with the steps between them.
+SMOOTH = 2.4
+_TOKEN = re.compile(
+    r"<!--(?:-?>|.*?(?:--!?>|$))|<!\[CDATA\[.*?(?:\]\]>|$)|<[!?][^>]*(?:>|$)|</[^A-Za-z>][^>]*(?:>|$)|</>"
+    r"|<(/?)([A-Za-z][^\s/>]*+)((?:[\s/]++|[^\s/>][^\s/>=]*+(?:\s*+=\s*+(?:\"[^\"]*\"|'[^']*'|[^\s>]*+))?+)*+)(?:>|$)", re.S)
+_ATTR = re.compile(r"([^\s/>=][^\s/>=]*+)(?:\s*+=\s*+(\"[^\"]*\"|'[^']*'|[^\s>]*+))?")
+_NAMED = re.compile(r"class|id|role|hidden|style", re.I)
+_HIDDEN = re.compile(r"display\s*:\s*none", re.I)
 _SPACE = re.compile(r"\s+")
+_PART = re.compile(r"[\s_-]+|(?<=[a-z])(?=[A-Z])")
+
+
+def named(name: str) -> float:
+    """What one name of a class or id says against content: full weight if its other words say nothing."""
+    parts = [x.lower() for x in _PART.split(name)]
+    found = [PLAIN if _PLAIN.fullmatch(x) else AMBIGUOUS if _AMBIGUOUS.fullmatch(x) else 0.0 for x in parts]
+    most = max(found, default=0.0)
+    if not most:
+        return 0.0
+    return most if all(f or _GENERIC.fullmatch(x) for x, f in zip(parts, found, strict=True)) else most * VAGUE
 
 
 class Node:
-    """An element: its parent, depth and what its own tag adds to the costs of blocks inside."""
+    """An element: its parent, depth, and what it and its ancestors add to the costs of blocks inside."""
 
-    __slots__ = ("name", "parent", "depth", "content", "boiler", "silent", "last")
+    __slots__ = ("name", "parent", "depth", "against", "area", "good", "silent")
 
     def __init__(self, name: str, parent: Node | None, attrs: str = ""):
-        self.name, self.parent, self.depth, self.last = name, parent, parent.depth + 1 if parent else 0, -1
-        named = " ".join(v.strip("\"'") for _, v in _ATTR.findall(attrs)) if attrs else ""
-        self.content = (parent.content if parent else 0.0) + AGAINST.get(name, 0.0) + (14.0 if named and name not in ("html", "body", "article", "main") and _BAD.search(named) else 0.0)
-        self.boiler = (parent.boiler if parent else 0.0) + FOR.get(name, 0.0) + (2.0 if named and _GOOD.search(named) else 0.0)
-        self.silent = (parent.silent if parent else False) or name in SILENT or (bool(attrs) and re.search(r"(?:^|\s)hidden(?:\s|=|$)", attrs) is not None)
+        self.name, self.parent, self.depth = name, parent, parent.depth + 1 if parent else 0
+        above = (parent.against, parent.area, parent.good, parent.silent) if parent else (0.0, 0.0, 0.0, False)
+        against = HEADER_IN_ARTICLE if name == "header" and above[1] >= AREA["article"] else ASIDE.get(name, 0.0)
+        self.area, self.good, self.silent = max(above[1], AREA.get(name, 0.0)), above[2], above[3] or name in SILENT
+        if attrs and _NAMED.search(attrs):
+            for key, value in _ATTR.findall(attrs):
+                key, value = key.lower(), value.strip("\"'")
+                if key in ("class", "id") and name not in ("html", "body", "article", "main"):
+                    for one in value.split():
+                        against = max(against, named(one))
+                        self.good = 1.0 if _GOOD.fullmatch(one.lower()) else self.good
+                elif key == "role":
+                    against = max(against, ROLES.get(value.lower(), 0.0))
+                elif key == "hidden" or key == "style" and _HIDDEN.search(value):
+                    self.silent = True
+        self.against = max(above[0], against)
 
 
 class Block:
@@ -64,7 +113,7 @@ class Block:
 def blocks(page: str) -> list[Block]:
     """The page's blocks in order, with white space collapsed; blank ones are left out."""
     root = Node("", None)
-    at, here, links, out, parts, linked = 0, root, 0, [], [], 0
+    at, here, links, out, parts, linked, quiet = 0, root, 0, [], [], 0, []
 
     def flush() -> None:
         nonlocal linked
@@ -77,7 +126,7 @@ def blocks(page: str) -> list[Block]:
 
     def say(text: str) -> None:
         nonlocal linked
-        if text and not here.silent:
+        if text and not quiet and not here.silent:
             parts.append(text)
             linked += len(text) if links else 0
 
@@ -98,10 +147,26 @@ def blocks(page: str) -> list[Block]:
             if m[0].startswith("<![CDATA["):
                 say(html.escape(m[0][9:].removesuffix("]]>"), quote=False))
             continue
-        if name in INLINE:
-            if name == "a":
+        if name in RAW and not m[1]:
+            if name in BLOCKS:
+                flush()
+            end = re.compile(rf"</{name}(?=[\s/>])[^>]*(?:>|$)", re.I).search(page, at)
+            if name == "xmp":
+                say(html.escape(page[at : end.start() if end else len(page)], quote=False))
+            at = end.end() if end else len(page)
+            continue
+        if name not in BLOCKS:
+            empty = name in VOID or m[3].rstrip().endswith("/")
+            if quiet:  # inside a silent or hidden inline element, which ends with its block
+                if name == quiet[0][0] and here is quiet[0][1]:
+                    quiet[0][2] += -1 if m[1] else 0 if empty else 1
+                    if not quiet[0][2]:
+                        quiet.clear()
+            elif not m[1] and not empty and (name in SILENT or m[3] and Node(name, None, m[3]).silent):
+                quiet.append([name, here, 1])
+            elif name == "a":
                 links = 0 if m[1] else 1
-            elif name in ("br", "img", "wbr") and name == "br":
+            elif name == "br":
                 say(" ")
             continue
         if m[1]:
@@ -113,17 +178,15 @@ def blocks(page: str) -> list[Block]:
             else:
                 flush()  # an end tag without its start still ends a block
             links = 0
+            quiet.clear()
             continue
         flush()
-        if name in RAW:
-            end = re.compile(rf"</{name}\b[^>]*(?:>|$)", re.I).search(page, at)
-            at = end.end() if end else len(page)
-            continue
+        quiet.clear()
         if name in CLOSES_P and here.name == "p" or name == here.name and name in ("li", "p", "td", "th", "tr", "dt", "dd", "option"):
             leave(here)
         if name == "body" and here.name == "head":
             leave(here)
-        if name not in VOID and not m[3].rstrip().endswith("/"):
+        if name not in VOID:
             here = Node(name, here, m[3])
     flush()
     return out
@@ -131,9 +194,11 @@ def blocks(page: str) -> list[Block]:
 
 def costs(b: Block) -> tuple[float, float]:
     """(cost of calling it content, cost of calling it boilerplate)."""
-    share = b.linked / len(b.text)
-    content = b.node.content + 3.0 * (share > 0.5) + (0.4 if len(b.text) < 25 else 0.0)
-    return content, 0.5 + b.node.boiler + min(len(b.text) / 200, 2.0) * (1 - share)
+    share = min(b.linked / len(b.text), 1.0)
+    words = b.text.count(" ") + 1
+    prose = PROSE * min(words / PROSE_WORDS, 1.0) * (1 - share)
+    sentence = SENTENCE if words > 3 and b.text.rstrip("\"')]\u201d\u2019\u00bb")[-1:] in ".!?\u2026\u3002\uff01\uff1f\u061f\u0964" else 0.0
+    return BIAS + b.node.against + LINKED * share, b.node.area + b.node.good + OWN.get(b.node.name, 0.0) + prose + sentence
 
 
 def _distance(a: Node, b: Node) -> int:
@@ -172,7 +237,7 @@ def label(found: list[Block]) -> list[bool]:
             near.add(twin)
         last[id(b.node.parent)] = i
         for j in near:
-            w = 0.8 / (1 + _distance(b.node, found[j].node)) + 0.05
+            w = SMOOTH / (1 + _distance(b.node, found[j].node))
             join(i, j, w, w)
     while True:  # shortest augmenting paths, level by level
         level, queue = {source: 0}, deque([source])
