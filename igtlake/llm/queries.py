@@ -94,7 +94,7 @@ WITH v AS (
 s AS (
   SELECT q.vec_id AS query_id, d.vec_id AS vec_id,
          CAST(list_sum(list_transform(list_zip(q.e, d.e), lambda p: p[1] * p[2])) AS BIGINT) AS score
-  FROM v q JOIN v d ON q.vec_id % 50 = 0 AND q.vec_id <> d.vec_id),
+  FROM v q JOIN v d ON q.vec_id % 50 = 0 AND q.vec_id <> d.vec_id AND len(q.e) = len(d.e)),
 r AS (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS i FROM s)
 SELECT query_id, CAST(i AS INTEGER) AS rank, vec_id, score FROM r WHERE i <= 5
 """,

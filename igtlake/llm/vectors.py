@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 
 def valid_vectors(table: DataFrame, id_col: str, vector_col: str) -> DataFrame:
-    """(vec_id, v array<double>): vectors of the most common length without null or non-finite components.
+    """(vec_id, v array<double>): vectors that aren't empty, without null or non-finite components.
 
     Rows that repeat a vec_id count once, with their smallest vector.
     """
@@ -18,13 +18,13 @@ def valid_vectors(table: DataFrame, id_col: str, vector_col: str) -> DataFrame:
     return rows.groupBy("vec_id").agg(F.min("v").alias("v"))
 
 
-def of_one_length(rows: DataFrame) -> tuple[DataFrame, int, int]:
-    """The rows whose vectors have the most common length (ties: the longer); that length; their number."""
-    sizes = rows.groupBy(F.size("v").alias("d")).count().orderBy(F.desc("count"), F.desc("d")).limit(1).collect()
-    if not sizes:
-        return rows.where(F.lit(False)), 0, 0
-    d = sizes[0]["d"]
-    return rows.where(F.size("v") == d), d, sizes[0]["count"]
+def by_length(rows: DataFrame) -> list[tuple[DataFrame, int, int]]:
+    """For each length of the vectors in ``rows``: its rows, the length and their number.
+
+    Vectors of different lengths have no distance or inner product, so each length is searched by itself.
+    """
+    sizes = sorted((r["d"], r["count"]) for r in rows.groupBy(F.size("v").alias("d")).count().collect())  # a row a length
+    return [(rows.where(F.size("v") == d), d, n) for d, n in sizes]
 
 
 def slices(rows: int, per_slice: int) -> int:
