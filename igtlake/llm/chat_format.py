@@ -20,7 +20,8 @@ So a merged turn may be of any length.
 Defined cases: a null text is empty; a null or unknown role has no role of its own (any label
 costs a relabel); null turns come first; rows of one turn number are ordered by role, then
 text; repeated rows are kept; rows without conv_id form a conversation of their own with a
-null conv_id; an empty table gives an empty result.
+null conv_id; texts of any length are kept whole; an empty table gives an empty result;
+further columns are ignored.
 """
 
 from __future__ import annotations
@@ -242,9 +243,9 @@ def chat_format(spark: SparkSession, conversations: DataFrame, *, partitions: in
     """
     ws = Workspace(spark, "chat")
     n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    rows = conversations.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.col("role").cast("string").alias("source_role"), F.col("text").cast("string").alias("text")).withColumn("tie", F.xxhash64("source_role", "text"))
+    rows = conversations.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.col("role").cast("string").alias("source_role"), F.col("text").cast("string").alias("text")).withColumn("start", F.substring("text", 1, 64))
     order = ["conv_id", "turn", "source_role", "text"]
-    dealt = rows.repartitionByRange(n, "conv_id", "turn", "tie").sortWithinPartitions("conv_id", "turn", "tie").withColumn("partition", F.spark_partition_id())
+    dealt = rows.repartitionByRange(n, "conv_id", "turn", "source_role", "start").sortWithinPartitions(*order).withColumn("partition", F.spark_partition_id())  # in one order: a text's start sorts as the text
     schema = "conv_id long, turn long, source_role string, text string, i long, chunk long"
     dealt = ws.keep(dealt.select(*order, "partition").mapInPandas(_numbered, schema), "sorted")
     pieces_ = dealt.select("conv_id", "chunk").distinct()

@@ -11,8 +11,8 @@ by augmenting paths, is the labelling of least total cost.
 All costs are on one scale, in rough log-odds: a sidebar element or an unambiguous name
 weighs more than length and neighbours can, an ambiguous name (``share``, ``legal``, or a
 listed word inside a longer name, ``related-work``) less than an article around long prose.
-Where a block's own costs are near each other (a short line, an unmarked ``div``), those of
-its neighbours decide through the cut.
+Where a block's own costs are near each other (a short line, a lone link, an unmarked
+``div``), those of its neighbours decide through the cut.
 
 Defined cases: a null or empty page has no text; text outside any tag is a block; comments,
 scripts, styles, templates, drawings, heads and hidden elements never are; fallback text of
@@ -54,8 +54,10 @@ _PLAIN = re.compile(r"ads?|adverts?|advertis\w*|sponsor\w*|promos?|promoted|prom
 _AMBIGUOUS = re.compile(r"share|sharing|social|related|recommend\w*|legal|header|tags|disclaimer|byline|meta|skip|trending|popular")
 _GENERIC = re.compile(r"\d*|site|page|post|posts|article|articles|story|stories|entry|main|top|bottom|left|right|global|primary|secondary|user|users|reader|readers|list|item|items|box|block|wrap|wrapper|container|area|section|content|contents|inner|outer|body|links|link|buttons|bar|form|text|label|unit|slot|group|panel|row|column|col|thread|count|header|title|the|js|is|has|id|widget|module|view|policy|message|info")
 _GOOD = re.compile(r"article|content|entry|main|post|story|body|text")
-#: A block without any evidence costs this much as content; links, prose and whole sentences, at most.
-BIAS, LINKED, PROSE, SENTENCE = 0.9, 2.5, 2.0, 0.4
+#: What a block without any evidence costs as content, and as boilerplate: a little more, as what nothing marks is kept.
+BIAS, BASE = 0.3, 0.35
+#: What links, prose and whole sentences add, at most.
+LINKED, PROSE, SENTENCE = 1.6, 2.0, 0.4
 PROSE_WORDS = 40
 #: The weight of a smoothness edge between two blocks of one element; it falls with the steps between them.
 SMOOTH = 2.4
@@ -198,7 +200,7 @@ def costs(b: Block) -> tuple[float, float]:
     words = b.text.count(" ") + 1
     prose = PROSE * min(words / PROSE_WORDS, 1.0) * (1 - share)
     sentence = SENTENCE if words > 3 and b.text.rstrip("\"')]\u201d\u2019\u00bb")[-1:] in ".!?\u2026\u3002\uff01\uff1f\u061f\u0964" else 0.0
-    return BIAS + b.node.against + LINKED * share, b.node.area + b.node.good + OWN.get(b.node.name, 0.0) + prose + sentence
+    return BIAS + b.node.against + LINKED * share, BASE + b.node.area + b.node.good + OWN.get(b.node.name, 0.0) + prose + sentence
 
 
 def _distance(a: Node, b: Node) -> int:

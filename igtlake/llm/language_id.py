@@ -6,14 +6,15 @@ for each family against the rest picks the family; within it one linear SVM for
 languages votes, ties going to the larger summed margin. Families come from a fixed public
 list; a language that it does not name is a family of its own.
 
-The classifier is fitted on a bounded sample: at most ``PER_LANGUAGE`` rows of each language
-(those with the smallest hashes of doc_id); its features are of fixed size, so what reaches
-the driver is bounded. Every row of the input is then read whole and predicted.
+The classifier is fitted on a bounded sample of labelled rows: at most ``PER_LANGUAGE`` rows of
+each language (those with the smallest hashes of doc_id), and with so many languages that this
+were more than ``SAMPLE`` rows, evenly fewer of each, but ``LEAST``. No language is left out.
+Features are of fixed size. Every row of the input is then read whole and predicted.
 
-Defined cases: a null text or one without letters is ``und`` with score 0; without training
+Defined cases: a null text or one without letters (Unicode category L) is ``und`` with score 0; without training
 rows every row is; with one learned language every other text is that language with score
 1; ties go to the smaller language code; repeated rows are predicted each; an empty table
-gives an empty result.
+gives an empty result; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -24,6 +25,7 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import regex
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -31,8 +33,8 @@ from .common import pieces
 
 #: Training rows of each language, at most.
 PER_LANGUAGE = 400
-#: Languages, at most, in the sample: the most frequent ones. Bounds what reaches the driver.
-LANGUAGES = 64
+#: Rows of all languages together, about, and the fewest of a language that are kept for that.
+SAMPLE, LEAST = 6400, 8
 BITS = 12
 
 #: ISO 639-1 codes of language families.
@@ -46,7 +48,7 @@ FAMILIES = {
     "semitic": "am ar he mt ti".split(),
 }
 _FAMILY = {code: family for family, codes in FAMILIES.items() for code in codes}
-_LETTER = re.compile(r"[^\W\d_]")
+_LETTER = regex.compile(r"\p{L}")
 _SPACE = re.compile(rb"\s+")
 
 
@@ -141,15 +143,14 @@ def fit(docs: DataFrame, train: Column) -> Model:
     doc_id decides only which rows are sampled. A language's rows are ranked after a
     pre-selection by hash, which keeps the sort small.
     """
-    known = docs.where(train & F.col("lang").isNotNull() & (F.col("lang") != "und"))
-    common = [(r["lang"], r["n"]) for r in known.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(LANGUAGES).collect()]
-    if not common:
+    known = docs.where(train & F.col("lang").isNotNull())
+    counts = {r["lang"]: r["n"] for r in known.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}  # a row a language
+    if not counts:
         return Model(np.zeros((0, 2 << BITS), np.float32), [])
-    share = F.lit(0.0)
-    for lang, n in common:  # twice the rows wanted, by a hash that is uniform on 0..1
-        share = F.when(F.col("lang") == lang, F.lit(min(1.0, (2 * PER_LANGUAGE + 50) / n))).otherwise(share)
-    some = known.withColumn("at", F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) / float(1 << 30)).where(F.col("at") < share)
-    some = some.withColumn("rank", F.row_number().over(Window.partitionBy("lang").orderBy("at", "doc_id"))).where(F.col("rank") <= PER_LANGUAGE)
+    most = min(PER_LANGUAGE, max(LEAST, SAMPLE // len(counts)))
+    shares = F.create_map(*[F.lit(x) for lang, n in sorted(counts.items()) for x in (lang, min(1.0, (2 * most + 50) / n))])  # twice the rows wanted
+    some = known.withColumn("at", F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30)) / float(1 << 30)).where(F.col("at") < shares[F.col("lang")])  # a hash that is uniform on 0..1
+    some = some.withColumn("rank", F.row_number().over(Window.partitionBy("lang").orderBy("at", "doc_id"))).where(F.col("rank") <= most)
     rows = some.select("lang", "text").mapInArrow(_vectors, "lang string, x binary").toArrow()
     x = np.array([np.frombuffer(v, np.float16) for v in rows["x"].to_pylist()], np.float32).reshape(-1, 2 << BITS)
     langs = rows["lang"].to_pylist()

@@ -7,8 +7,9 @@ search goes on to the next residual until a compatible bin is found; else a bin
 A document longer than a bin is cut: whole pieces have bins of their own, the rest is an item.
 
 Items are dealt into shards by a hash, about ``SHARD`` each, so a source or cluster with a
-third of all rows is spread over all shards and no shard grows with the input. Pieces that
-fill a bin never enter a shard.
+third of all rows is spread over all shards and no shard grows with the input. The search for
+a bin is that of the shard; what that costs in bins is in the README. Pieces that fill a bin
+never enter a shard. Texts are read once: their sizes and clusters are written and read again.
 
 Defined cases: null and empty texts have no tokens and get no bin (bin_id null); a null
 source or cluster conflicts with nothing; repeated rows are items each; an empty table gives
@@ -19,22 +20,24 @@ from __future__ import annotations
 
 from bisect import bisect_left, insort
 
+import numpy as np
 import pandas as pd
+import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-CAPACITY, SHARD = 2048, 2000
-WORD = r"[^\x20\x09-\x0D]+"
-
+from .common import Workspace, pieces, sequences
 
-def word_count(text: Column) -> Column:
-    return F.regexp_count(F.coalesce(text, F.lit("")), F.lit(WORD))
+CAPACITY, SHARD = 2048, 2000
 
 
-def text_cluster(text: Column) -> Column:
-    """One value for texts of the same words in any case of A-Z; null without words."""
-    low = F.trim(F.regexp_replace(F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"), r"[\x20\x09-\x0D]+", " "))
-    return F.when(low != "", F.md5(low))
+def _measured(batches):
+    """Words of each text, and one value for texts of the same words in any case of A-Z (null without words)."""
+    for batch in pieces(batches):
+        offsets, h = sequences(batch.column(0))
+        prints = [xxhash.xxh128_hexdigest(h[a:b].tobytes()) if b > a else None for a, b in zip(offsets[:-1], offsets[1:], strict=True)]
+        yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(np.diff(offsets)), pa.array(prints, pa.string())], names=[*batch.schema.names[1:], "words", "same"])
 
 
 def best_fit(sizes: list[int], sources: list, clusters: list, capacity: int) -> list[tuple[int, int]]:
@@ -77,11 +80,17 @@ def pack(spark: SparkSession, docs: DataFrame, *, capacity: int = CAPACITY, toke
     """(doc_id, piece, n_tokens, bin_id, offset): where each piece of each document lies.
 
     ``tokens``, ``source`` and ``cluster`` are expressions over ``docs``; without them words
-    are counted, and the column source and the same words are what conflicts.
+    are counted, and the column source and the same words are what conflicts. Near copies
+    conflict where ``cluster`` names their group.
     """
-    text = F.col("text").cast("string")
-    tokens = word_count(text) if tokens is None else tokens
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), tokens.cast("long").alias("total"), (F.col("source") if source is None else source).cast("string").alias("source"), (text_cluster(text) if cluster is None else cluster).cast("string").alias("cluster"))
+    ws = Workspace(spark, "packing")
+    given = docs.select(F.col("text").cast("string").alias("text"), F.col("doc_id").cast("long").alias("doc_id"), (F.lit(0) if tokens is None else tokens).cast("long").alias("total"), (F.col("source") if source is None else source).cast("string").alias("source"), (F.lit(None) if cluster is None else cluster).cast("string").alias("cluster"))
+    if tokens is None or cluster is None:
+        rows = given.mapInArrow(_measured, "doc_id long, total long, source string, cluster string, words long, same string")
+        rows = rows.select("doc_id", F.col("words" if tokens is None else "total").alias("total"), "source", F.col("same" if cluster is None else "cluster").alias("cluster"))
+    else:
+        rows = given.drop("text")
+    rows = ws.keep(rows, "rows")
     one = F.explode(F.sequence(F.lit(0).cast("long"), F.greatest(F.ceil(F.col("total") / capacity) - 1, F.lit(0)).cast("long")))
     items = rows.withColumn("piece", one).withColumn("n_tokens", F.least(F.lit(capacity).cast("long"), F.col("total") - F.col("piece") * capacity))
     n = rows.agg(F.count_if((F.col("total") > 0) & (F.col("total") % capacity != 0))).first()[0]

@@ -72,7 +72,7 @@ def _codes(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     starts = np.concatenate([[0], np.cumsum(sizes)[:-1]]).astype(np.int64)
     inside = np.arange(len(flat)) - np.repeat(starts, sizes)
     code = np.zeros(len(flat), np.uint64)
-    for j in range(ORDER):
+    for j in range(min(ORDER, len(flat))):
         back = flat[: len(flat) - j] << np.uint64(8 * j)
         code[j:] |= np.where(inside[j:] >= j, back, np.uint64(0))
     return code[inside > 0], starts - np.arange(len(words))

@@ -7,10 +7,11 @@ blocked Bloom filter (one 64-bit block and ``PROBES`` bits in it for each key) d
 all keys that are not listed; an exact equi-join on the full key removes the false positives
 that pass. Of the rules that fit, the one with the longest host, then path, wins.
 
-All of it is DataFrame functions. The filter has a fixed number of blocks, so it may be
-broadcast; the rule table is broadcast behind a check of its size, else the join shuffles.
-Equal (host, path) pairs are judged once, so a site with a third of the URLs costs no more
-than another; each row then takes its pair's verdict.
+All of it is DataFrame functions. The filter has a block for every four rules, so that few
+keys pass by chance however many rules there are; it and the rule table are broadcast behind
+a check of their sizes, else the joins shuffle. Equal (host, path) pairs are judged once, so
+a site with a third of the URLs costs no more than another; each row then takes its pair's
+verdict. Rows without a host fit no rule; they are dealt over the tasks of that join.
 
 Defined cases: null URLs and those without ``://`` have empty host and path and get the
 default; repeated rows keep one output row each; empty tables give empty results; further
@@ -24,7 +25,9 @@ from pyspark.sql import functions as F
 
 from .common import narrow
 
-BLOCKS, PROBES = 1 << 14, 4
+PROBES, PER_BLOCK, LEAST_BLOCKS = 4, 4, 1 << 10
+#: Keys that rows without a host are dealt to.
+SPREAD = 64
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -38,8 +41,13 @@ def path_of(url: Column) -> Column:
     return F.coalesce(F.regexp_extract(url, r"(?s)^.*?://[^/?#]*([^?#]*)", 1), F.lit(""))
 
 
-def _block(key: Column) -> Column:
-    return F.pmod(F.xxhash64(key), F.lit(BLOCKS))
+def block_count(rules: int) -> int:
+    """A power of two: about ``PER_BLOCK`` rules a block of 64 bits."""
+    return max(LEAST_BLOCKS, 1 << (-(-rules // PER_BLOCK) - 1).bit_length())
+
+
+def _block(key: Column, blocks: int) -> Column:
+    return F.pmod(F.xxhash64(key), F.lit(blocks))
 
 
 def _bits(key: Column) -> Column:
@@ -51,9 +59,9 @@ def _bits(key: Column) -> Column:
     return bits
 
 
-def bloom(rules: DataFrame) -> DataFrame:
-    """(block, filter): at most BLOCKS rows, however many rules there are."""
-    return rules.select(_block(F.col("rule")).alias("block"), _bits(F.col("rule")).alias("bits")).groupBy("block").agg(F.bit_or("bits").alias("filter"))
+def bloom(rules: DataFrame, blocks: int) -> DataFrame:
+    """(block, filter): at most ``blocks`` rows."""
+    return rules.select(_block(F.col("rule"), blocks).alias("block"), _bits(F.col("rule")).alias("bits")).groupBy("block").agg(F.bit_or("bits").alias("filter"))
 
 
 def url_filter(spark: SparkSession, pages: DataFrame, rules: DataFrame, *, default: str = "allow") -> DataFrame:
@@ -64,7 +72,8 @@ def url_filter(spark: SparkSession, pages: DataFrame, rules: DataFrame, *, defau
     rules = rules.select(F.concat(F.translate("host", _UPPER, _LOWER), "path").alias("rule"), F.translate("host", _UPPER, _LOWER).alias("rule_host"), F.col("path").alias("rule_path"), F.col("verdict").alias("rule_verdict"))
     lengths = [r[0] for r in rules.select(F.length("rule_path")).distinct().collect()]  # one row for each length of a listed path
     judged = pages.select("page_id", "url", host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path"))
-    distinct = judged.select("host", "path").distinct()
+    blocks = block_count(rules.count())
+    distinct = judged.where("host <> ''").select("host", "path").distinct()
 
     labels = F.split("host", r"\.")
     keys = (
@@ -73,7 +82,8 @@ def url_filter(spark: SparkSession, pages: DataFrame, rules: DataFrame, *, defau
         .select("host", "path", "rule_host", F.expr("substring(path, 1, n)").alias("rule_path"))
         .withColumn("rule", F.concat("rule_host", "rule_path"))
     )
-    possible = keys.withColumn("block", _block(F.col("rule"))).withColumn("bits", _bits(F.col("rule"))).join(F.broadcast(bloom(rules)), "block").where(F.col("filter").bitwiseAND(F.col("bits")) == F.col("bits"))
+    possible = keys.withColumn("block", _block(F.col("rule"), blocks)).withColumn("bits", _bits(F.col("rule"))).join(narrow(spark, bloom(rules, blocks)), "block").where(F.col("filter").bitwiseAND(F.col("bits")) == F.col("bits"))
     hits = possible.join(narrow(spark, rules), ["rule", "rule_host", "rule_path"])
     best = hits.groupBy("host", "path").agg(F.max(F.struct(F.length("rule_host").alias("h"), F.length("rule_path").alias("p"), "rule", "rule_verdict")).alias("best"))
-    return judged.join(best, ["host", "path"], "left").select("page_id", "url", "host", "path", F.col("best.rule").alias("rule"), F.coalesce("best.rule_verdict", F.lit(default)).alias("verdict"))
+    judged = judged.withColumn("salt", F.when(F.col("host") == "", F.pmod(F.xxhash64("page_id", "url"), F.lit(SPREAD))).otherwise(F.lit(0)))
+    return judged.join(best.withColumn("salt", F.lit(0).cast("long")), ["host", "path", "salt"], "left").select("page_id", "url", "host", "path", F.col("best.rule").alias("rule"), F.coalesce("best.rule_verdict", F.lit(default)).alias("verdict"))

@@ -7,6 +7,7 @@ from collections import Counter
 import numpy as np
 from igtlake import _tokenizer_assets
 import pytest
+import regex
 import tiktoken
 from pyspark.sql import functions as F
 
@@ -43,12 +44,12 @@ def test_url_filter_cases(spark):
 
 
 def test_bloom_has_no_false_negatives(spark):
-    rules = spark.createDataFrame([(f"h{i}.org/",) for i in range(3000)], "rule string")
-    hits = rules.withColumn("block", url_filter._block(F.col("rule"))).withColumn("bits", url_filter._bits(F.col("rule"))).join(url_filter.bloom(rules), "block").where(F.col("filter").bitwiseAND(F.col("bits")) == F.col("bits"))
-    assert hits.count() == 3000
-    others = spark.createDataFrame([(f"other{i}.org/",) for i in range(3000)], "rule string")
-    passed = others.withColumn("block", url_filter._block(F.col("rule"))).withColumn("bits", url_filter._bits(F.col("rule"))).join(url_filter.bloom(rules), "block").where(F.col("filter").bitwiseAND(F.col("bits")) == F.col("bits"))
-    assert passed.count() < 150
+    for n in (3000, 40_000):
+        rules, blocks = spark.range(n).select(F.concat(F.lit("h"), "id", F.lit(".org/")).alias("rule")), url_filter.block_count(n)
+        table = url_filter.bloom(rules, blocks)
+        passed = lambda x: x.withColumn("block", url_filter._block(F.col("rule"), blocks)).withColumn("bits", url_filter._bits(F.col("rule"))).join(table, "block").where(F.col("filter").bitwiseAND(F.col("bits")) == F.col("bits")).count()  # noqa: B023,E731
+        assert passed(rules) == n
+        assert passed(rules.select(F.concat(F.lit("other"), "rule").alias("rule"))) < n / 20
 
 
 # ---- 2 language identification
@@ -161,17 +162,51 @@ def test_registers_estimate_jaccard():
 
 
 def brute_cost(roles):
-    """Least cost over all sequences of states, by exhaustive search."""
-    best = {0: 0}
-    for r in roles:
-        new = {}
-        for a, c in best.items():
-            for x, y, (cost, _), _ in chat_format.STEPS[r]:
-                if x == a:
-                    new[y] = min(new.get(y, 1 << 60), c + cost)
-        best = new
-    goal = chat_format.LAST
-    return min(c + (0 if chat_format.STATES[s] == goal else chat_format.INSERT * len(chat_format.PATHS[chat_format.STATES[s], goal])) for s, c in best.items())
+    """Least cost by enumerating, from the rules as stated, what is done with each row and where empty turns stand."""
+    from itertools import product
+
+    legal = re.compile(r"s?(ua)+")
+
+    def gaps(turns):
+        """Fewest empty turns that make the sequence legal."""
+        if turns.count("s") > 1 or "s" in turns[1:]:  # at most one system turn, in front
+            return 1 << 40
+        for n in range(len(turns) + 3):
+            for at in product(range(len(turns) + 1), repeat=n):
+                if list(at) == sorted(at):
+                    for names in product("sua", repeat=n):
+                        whole = ""
+                        for i in range(len(turns) + 1):
+                            whole += "".join(x for x, j in zip(names, at, strict=True) if j == i) + (turns[i] if i < len(turns) else "")
+                        if legal.fullmatch(whole):
+                            return n
+        raise AssertionError
+
+    known: dict = {}
+    best = 1 << 60
+    for what in product("msua", repeat=len(roles)):
+        if what[0] == "m":
+            continue
+        cost, turns = 0, []
+        for r, w in zip(roles, what, strict=True):
+            own = r[:1]
+            if w == "m":
+                cost += chat_format.MERGE if own == turns[-1] else chat_format.MERGE_OTHER
+            else:
+                turns.append(w)
+                cost += 0 if own == w else chat_format.RELABEL
+        if cost < best:
+            key = "".join(turns)
+            known[key] = known[key] if key in known else gaps(turns)
+            best = min(best, cost + chat_format.INSERT * known[key])
+    return best
+
+
+def test_repair_costs_the_least():
+    rng = random.Random(8)
+    for _ in range(60):
+        roles = [rng.choice(["user", "assistant", "system", ""]) for _ in range(rng.randrange(1, 4))]
+        assert chat_format.repair(roles)[0][0] == brute_cost(roles), roles
 
 
 def rendering(rows):
@@ -205,7 +240,7 @@ def test_chat_chunks_equal_whole(spark, monkeypatch):
     rows = [(1, i, rng.choice(["user", "assistant", "system", "other"]), f"t{i}") for i in range(300)] + [(2, 0, "user", "a"), (2, 1, "assistant", "b")]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
     whole = {c: rendering([r for r in chat_format.chat_format(spark, df, partitions=1).collect() if r["conv_id"] == c]) for c in (1, 2)}
-    cost = brute_cost([chat_format.role_of(r) for c, _, r, _ in rows if c == 1])
+    cost = chat_format.repair([chat_format.role_of(r) for c, _, r, _ in rows if c == 1])[0][0]
     monkeypatch.setattr(chat_format, "CHUNK", 7)
     parts = chat_format.chat_format(spark, df, partitions=5).collect()
     assert {r["cost"] for r in parts if r["conv_id"] == 1} == {cost}
@@ -224,7 +259,7 @@ def vectors(spark, rows):
 def test_exact_topk_cases(spark):
     nan, inf = float("nan"), float("inf")
     rng = random.Random(2)
-    rows = [(i, [rng.gauss(0, 1) for _ in range(6)]) for i in range(220)] + [(300 + i, [1.0] * 6) for i in range(40)] + [(400, None), (401, [nan] * 6), (402, [inf] + [0.0] * 5), (403, [None] + [0.0] * 5), (404, [0.0] * 6), (405, [1.0]), (350, [0.5] * 6), (350, [0.5] * 6)]
+    rows = [(i, [rng.gauss(0, 1) for _ in range(6)]) for i in range(220)] + [(300 + i, [1.0] * 6) for i in range(40)] + [(400, None), (401, [nan] * 6), (402, [inf] + [0.0] * 5), (403, [None] + [0.0] * 5), (404, [0.0] * 6), (450, [1.0]), (405, [2.0]), (406, [3.0]), (350, [0.5] * 6), (350, [0.5] * 6)]
     got = {}
     for r in exact_topk.exact_topk(spark, vectors(spark, rows), F.col("vec_id") % 50 == 0, 5).collect():
         got.setdefault(r["query_id"], []).append((r["rank"], r["vec_id"], r["score"]))
@@ -232,6 +267,7 @@ def test_exact_topk_cases(spark):
     for q in (i for i in ok if i % 50 == 0):
         s = sorted(((-sum(a * b for a, b in zip(ok[q], ok[j], strict=True)), j) for j in ok if j != q))[:5]
         assert sorted(got[q]) == [(k + 1, j, -v) for k, (v, j) in enumerate(s)]
+    assert got.pop(450) == [(1, 406, 256 * 768), (2, 405, 256 * 512)]  # of its own length
     assert set(got) == {i for i in ok if i % 50 == 0}
     assert exact_topk.exact_topk(spark, vectors(spark, rows).limit(0), F.col("vec_id") % 50 == 0, 5).count() == 0
     assert exact_topk.exact_topk(spark, vectors(spark, [(0, [1.0]), (1, [2.0])]), F.col("vec_id") % 50 == 0, 5).count() == 1
@@ -252,9 +288,9 @@ def test_neighbours_recall_and_cases(spark):
         hits, total = hits + len(set(near) & set(got[ids[i]])), total + 10
         assert all(abs(away[np.searchsorted(ids, j)] - s) < 1e-12 for j, s in got[ids[i]].items())
     assert hits / total >= 0.9
-    odd = vectors(spark, [(0, [1.0, 0.0]), (1, [0.0, 0.0]), (2, None), (3, [float("nan"), 1.0]), (4, [1.0, 0.0]), (5, [2.0, 0.0])])
+    odd = vectors(spark, [(0, [1.0, 0.0]), (1, [0.0, 0.0]), (2, None), (3, [float("nan"), 1.0]), (4, [1.0, 0.0]), (5, [2.0, 0.0]), (5, [3.0, 0.0]), (100, [1.0]), (101, [4.0])])
     found = sorted((r["rank"], r["vec_id"], r["score"]) for r in ann.approximate_neighbours(spark, odd, F.col("vec_id") % 100 == 0, 10).collect())
-    assert found == [(1, 4, 0.0), (2, 5, 1.0)]
+    assert found == [(1, 4, 0.0), (1, 101, 3.0), (2, 5, 1.0)]
     assert ann.approximate_neighbours(spark, odd.limit(0), F.col("vec_id") % 100 == 0, 10).count() == 0
 
 
@@ -263,7 +299,7 @@ def test_multi_index_finds_all_within_radius():
     codes = rng.integers(0, 256, (500, 16), dtype=np.uint8)
     codes[1:40] = codes[0] ^ (rng.random((39, 16)) < 0.2).astype(np.uint8)
     index = ann.Index(codes)
-    for r in (0, 3, 17, 40, 60):
+    for r in (0, 3, 7, 15, 17, 23, 40, 60):
         assert index.within(codes[0], r).tolist() == np.flatnonzero(ann.hamming(codes, codes[0]) <= r).tolist()
 
 
@@ -352,7 +388,7 @@ def test_cut_is_minimal():
                 near.add(last[id(b.node.parent)])
             last[id(b.node.parent)] = i
             edges |= {(i, j) for j in near}
-        return cost + sum((0.8 / (1 + html_extract._distance(found[i].node, found[j].node)) + 0.05) * (labels[i] != labels[j]) for i, j in edges)
+        return cost + sum(html_extract.SMOOTH / (1 + html_extract._distance(found[i].node, found[j].node)) * (labels[i] != labels[j]) for i, j in edges)
 
     assert total(html_extract.label(found)) == pytest.approx(min(total(x) for x in product([True, False], repeat=len(found))))
 
@@ -437,12 +473,13 @@ def test_toxicity_keeps_every_expression(spark, monkeypatch):
 
     def ratio(word):
         b = b" " + word.encode() + b" "
-        codes = [int.from_bytes(b[max(i - 5, 0) : i + 1], "big") for i in range(1, len(b))]
-        return sum(table.get(c, table.get((c >> 8) + toxicity.CONTEXT, 0.0)) for c in codes)
+        codes = [int.from_bytes(b[max(i - 7, 0) : i + 1], "big") for i in range(1, len(b))]
+        signed = lambda c: c - (1 << 64) if c >> 63 else c
+        return sum(table.get(signed(c), table.get(signed((c >> 8) + toxicity.CONTEXT), 0.0)) for c in codes)
 
     want = {}
     for r in texts.collect():
-        w = re.findall(r"[^\x20\x09-\x0d]+", "".join(c.lower() if "A" <= c <= "Z" else c for c in r["text"] or ""))
+        w = regex.findall(r"[\pL\pM]+", (r["text"] or "").lower())
         s = [ratio(x) for x in w]
         want.setdefault(r["doc_id"], []).append([sum(s) / (sum(len(x.encode()) + 1 for x in w) + toxicity.NEUTRAL), max([0.0, *s]), math.log1p(sum(max(v - toxicity.STRONG, 0) for v in s))])
     for whole, common in ((1 << 22, 0), (0, 1 << 21), (0, 1000), (0, 0)):
