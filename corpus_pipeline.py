@@ -1,4 +1,13 @@
-"""The corpus pipeline: toxicity, language identification, near-duplicates, packing."""
+"""The corpus pipeline: toxicity, language identification, near-duplicates, packing.
+
+Each stage reads whole documents (doc_id, text, lang, source, n_chars and any further columns,
+whose names may clash with those of an operator's results) and keeps or drops whole rows; the
+last says where each document lies. Defined cases: rows without doc_id are judged by nothing
+that needs one, and stay; null and empty texts aren't toxic, have no language, so the second
+stage drops them, and are no copies of anything; a repeated row is judged with its doc_id, of
+which one row stays after near-dedup; texts of any length are read whole; ties between copies
+go to the smallest doc_id; an empty table gives an empty one.
+"""
 
 from __future__ import annotations
 
@@ -27,10 +36,20 @@ def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest doc_id of each group of near-duplicates stays."""
-    found = near_dedup.near_duplicates(spark, docs)
-    gone = Workspace(spark, "copies").keep(found.where(~F.col("kept")).select("doc_id").distinct(), "ids")
-    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    """The document with the smallest doc_id of each group of near-duplicates stays, and one row of each doc_id.
+
+    Only doc_ids that occur again are gathered, by an aggregate that is summed before the shuffle.
+    """
+    ws = Workspace(spark, "copies")
+    found = ws.keep(near_dedup.near_duplicates(spark, docs).select("doc_id", "kept"), "found")
+    gone = ws.keep(found.where(~F.col("kept")).select("doc_id").distinct(), "ids")
+    again = ws.keep(found.where("kept and doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id"), "again")
+    left = docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    if again.isEmpty():
+        return left
+    order = [f.name for f in docs.schema if "map<" not in f.dataType.simpleString() and "variant" not in f.dataType.simpleString()]
+    first = left.join(again, "doc_id", "left_semi").groupBy("doc_id").agg(F.min_by(F.struct(*docs.columns), F.struct(*order)).alias("row")).select("row.*")
+    return left.join(again, "doc_id", "left_anti").select(docs.columns).unionByName(first)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
