@@ -36,7 +36,7 @@ REGISTERS, BAND, MANTISSA = 128, 4, 10
 #: Five standard deviations of the estimate below the threshold are still verified.
 SLACK = 5.0
 #: Members of a bucket that one task compares at a time.
-BLOCK = 512
+BLOCK = 192
 #: Shingles of full sets that one task compares at a time, on either side.
 BLOCK_SHINGLES = 250_000
 
