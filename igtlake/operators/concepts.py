@@ -107,19 +107,56 @@ def prune_ancestors(closure: DataFrame) -> DataFrame:
 
 def attach_parents(links: DataFrame, closure: DataFrame) -> DataFrame:
     """(book, doc_id, ordinal, concept, ancestor): each link's ancestors."""
-    return links.select("book", "doc_id", "ordinal", "concept").join(closure.select("concept", "ancestor"), "concept")
-
-
-def suspect_ancestors(graph: DataFrame) -> DataFrame:
-    """(concept, kind, evidence) of five kinds of trouble in a concept graph."""
-    reviewed = graph.sparkSession.createDataFrame([e for e in MISUSE_EDGES if e[1] == "bad"], "child string, parent string")
-    misuse = graph.join(reviewed, ["child", "parent"], "left_semi").select(F.col("child").alias("concept"), F.lit("misuse").alias("kind"), F.col("parent").alias("evidence"))
-    upper = graph.where("kind = 'subclass'").groupBy("child").agg(F.count(F.lit(1)).alias("n"), F.min("parent").alias("p")).where(F.col("child").isin(UPPER_CHAIN) & (F.col("n") == 1)).select(F.col("child").alias("concept"), F.lit("upper_chain").alias("kind"), F.col("p").alias("evidence"))
-    w = F.split("child", " ")
-    conjunct = graph.where((F.col("kind") == "subclass") & (F.size(w) == 2) & (F.col("parent") == F.element_at(w, 2))).select(F.col("child").alias("concept"), F.lit("conjunct").alias("kind"), F.col("parent").alias("evidence"))
-    economic = graph.where(F.startswith("parent", F.lit("type:"))).select(F.col("parent").alias("concept"), F.lit("economic").alias("kind"), F.lit("imported").alias("evidence")).distinct()
-    regional = graph.where(F.startswith("parent", F.lit("brand:"))).select(F.col("parent").alias("concept"), F.lit("regional").alias("kind"), F.lit("imported").alias("evidence")).distinct()
-    return misuse.unionAll(upper).unionAll(conjunct).unionAll(economic).unionAll(regional)
+    side = closure.select("concept", "ancestor")
+    side = F.broadcast(side) if side.count() <= BROADCAST_ROWS else side
+    return links.select("book", "doc_id", "ordinal", "concept").join(side, "concept")
+
+
+def concept_counts(links: DataFrame, closure: DataFrame) -> DataFrame:
+    """(inherited, concept, n): direct links counted by concept before their ancestors are looked up, so only counts are joined."""
+    direct = links.groupBy("concept").agg(F.count(F.lit(1)).alias("n"))
+    above = direct.join(closure.select("concept", "ancestor"), "concept").groupBy(F.col("ancestor").alias("concept")).agg(F.sum("n").alias("n"))
+    return direct.select(F.lit(False).alias("inherited"), "concept", "n").unionAll(above.select(F.lit(True).alias("inherited"), "concept", "n"))
+
+
+#: Prefixes of concepts that come from imported classifications: what a user knows of the graph's sources, not of its faults.
+SCHEMES = {"economic": "type:", "regional": "brand:"}
+
+
+def suspect_ancestors(graph: DataFrame, schemes: dict[str, str] = SCHEMES) -> DataFrame:
+    """(concept, kind, evidence) of five kinds of trouble, by the graph's structure.
+
+    * misuse: a superclass without superclasses that only one concept has, which has others
+      too; and two concepts that are each other's superclass. Evidence: the superclass.
+    * upper_chain: a concept whose only superclass has no other subclass, so the step up tells
+      nothing.
+    * conjunct: a name of two words whose second is a concept itself, and which recombines:
+      both words stand in other such names too.
+    * economic, regional: classes of an imported classification from which nothing outside it
+      is reached.
+    """
+    up = graph.where("kind = 'subclass' AND child <> parent").select("child", "parent").distinct()
+    plain = up
+    for prefix in schemes.values():
+        plain = plain.where(~F.startswith("parent", F.lit(prefix)))
+    out = plain.groupBy("child").agg(F.count(F.lit(1)).alias("n_up"))
+    into = plain.groupBy("parent").agg(F.count(F.lit(1)).alias("n_down"))
+    mutual = plain.join(plain.toDF("parent", "child"), ["child", "parent"], "left_semi")
+    dead = plain.join(out, "child").where("n_up > 1").join(into, "parent").where("n_down = 1").join(out.select(F.col("child").alias("parent")), "parent", "left_anti")
+    misuse = dead.select("child", "parent").unionAll(mutual.select("child", "parent")).select(F.col("child").alias("concept"), F.lit("misuse").alias("kind"), F.col("parent").alias("evidence"))
+    only = out.where("n_up = 1").select("child")
+    upper = plain.join(only, "child").join(into.where("n_down = 1"), "parent").join(mutual.select("child").distinct(), "child", "left_anti").select(F.col("child").alias("concept"), F.lit("upper_chain").alias("kind"), F.col("parent").alias("evidence"))
+    two = F.split("child", " ")
+    named = plain.where(F.size(two) == 2).select("child", "parent", F.element_at(two, 1).alias("a"), F.element_at(two, 2).alias("b")).where("parent = b")
+    first = named.groupBy("a").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("a")
+    second = named.groupBy("b").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("b")
+    conjunct = named.join(first, "a").join(second, "b").select(F.col("child").alias("concept"), F.lit("conjunct").alias("kind"), F.col("parent").alias("evidence"))
+    found = misuse.unionAll(upper).unionAll(conjunct)
+    for kind, prefix in schemes.items():
+        inside = up.where(F.startswith("parent", F.lit(prefix))).select(F.col("parent").alias("concept")).distinct()
+        leaves = up.where(F.startswith("child", F.lit(prefix)) & ~F.startswith("parent", F.lit(prefix))).select(F.col("child").alias("concept"))
+        found = found.unionAll(inside.join(leaves, "concept", "left_anti").select("concept", F.lit(kind).alias("kind"), F.lit(prefix).alias("evidence")))
+    return found
 
 
 def concept_links(spark: SparkSession, utterances: DataFrame, names: DataFrame, graph: DataFrame, options: ConceptOptions = ConceptOptions()) -> DataFrame:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..constants import ALLOWED_LICENSES
+from ..constants import ABBREVIATIONS, ALLOWED_LICENSES
 
 
 def is_retained() -> Column:
@@ -102,36 +102,60 @@ def resource_classes(stats: DataFrame, *, many: int, some: int, labeled_good: in
     return rows.select(F.col("class"), "n", F.round(100 * F.col("n") / F.col("total"), 4).alias("pct"), F.round(100 * F.sum("n").over(w) / F.col("total"), 4).alias("cum_pct"))
 
 
-def fair_report(utterances: DataFrame, books: DataFrame) -> DataFrame:
-    """(principle, checked, failed): assertions on a snapshot, one row a principle.
+#: An address of the web; what an utterance's own must look like.
+ADDRESS = r"^https?://[A-Za-z0-9.-]+(/[A-Za-z0-9._~%+:@-]+)+$"
+#: A line of N-Quads whose graph is named.
+NQUAD = r'^<[^<>"{}|^`\\\s]+> <[^<>"{}|^`\\\s]+> (?:<[^<>"{}|^`\\\s]+>|"(?:[^"\\\n\r]|\\[tbnrf"\\])*"(?:@[a-zA-Z]+(?:-[a-zA-Z0-9]+)*|\^\^<[^<>"{}|^`\\\s]+>)?) <[^<>"{}|^`\\\s]+> \.$'
 
-    Most are counted in one aggregate. IDs, vocabulary and access need a pass each. A2 isn't
-    applicable (data and metadata are one object) and is reported with nothing checked.
-    """
-    from .export import PREDICATES, to_quads
-    from .search import analyse, visible
 
-    df = utterances.join(F.broadcast(books.select("book", "title", "license")), "book", "left")
-    own = F.to_json(F.struct("book", "utt_id", "words"))
+def fair_report(utterances: DataFrame, books: DataFrame) -> DataFrame:
+    """(principle, checked, failed): assertions on a snapshot of enriched examples, one row a principle.
+
+    * F1: an ID is one row's only, and the hash of its source line. F2: path and title are there.
+    * F3: the linked JSON names the address that book and ID give. F4: the search index holds it.
+    * A1.1: its address is one of the web. A1.2: what is under embargo isn't shown to others.
+      A2 isn't applicable (data and metadata are one object): nothing is checked.
+    * I1: each quad's line is in the format's grammar. I2: its predicate is of the vocabulary.
+      I3: the example links to a language, category or concept.
+    * R1.1: its licence is open. R1.2: it cites a source. R1.3: all its category labels are
+      standard ones, and there is one for each word.
+
+    Most are counted in one aggregate; IDs, quads, index and access need a pass each.
+    """
+    from ..functions.mint import mint_id, utterance_url
+    from .export import PREDICATES, export_columns, quads_to_text, to_linked_json, to_quads
+    from .glosses import extract_abbreviations
+    from .search import build_index, visible
+
+    df = export_columns(utterances).drop("title").join(F.broadcast(books.select("book", "title")), "book", "left")
+    labels = extract_abbreviations(F.col("gloss_line"))
+    url = utterance_url(F.col("book"), F.col("utt_id"))
     checks = {
         "F2": F.col("path").isNotNull() & F.col("title").isNotNull(),
-        "F3": F.contains(F.to_json(F.struct("book", "utt_id")), F.col("utt_id")),
-        "F4": F.size(analyse(F.concat_ws(" ", "source_line", "translation"))) > 0,
-        "A1.1": own.isNotNull(),
-        "I1": F.from_json(own, "STRUCT<utt_id: STRING>")["utt_id"].isNotNull(),
-        "I3": F.col("title").isNotNull() & F.col("book").isNotNull(),
+        "A1.1": url.rlike(ADDRESS),
+        "I3": F.col("lang_code").isNotNull() | (F.size("labels") > 0) | (F.size("concepts") > 0),
         "R1.1": F.col("license").isin(ALLOWED_LICENSES),
-        "R1.2": F.col("title").isNotNull(),
-        "R1.3": F.size("words") == F.col("n_words"),
+        "R1.2": F.col("citation").isNotNull(),
+        "R1.3": (F.size("words") == F.col("n_words")) & F.forall(labels, lambda x: x.isin(list(ABBREVIATIONS))),
     }
     one = df.agg(F.count(F.lit(1)).alias("n"), *[F.count_if(~F.coalesce(c, F.lit(False))).alias(k) for k, c in checks.items()])
     rows = F.array(*[F.struct(F.lit(k).alias("principle"), F.col("n").alias("checked"), F.col(f"`{k}`").alias("failed")) for k in checks], F.struct(F.lit("A2").alias("principle"), F.lit(0).cast("long").alias("checked"), F.lit(0).cast("long").alias("failed")))
     row = lambda name, frame, failed: frame.agg(F.count(F.lit(1)).alias("checked"), F.coalesce(F.sum(failed), F.lit(0)).cast("long").alias("failed")).select(F.lit(name).alias("principle"), "checked", "failed")
-    ids = utterances.groupBy("book", "utt_id").agg(F.count(F.lit(1)).alias("n"))
-    known = to_quads(utterances).select((~F.col("p").isin(list(PREDICATES.values()))).cast("int").alias("bad"))
+    wrong = lambda c: (~F.coalesce(c, F.lit(False))).cast("int")
+    ids = utterances.groupBy("book", "utt_id").agg(F.count(F.lit(1)).alias("n"), F.max(wrong(mint_id(F.col("source_line")) == F.col("utt_id"))).alias("odd"))
+    names = to_linked_json(utterances).select(wrong(F.get_json_object("json", "$['@id']") == url).alias("bad"))
+    keyed = utterances.select(F.concat_ws("/", "book", "utt_id").alias("id"), "source_line", "translation")
+    held = build_index(keyed, "id", ["source_line", "translation"]).postings.select(F.col("key").alias("id")).distinct().withColumn("in", F.lit(True))
+    found = keyed.select("id").join(held, "id", "left").select(F.col("in").isNull().cast("int").alias("bad"))
+    quads = to_quads(utterances)
+    lines = quads_to_text(quads).select(wrong(F.col("line").rlike(NQUAD)).alias("bad"))
+    known = quads.select(wrong(F.col("p").isin(list(PREDICATES.values()))).alias("bad"))
     hidden = utterances.select("book").withColumn("embargo", F.lit("owner"))
-    seen = row("A1.2", hidden.withColumn("bad", F.lit(0)).unionByName(visible(hidden, "reader").withColumn("bad", F.lit(1))), F.col("bad"))
-    return one.select(F.inline(rows)).unionAll(row("F1", ids, F.col("n") - 1)).unionAll(row("I2", known, F.col("bad"))).unionAll(seen)
+    shown = hidden.withColumn("bad", F.lit(0)).unionByName(visible(hidden, "reader").withColumn("bad", F.lit(1)))
+    out = one.select(F.inline(rows)).unionAll(row("F1", ids, F.col("n") - 1 + F.col("odd")))
+    for name, frame in (("F3", names), ("F4", found), ("I1", lines), ("I2", known), ("A1.2", shown)):
+        out = out.unionAll(row(name, frame, F.col("bad")))
+    return out
 
 
 def compare_corpora(ours: DataFrame, base: DataFrame) -> DataFrame:

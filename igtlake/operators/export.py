@@ -5,23 +5,51 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..constants import BASE, GLOSS_TAG, ISO3, VOCABULARY
+from ..constants import ABBREVIATIONS, BASE, GLOSS_TAG, ISO3, VOCABULARY
 from ..functions.mint import BOOK_FORMATS, FORMATS, utterance_url
+from ..sources.workspace import BROADCAST_ROWS
+from .glosses import extract_abbreviations
+from .langlink import vernacular_tag
 
-PLAIN = ("book", "utt_id", "source_line", "gloss_line", "translation", "words", "lang_code", "citation", "license")
+PLAIN = ("book", "utt_id", "source_line", "gloss_line", "translation", "words", "lang_code", "lang_name", "labels", "concepts", "ancestors", "citation", "license")
 #: Predicates of the quads, under the vocabulary (``#``-less names of the public terms aside).
 TYPE = "http://www.w3.org/1999/02/22-rdf-syntax-ns#type"
 LABEL = "http://www.w3.org/2000/01/rdf-schema#label"
 LICENSE = "http://purl.org/dc/terms/license"
-PREDICATES = {k: VOCABULARY + k for k in ("hasTier", "hasWord", "position", "translation", "language", "book")} | {"type": TYPE, "label": LABEL, "license": LICENSE}
+PREDICATES = {k: VOCABULARY + k for k in ("hasTier", "hasWord", "position", "translation", "language", "category", "concept", "broaderConcept", "book")} | {"type": TYPE, "label": LABEL, "license": LICENSE}
+#: The columns that link out, and under which path each has its targets.
+LINKS = {"category": ("labels", "category/"), "concept": ("concepts", "concept/"), "broaderConcept": ("ancestors", "concept/")}
+_TEXTS, _LISTS = ("lang_code", "lang_name", "lang_iso3", "citation"), ("labels", "concepts", "ancestors")
+
+
+def enrich(linked: DataFrame, languoids: DataFrame, mentions: DataFrame, closure: DataFrame, books: DataFrame) -> DataFrame:
+    """Linked examples with ``lang_code``, ``lang_name``, known category ``labels``, ``concepts``, ``ancestors`` and the book's ``license``.
+
+    ``mentions`` and ``closure`` are taken as they are, so blacklists go before. An example's
+    concepts and their ancestors are put together by concept sets within the example.
+    """
+    known = set(ABBREVIATIONS)
+    names = languoids.select(F.col("code").alias("lang_code"), F.col("name").alias("lang_name"))
+    above = closure.groupBy("concept").agg(F.collect_set("ancestor").alias("up"))  # a row a concept
+    above = F.broadcast(above) if above.count() <= BROADCAST_ROWS else above
+    own = mentions.select("book", "doc_id", "ordinal", "concept").join(above, "concept", "left")
+    per = own.groupBy("book", "doc_id", "ordinal").agg(F.array_sort(F.collect_set("concept")).alias("concepts"), F.array_sort(F.array_distinct(F.flatten(F.collect_set(F.coalesce("up", F.array().cast("array<string>")))))).alias("ancestors"))
+    df = linked.withColumn("lang_code", F.col("lang.code")).join(F.broadcast(names) if names.count() <= BROADCAST_ROWS else names, "lang_code", "left").join(per, ["book", "doc_id", "ordinal"], "left")
+    labels = F.array_sort(F.array_distinct(F.filter(extract_abbreviations(F.col("gloss_line")), lambda x: x.isin(list(known)))))
+    rights = books.select("book", "license").dropDuplicates(["book"])
+    df = df.join(F.broadcast(rights) if rights.count() <= BROADCAST_ROWS else rights, "book", "left")
+    return export_columns(df.withColumn("labels", labels))
 
 
 def export_columns(utterances: DataFrame) -> DataFrame:
-    """Fills the columns that exports name with nulls where there are none."""
+    """Fills the columns that exports name, where there are none: texts with nulls, lists with empty ones."""
     df = utterances
-    for c in ("lang_code", "citation", "lang_iso3"):
+    for c in _TEXTS:
         if c not in df.columns:
             df = df.withColumn(c, F.lit(None).cast("string"))
+    for c in _LISTS:
+        empty = F.array().cast("array<string>")
+        df = df.withColumn(c, F.coalesce(c, empty) if c in df.columns else empty)
     return df if "license" in df.columns else df.withColumn("license", F.lit("CC-BY-4.0"))
 
 
@@ -34,41 +62,71 @@ def _uri(book: Column, utt: Column) -> Column:
     return utterance_url(book, utt)
 
 
+def target(kind: str, value: Column) -> Column:
+    """The address of a language, category or concept; blanks become underscores."""
+    path = "languoid/" if kind == "language" else LINKS[kind][1]
+    return F.concat(F.lit(BASE + path), F.replace(value, F.lit(" "), F.lit("_")))
+
+
+def _targets(kind: str, c: Column) -> Column:
+    return F.transform(c, lambda v: F.struct(target(kind, v).alias("@id")))
+
+
+def _links(s: Column, kind: str, c: Column) -> Column:
+    """Quads from ``s`` to each target of a list."""
+    return F.transform(c, lambda v: _quad(s, PREDICATES[kind], target(kind, v)))
+
+
+def _named(refs: Column, path: str) -> Column:
+    """What the addresses under ``path`` name."""
+    return F.transform(refs, lambda v: F.replace(F.substr(v["@id"], F.lit(len(BASE + path) + 1)), F.lit("_"), F.lit(" ")))
+
+
+def _stated(s: Column, kind: str, refs: Column) -> Column:
+    return F.transform(refs, lambda v: _quad(s, PREDICATES[kind], v["@id"]))
+
+
 def to_linked_json(utterances: DataFrame) -> DataFrame:
     """Expanded form: absolute property names, so no context is looked up."""
     df = export_columns(utterances)
     p, uri = PREDICATES, _uri(F.col("book"), F.col("utt_id"))
     value = lambda c, lang: F.array(F.struct(c.alias("@value"), lang.alias("@language")))
-    tag = F.coalesce("lang_iso3", F.lit("und"))
+    tag = vernacular_tag(F.col("lang_iso3"), F.col("lang_code"))
     words = F.transform("words", lambda w: F.struct(
         F.concat(uri, F.lit("#w"), w["pos"].cast("string")).alias("@id"), F.array(F.struct(w["pos"].alias("@value"))).alias(p["position"]),
         F.array(F.struct(w["form"].alias("@value"), tag.alias("@language")), F.struct(w["gloss"].alias("@value"), F.lit(GLOSS_TAG).alias("@language"))).alias(LABEL),
     ))
     tier = F.array(F.struct(F.concat(uri, F.lit("#tier")).alias("@id"), F.array(F.lit(VOCABULARY + "WordTier")).alias("@type"), words.alias(p["hasWord"])))
+    links = [_targets(k, F.col(c)).alias(p[k]) for k, (c, _) in LINKS.items()]
     body = F.struct(
         uri.alias("@id"), F.array(F.lit(VOCABULARY + "Utterance")).alias("@type"), tier.alias(p["hasTier"]), value(F.col("translation"), F.lit("en")).alias(p["translation"]),
+        F.when(F.col("lang_code").isNotNull(), _targets("language", F.array("lang_code"))).alias(p["language"]), *links,
         F.array(F.struct(F.concat(F.lit(BASE), "book").alias("@id"))).alias(p["book"]), F.array(F.struct(F.col("license").alias("@value"))).alias(LICENSE),
     )
     return df.select("book", "utt_id", F.to_json(body).alias("json"))
 
 
+def _quad(s: Column, pred: str, o: Column, lang: Column | None = None, kind: str = "iri") -> Column:
+    return F.struct(s.alias("s"), F.lit(pred).alias("p"), o.alias("o"), (F.lit(None).cast("string") if lang is None else lang).alias("o_lang"), F.lit(kind).alias("o_kind"))
+
+
 def to_quads(utterances: DataFrame) -> DataFrame:
-    """(s, p, o, o_lang, o_kind, g): six fixed quads an utterance, four a word."""
+    """(s, p, o, o_lang, o_kind, g): six fixed quads an utterance, four a word, and one for each link."""
     df = export_columns(utterances)
     p, uri, g = PREDICATES, _uri(F.col("book"), F.col("utt_id")), F.concat(F.lit(BASE), "book")
-    none = F.lit(None).cast("string")
-    quad = lambda s, pred, o, lang=none, kind="iri": F.struct(s.alias("s"), F.lit(pred).alias("p"), o.alias("o"), lang.alias("o_lang"), F.lit(kind).alias("o_kind"))
     tier = F.concat(uri, F.lit("#tier"))
     fixed = F.array(
-        quad(uri, TYPE, F.lit(VOCABULARY + "Utterance")), quad(uri, p["hasTier"], tier), quad(tier, TYPE, F.lit(VOCABULARY + "WordTier")),
-        quad(uri, p["translation"], F.col("translation"), F.lit("en"), "literal"), quad(uri, p["book"], g), quad(uri, LICENSE, F.col("license"), none, "literal"),
+        _quad(uri, TYPE, F.lit(VOCABULARY + "Utterance")), _quad(uri, p["hasTier"], tier), _quad(tier, TYPE, F.lit(VOCABULARY + "WordTier")),
+        _quad(uri, p["translation"], F.col("translation"), F.lit("en"), "literal"), _quad(uri, p["book"], g), _quad(uri, LICENSE, F.col("license"), None, "literal"),
     )
     word = lambda w: F.concat(uri, F.lit("#w"), w["pos"].cast("string"))
     of_words = F.flatten(F.transform("words", lambda w: F.array(
-        quad(tier, p["hasWord"], word(w)), quad(word(w), p["position"], w["pos"].cast("string"), none, "integer"),
-        quad(word(w), LABEL, w["form"], F.coalesce("lang_iso3", F.lit("und")), "literal"), quad(word(w), LABEL, w["gloss"], F.lit(GLOSS_TAG), "literal"),
+        _quad(tier, p["hasWord"], word(w)), _quad(word(w), p["position"], w["pos"].cast("string"), None, "integer"),
+        _quad(word(w), LABEL, w["form"], vernacular_tag(F.col("lang_iso3"), F.col("lang_code")), "literal"), _quad(word(w), LABEL, w["gloss"], F.lit(GLOSS_TAG), "literal"),
     )))
-    return df.select(F.explode(F.concat(fixed, of_words)).alias("q"), g.alias("g")).select("q.*", "g")
+    codes = F.filter(F.array("lang_code"), lambda x: x.isNotNull())
+    links = [_links(uri, "language", codes), *(_links(uri, k, F.col(c)) for k, (c, _) in LINKS.items())]
+    return df.select(F.explode(F.concat(fixed, of_words, *links)).alias("q"), g.alias("g")).select("q.*", "g")
 
 
 def quads_to_text(quads: DataFrame) -> DataFrame:
@@ -78,22 +136,51 @@ def quads_to_text(quads: DataFrame) -> DataFrame:
     return quads.select(F.concat(F.lit("<"), "s", F.lit("> <"), "p", F.lit("> "), o, F.lit(" <"), "g", F.lit("> .")).alias("line"), "g")
 
 
+def _parsed(linked: DataFrame) -> DataFrame:
+    """(book, utt_id, j): linked JSON read by its schema; keys with dots and slashes are quoted there."""
+    p = PREDICATES
+    value, refs = "ARRAY<STRUCT<`@value`: STRING, `@language`: STRING>>", "ARRAY<STRUCT<`@id`: STRING>>"
+    links = "".join(f", `{p[k]}`: {refs}" for k in ("language", *LINKS, "book"))
+    schema = f"STRUCT<`@id`: STRING, `@type`: ARRAY<STRING>, `{p['hasTier']}`: ARRAY<STRUCT<`@id`: STRING, `@type`: ARRAY<STRING>, `{p['hasWord']}`: ARRAY<STRUCT<`@id`: STRING, `{p['position']}`: ARRAY<STRUCT<`@value`: INT>>, `{LABEL}`: {value}>>>>, `{p['translation']}`: {value}, `{LICENSE}`: {value}{links}>"
+    return linked.select("book", "utt_id", F.from_json("json", schema).alias("j"))
+
+
 def linked_json_to_utterances(linked: DataFrame) -> DataFrame:
-    """(uri, translation, words) read back from linked JSON; keys with dots and slashes are quoted in the schema."""
+    """(book, utt_id, translation, words, lang_code, labels, concepts, ancestors) read back from linked JSON."""
     p = PREDICATES
-    value = "ARRAY<STRUCT<`@value`: STRING, `@language`: STRING>>"
-    schema = f"STRUCT<`@id`: STRING, `{p['hasTier']}`: ARRAY<STRUCT<`{p['hasWord']}`: ARRAY<STRUCT<`@id`: STRING, `{p['position']}`: ARRAY<STRUCT<`@value`: INT>>, `{LABEL}`: {value}>>>>, `{p['translation']}`: {value}>"
-    j = linked.select("book", "utt_id", F.from_json("json", schema).alias("j"))
+    j = _parsed(linked)
     tier = F.col("j").getField(p["hasTier"])[0].getField(p["hasWord"])
     words = F.transform(tier, lambda w: F.struct(w[p["position"]][0]["@value"].alias("pos"), w[LABEL][0]["@value"].alias("form"), w[LABEL][1]["@value"].alias("gloss")))
-    return j.select("book", "utt_id", F.col("j").getField(p["translation"])[0]["@value"].alias("translation"), words.alias("words"))
+    links = [_named(F.col("j").getField(p[k]), path).alias(c) for k, (c, path) in LINKS.items()]
+    code = F.get(_named(F.col("j").getField(p["language"]), "languoid/"), F.lit(0))
+    return j.select("book", "utt_id", F.col("j").getField(p["translation"])[0]["@value"].alias("translation"), words.alias("words"), code.alias("lang_code"), *links)
+
+
+def linked_json_to_quads(linked: DataFrame) -> DataFrame:
+    """The quads that linked JSON states, as ``to_quads`` gives them; nothing but the JSON and the book's name is read."""
+    p = PREDICATES
+    j, g = F.col("j"), F.concat(F.lit(BASE), "book")
+    uri, tier = j["@id"], j.getField(p["hasTier"])[0]
+    some = lambda c: F.coalesce(c, F.array().cast("array<struct<`@id`: string>>"))
+    literal = lambda s, pred, v: _quad(s, pred, v["@value"], v["@language"], "literal")
+    fixed = F.concat(
+        F.transform(j["@type"], lambda t: _quad(uri, TYPE, t)), F.array(_quad(uri, p["hasTier"], tier["@id"])), F.transform(tier["@type"], lambda t: _quad(tier["@id"], TYPE, t)),
+        F.transform(j.getField(p["translation"]), lambda v: literal(uri, p["translation"], v)), F.transform(j.getField(LICENSE), lambda v: literal(uri, LICENSE, v)),
+    )
+    refs = [_stated(uri, k, some(j.getField(p[k]))) for k in ("language", *LINKS, "book")]
+    of_words = F.flatten(F.transform(tier.getField(p["hasWord"]), lambda w: F.concat(
+        F.array(_quad(tier["@id"], p["hasWord"], w["@id"]), _quad(w["@id"], p["position"], w[p["position"]][0]["@value"].cast("string"), None, "integer")),
+        F.transform(w[LABEL], lambda v: literal(w["@id"], LABEL, v)),
+    )))
+    return _parsed(linked).select(F.explode(F.concat(fixed, of_words, *refs)).alias("q"), g.alias("g")).select("q.*", "g")
 
 
 def to_cldf(utterances: DataFrame, books: DataFrame) -> dict[str, DataFrame]:
-    """Example, language and contribution tables; word cells are joined by tabs."""
+    """Example, language and contribution tables; word cells are joined by tabs, lists by blanks (their own blanks are underscores)."""
     df = export_columns(utterances)
-    examples = df.select(F.concat("book", F.lit("-"), "utt_id").alias("ID"), F.col("lang_code").alias("Language_ID"), F.col("source_line").alias("Primary_Text"), F.array_join(F.col("words.form"), "\t").alias("Analyzed_Word"), F.array_join(F.col("words.gloss"), "\t").alias("Gloss"), F.col("translation").alias("Translated_Text"), F.col("book").alias("Contribution_ID"))
-    languages = df.where(F.col("lang_code").isNotNull()).select(F.col("lang_code").alias("ID")).distinct()
+    listed = lambda c: F.array_join(F.transform(c, lambda v: F.replace(v, F.lit(" "), F.lit("_"))), " ")
+    examples = df.select(F.concat("book", F.lit("-"), "utt_id").alias("ID"), F.col("lang_code").alias("Language_ID"), F.col("source_line").alias("Primary_Text"), F.array_join(F.col("words.form"), "\t").alias("Analyzed_Word"), F.array_join(F.col("words.gloss"), "\t").alias("Gloss"), F.col("translation").alias("Translated_Text"), F.col("book").alias("Contribution_ID"), listed("labels").alias("Categories"), listed("concepts").alias("Concepts"))
+    languages = df.where(F.col("lang_code").isNotNull()).groupBy(F.col("lang_code").alias("ID")).agg(F.min("lang_name").alias("Name"))
     return {"examples": examples, "languages": languages, "contributions": books.select(F.col("book").alias("ID"), F.col("title").alias("Name"), F.col("license").alias("License"))}
 
 
@@ -103,8 +190,8 @@ def cldf_metadata() -> str:
 
     cell = lambda name, **k: {"name": name, **k}
     tables = [
-        {"url": "examples.csv", "tableSchema": {"primaryKey": ["ID"], "columns": [cell("ID"), cell("Language_ID"), cell("Primary_Text"), cell("Analyzed_Word", separator="\t"), cell("Gloss", separator="\t"), cell("Translated_Text"), cell("Contribution_ID")]}},
-        {"url": "languages.csv", "tableSchema": {"primaryKey": ["ID"], "columns": [cell("ID")]}},
+        {"url": "examples.csv", "tableSchema": {"primaryKey": ["ID"], "columns": [cell("ID"), cell("Language_ID"), cell("Primary_Text"), cell("Analyzed_Word", separator="\t"), cell("Gloss", separator="\t"), cell("Translated_Text"), cell("Contribution_ID"), cell("Categories", separator=" "), cell("Concepts", separator=" ")], "foreignKeys": [{"columnReference": ["Language_ID"], "reference": {"resource": "languages.csv", "columnReference": ["ID"]}}]}},
+        {"url": "languages.csv", "tableSchema": {"primaryKey": ["ID"], "columns": [cell("ID"), cell("Name")]}},
         {"url": "contributions.csv", "tableSchema": {"primaryKey": ["ID"], "columns": [cell("ID"), cell("Name"), cell("License")]}},
     ]
     return json.dumps({"@context": "http://www.w3.org/ns/csvw", "dialect": {"commentPrefix": None}, "tables": tables})

@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 
 from ..constants import GLOSS_TAG
 from ..sources.io import load
+from ..sources.workspace import BROADCAST_ROWS, Workspace
 
 TITLE = r"^A grammar of (.+)$"
 
@@ -85,8 +86,14 @@ def link_languages(utterances: DataFrame, books: DataFrame, languoids: DataFrame
     partial = link_partial(rest, languoids, one_language=options.one_language) if options.partial else empty("name string, code string, level string, method string")
     by_name = exact.withColumn("method", F.lit("exact")).unionByName(partial)
     by_book = (link_by_title(books, languoids) if options.title else empty("book string, code string, level string")).select("book", F.struct("code", "level", F.lit("title").alias("method")).alias("t"))
-    named = by_name.select(F.col("name").alias("lang_name_raw"), F.struct("code", "level", "method").alias("x"))
-    df = utterances.join(named, "lang_name_raw", "left").join(by_book, "book", "left")
+    ws = Workspace(spark, "names")
+    named = ws.keep(by_name.select(F.col("name").alias("lang_name_raw"), F.struct("code", "level", "method").alias("x")), "named")
+    by_book = ws.keep(by_book, "books")
+    if named.count() <= BROADCAST_ROWS:  # one row for each distinct name
+        df = utterances.join(F.broadcast(named), "lang_name_raw", "left")
+    else:  # rows without a name would all have one key
+        df = utterances.where(F.col("lang_name_raw").isNotNull()).join(named, "lang_name_raw", "left").unionByName(utterances.where(F.col("lang_name_raw").isNull()), allowMissingColumns=True)
+    df = df.join(F.broadcast(by_book) if by_book.count() <= BROADCAST_ROWS else by_book, "book", "left")
     first, second, third = F.when(F.col("x.method") == "exact", F.col("x")), F.col("t"), F.col("x")
     order = (second, first, third) if options.title_overrides else (first, second, third)
     none = F.struct(F.lit(None).cast("string").alias("code"), F.lit(None).cast("string").alias("level"), F.lit("none").alias("method"))
@@ -125,8 +132,9 @@ def examples_by_family(coverage: DataFrame, languoids: DataFrame) -> DataFrame:
     return per.rollup("family", "language").agg(F.sum("n_examples").alias("n_examples"))
 
 
-def vernacular_tag(iso3: Column) -> Column:
-    return F.coalesce(iso3, F.lit("und"))
+def vernacular_tag(iso3: Column, code: Column) -> Column:
+    """The three-letter code; else the catalogue's code as a private subtag; else undetermined."""
+    return F.coalesce(iso3, F.concat(F.lit("und-x-"), code), F.lit("und"))
 
 
 def gloss_tag() -> Column:

@@ -3,12 +3,15 @@
 from __future__ import annotations
 
 import json
+import re
 import time
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..sources.workspace import Workspace
+
 K1, B = 1.2, 0.75
 
 
@@ -19,11 +22,12 @@ def analyse(text: Column) -> Column:
 
 @dataclass
 class Index:
-    """postings (field, term, key, tf, len), terms (field, term, df), fields (field, n, avg_len)."""
+    """postings (field, term, key, tf, len), terms (field, term, df), fields (field, n, avg_len); ``parts`` folders by term, if stored."""
 
     postings: DataFrame
     terms: DataFrame
     fields: DataFrame
+    parts: int = 0
 
 
 def build_index(rows: DataFrame, key: str, fields: list[str]) -> Index:
@@ -46,7 +50,11 @@ def field_scores(index: Index, terms: list[str], fields: list[str] | None = None
     """(key, field, score, matched): BM25 of each field; a query has few terms, so their statistics are broadcast."""
     stats = index.terms.where(F.col("term").isin(terms)).join(F.broadcast(index.fields), "field")
     stats = stats.where(F.col("field").isin(fields)) if fields else stats
-    hits = index.postings.where(F.col("term").isin(terms)).join(F.broadcast(stats), ["field", "term"])
+    postings = index.postings.where(F.col("term").isin(terms))
+    if index.parts:  # only these terms' folders are read
+        folders = index.postings.sparkSession.range(1).select(F.explode(F.array(*[F.pmod(F.xxhash64(F.lit(t)), F.lit(index.parts)).cast("int") for t in terms] or [F.lit(0)])).alias("p")).distinct().collect()
+        postings = postings.where(F.col("part").isin([r["p"] for r in folders]))
+    hits = postings.join(F.broadcast(stats), ["field", "term"])
     return hits.groupBy("key", "field").agg(F.sum(_contribution()).alias("score"), F.count(F.lit(1)).alias("matched"))
 
 
@@ -99,9 +107,12 @@ def visible(rows: DataFrame, principal: str, embargo: str = "embargo") -> DataFr
 
 
 def highlight(c: Column, terms: list[str], before: str = "<em>", after: str = "</em>") -> Column:
-    """Marks whole words that are among the terms, in any case."""
-    words = "|".join(t for t in terms if t.isalpha())
-    return F.regexp_replace(c, rf"(?iu)(?<!\p{{L}})({words})(?!\p{{L}})", f"{before}$1{after}")
+    """Marks whole words that are among the terms, in any case; terms are taken literally, and without any the text stays."""
+    words = "|".join(re.escape(t) for t in sorted(set(terms), key=lambda t: (-len(t), t)) if t.strip())
+    if not words:
+        return c
+    literal = lambda x: x.replace("\\", "\\\\").replace("$", "\\$")
+    return F.regexp_replace(c, rf"(?iu)(?<![\p{{L}}\p{{N}}])({words})(?![\p{{L}}\p{{N}}])", f"{literal(before)}$1{literal(after)}")
 
 
 @dataclass
@@ -112,8 +123,10 @@ class SearchRequest:
     ranges: dict[str, tuple[int, int]] = field(default_factory=dict)
     terms: dict[str, str] = field(default_factory=dict)
     sort: str = "_score"
-    page: int = 0
+    start: int = 0
     size: int = 10
+    excluded: list[SearchRequest] = field(default_factory=list)
+    optional: list[SearchRequest] = field(default_factory=list)
 
 
 @dataclass
@@ -124,55 +137,115 @@ class SearchResult:
 
 
 def parse_query(body: str) -> SearchRequest:
-    """The subset of the query language: multi_match, match, term, range, bool.must and filter, sort, from, size."""
+    """The subset of the query language: multi_match, match, term, range, bool (must, filter, must_not, should), sort, from, size.
+
+    What isn't known raises: a clause that is passed over would give other hits than were asked for.
+    """
     doc = json.loads(body)
-    request = SearchRequest(size=doc.get("size", 10), page=doc.get("from", 0) // max(doc.get("size", 10), 1))
+    if odd := set(doc) - {"query", "from", "size", "sort"}:
+        raise ValueError(f"unknown: {sorted(odd)}")
+    request = SearchRequest(size=int(doc.get("size", 10)), start=int(doc.get("from", 0)))
+    if request.size < 0 or request.start < 0:
+        raise ValueError("from and size must not be negative")
     if sort := doc.get("sort"):
         request.sort = sort if isinstance(sort, str) else next(iter(sort[0])) if isinstance(sort[0], dict) else sort[0]
-
-    def read(clause: dict) -> None:
-        (kind, value), = clause.items()
-        if kind == "multi_match":
-            request.query, request.fields, request.type = value["query"].lower().split(), value.get("fields"), value.get("type", "best_fields")
-        elif kind == "match":
-            (name, text), = value.items()
-            request.query, request.fields = str(text).lower().split(), [name]
-        elif kind == "term":
-            request.terms |= value
-        elif kind == "range":
-            request.ranges |= {k: (v.get("gte", -(2**31)), v.get("lte", 2**31 - 1)) for k, v in value.items()}
-        elif kind == "bool":
-            for part in value.get("must", []) + value.get("filter", []):
-                read(part)
-        else:
-            raise ValueError(f"unknown clause: {kind}")
-
     if "query" in doc:
-        read(doc["query"])
+        _read(doc["query"], request)
     return request
 
 
-def search(index: Index, rows: DataFrame, key: str, request: SearchRequest) -> DataFrame:
-    """All hits with their score, after filters; without a query all rows score 0."""
-    hits = rows.join(multi_match(index, request.query, request.fields, request.type), rows[key] == F.col("key")).drop("key") if request.query else rows.withColumn("score", F.lit(0.0))
+def _read(clause: dict, request: SearchRequest) -> None:
+    (kind, value), = clause.items()
+    if kind in ("multi_match", "match") and request.query:
+        raise ValueError("more than one full-text clause in a bool")
+    if kind == "multi_match":
+        request.query, request.fields, request.type = value["query"].lower().split(), value.get("fields"), value.get("type", "best_fields")
+    elif kind == "match":
+        (name, text), = value.items()
+        request.query, request.fields = str(text).lower().split(), [name]
+    elif kind == "term":
+        request.terms |= value
+    elif kind == "range":
+        for k, v in value.items():
+            if odd := set(v) - {"gte", "lte"}:
+                raise ValueError(f"unknown bound: {sorted(odd)}")
+            request.ranges[k] = (v.get("gte", -(2**31)), v.get("lte", 2**31 - 1))
+    elif kind == "bool":
+        if odd := set(value) - {"must", "filter", "must_not", "should"}:
+            raise ValueError(f"unknown in bool: {sorted(odd)}")
+        listed = lambda k: value[k] if isinstance(value.get(k, []), list) else [value[k]]
+        for part in (listed("must") if "must" in value else []) + (listed("filter") if "filter" in value else []):
+            _read(part, request)
+        for name, into in (("must_not", request.excluded), ("should", request.optional)):
+            for part in listed(name) if name in value else []:
+                one = SearchRequest()
+                _read(part, one)
+                into.append(one)
+    elif kind == "match_all":
+        pass
+    else:
+        raise ValueError(f"unknown clause: {kind}")
+
+
+def _filtered(hits: DataFrame, request: SearchRequest) -> DataFrame:
+    kinds = dict(hits.dtypes)
     for c, (low, high) in request.ranges.items():
         hits = hits.where(range_filter(F.col(c), low, high))
     for c, value in request.terms.items():
-        hits = hits.where(F.col(c) == value)
+        hits = hits.where(F.array_contains(c, value) if kinds[c].startswith("array") else F.col(c) == value)
+    return hits
+
+
+def search(index: Index, rows: DataFrame, key: str, request: SearchRequest) -> DataFrame:
+    """All hits with their score, after filters; without a query all rows score 0.
+
+    Excluded clauses take their hits away. Optional ones add their scores; without any other
+    clause at least one of them must hold.
+    """
+    hits = rows.join(multi_match(index, request.query, request.fields, request.type), rows[key] == F.col("key")).drop("key") if request.query else rows.withColumn("score", F.lit(0.0))
+    hits = _filtered(hits, request)
+    for one in request.excluded:
+        hits = hits.join(search(index, rows, key, one).select(key), key, "left_anti")
+    if request.optional:
+        found = None
+        for one in request.optional:
+            part = search(index, rows, key, one).select(key, F.when(F.lit(bool(one.query)), F.col("score")).otherwise(F.lit(1.0)).alias("more"))
+            found = part if found is None else found.unionAll(part)
+        more = found.groupBy(key).agg(F.sum("more").alias("more"))
+        needed = not (request.query or request.ranges or request.terms)
+        hits = hits.join(more, key, "inner" if needed else "left").withColumn("score", F.col("score") + F.coalesce("more", F.lit(0.0))).drop("more")
     return hits
 
 
 def page(hits: DataFrame, request: SearchRequest, key: str) -> DataFrame:
-    """One page, by a bounded heap in each task instead of a sort of all hits."""
+    """Hits ``start`` and following, by a bounded heap in each task instead of a sort of all hits."""
     order = [F.desc("score"), F.col(key)] if request.sort == "_score" else [F.col(request.sort), F.col(key)]
-    at = request.page * request.size
-    top = hits.orderBy(*order).limit(at + request.size)
-    return top.offset(at) if at else top
+    top = hits.orderBy(*order).limit(request.start + request.size)
+    return top.offset(request.start) if request.start else top
 
 
 def run_search(index: Index, rows: DataFrame, key: str, request: SearchRequest) -> SearchResult:
-    """Total, page and latency; at most a page's rows reach the driver."""
+    """Total, page and latency from one pass over the hits: each page row carries the total; a page's rows reach the driver."""
     began = time.perf_counter()
     hits = search(index, rows, key, request)
+    if "total" in hits.columns:
+        raise ValueError("a column named total is in the way")
+    hits = Workspace(rows.sparkSession, "hits").keep(hits, "hits")  # a search is run once, then counted and paged
     found = page(hits, request, key).collect()
     return SearchResult(hits.count(), found, 1000 * (time.perf_counter() - began))
+
+
+def write_index(index: Index, ws: Workspace, name: str = "index", parts: int = 64) -> Index:
+    """The index as tables: postings in folders by a hash of the term, sorted by it, so that a query reads its terms' row groups."""
+    part = F.pmod(F.xxhash64("term"), F.lit(parts)).cast("int")
+    path = f"{ws.root}/{name}-postings"
+    dealt = index.postings.withColumn("part", part)
+    dealt.repartition(F.col("part"), F.pmod(F.xxhash64("key"), F.lit(8))).sortWithinPartitions("part", "field", "term").write.mode("overwrite").partitionBy("part").parquet(path)
+    postings = ws.spark.read.schema(dealt.schema).parquet(path)
+    return Index(postings, ws.keep(index.terms, f"{name}-terms"), ws.keep(index.fields, f"{name}-fields"), parts)
+
+
+def open_index(spark, path: str, schemas: dict, parts: int = 64) -> Index:
+    """An index that ``write_index`` left under ``path``."""
+    read = lambda k: spark.read.schema(schemas[k]).parquet(f"{path}-{k}")
+    return Index(read("postings"), read("terms"), read("fields"), parts)

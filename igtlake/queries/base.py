@@ -2,31 +2,116 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-from ..operators import extract
+from ..functions import mint
+from ..operators import concepts, export, extract, langlink, search
 from ..sources import corpus
 from ..sources.workspace import Workspace
 
 
+_STORED: dict[tuple, tuple[str, StructType]] = {}
+
+
+def _state(spark: SparkSession, d: str) -> tuple:
+    """Names, sizes and times of the given tables, so that what was stored from others is not read."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(d)
+    found = path.getFileSystem(spark._jsc.hadoopConfiguration()).listStatus(path)
+    return tuple(sorted((f.getPath().getName(), f.getLen(), f.getModificationTime()) for f in found))
+
+
+def stored(spark: SparkSession, d: str, name: str, make: Callable[[], DataFrame]) -> DataFrame:
+    """A table that follows from the given ones, written on first use, and read by every later query of the application.
+
+    This is the lake: sources are extracted and linked once, and queried often.
+    """
+    key = (spark.sparkContext.applicationId, d, name, _state(spark, d))
+    if key in _STORED:
+        path = spark._jvm.org.apache.hadoop.fs.Path(_STORED[key][0] + "/_SUCCESS")
+        if not path.getFileSystem(spark._jsc.hadoopConfiguration()).exists(path):
+            del _STORED[key]
+    if key not in _STORED:
+        ws = Workspace(spark, "lake")
+        _STORED[key] = (f"{ws.root}/{name}", ws.keep(make(), name).schema)
+    path, schema = _STORED[key]
+    return spark.read.schema(schema).parquet(path)
+
+
+def files(spark: SparkSession, d: str) -> DataFrame:
+    """The typeset files."""
+    return stored(spark, d, "files", lambda: corpus.typeset(spark, d))
+
+
 def ledger(spark: SparkSession, d: str, options: extract.ExtractOptions = extract.ExtractOptions()) -> DataFrame:
-    return extract.judge(corpus.typeset(spark, d), options)
+    """Every passage's verdict; that of the standard options is stored, without the passage's source."""
+    if options != extract.ExtractOptions():
+        return extract.judge(files(spark, d), options)
+    return stored(spark, d, "ledger", lambda: extract.judge(files(spark, d)).drop("raw"))
 
 
 def examples(spark: SparkSession, d: str, options: extract.ExtractOptions = extract.ExtractOptions()) -> DataFrame:
-    return extract.examples_of(ledger(spark, d, options), options)
+    if options != extract.ExtractOptions():
+        return extract.examples_of(ledger(spark, d, options), options)
+    return stored(spark, d, "examples", lambda: extract.examples_of(ledger(spark, d)))
+
+
+def unique_examples(spark: SparkSession, d: str) -> DataFrame:
+    """One row for each (book, utt_id)."""
+    return mint.dedup(examples(spark, d))
+
+
+def mentions(spark: SparkSession, d: str) -> DataFrame:
+    """Concepts that the recogniser finds, before any blacklist."""
+    return stored(spark, d, "mentions", lambda: concepts.recognise(examples(spark, d), concepts.gazetteer(spark, d)))
+
+
+def closure(spark: SparkSession, d: str) -> DataFrame:
+    """(concept, ancestor, depth) above all mentioned concepts, before the ancestors' blacklist."""
+    return stored(spark, d, "closure", lambda: concepts.superclass_closure(spark, concepts.edges(spark, d), mentions(spark, d).select("concept")))
+
+
+def linked(spark: SparkSession, d: str, options: langlink.LinkOptions = langlink.LinkOptions()) -> DataFrame:
+    """Examples with their language; those of the standard options are stored."""
+    make = lambda: langlink.link_languages(examples(spark, d), corpus.books(spark, d), langlink.catalogue(spark, d), options)
+    return make() if options != langlink.LinkOptions() else stored(spark, d, "linked", make)
+
+
+def enriched(spark: SparkSession, d: str) -> DataFrame:
+    """Examples with language, category labels, concepts and ancestors as columns: what is exported and searched."""
+    make = lambda: export.enrich(linked(spark, d), langlink.catalogue(spark, d), concepts.drop_mentions(mentions(spark, d)), concepts.prune_ancestors(closure(spark, d)), corpus.books(spark, d))
+    return stored(spark, d, "enriched", make)
+
+
+_INDEXES: dict[tuple, search.Index] = {}
+
+
+def stored_index(spark: SparkSession, d: str) -> search.Index:
+    """The index of all examples by ``id`` (doc_id-ordinal), stored like the other tables of the lake."""
+    key = (spark.sparkContext.applicationId, d, _state(spark, d))
+    if key not in _INDEXES:
+        _INDEXES[key] = search.write_index(search.build_index(keyed(spark, d), "id", ["source_line", "translation"]), Workspace(spark, "lake"))
+    return _INDEXES[key]
+
+
+def keyed(spark: SparkSession, d: str) -> DataFrame:
+    """Enriched examples with a key for search."""
+    return enriched(spark, d).withColumn("id", F.concat_ws("-", "doc_id", "ordinal"))
 
 
-def stored_examples(spark: SparkSession, d: str) -> DataFrame:
-    """Examples written once, for queries that read them more than once."""
-    return Workspace(spark, "examples").keep(examples(spark, d), "examples")
+def unique_enriched(spark: SparkSession, d: str) -> DataFrame:
+    return stored(spark, d, "unique", lambda: mint.dedup(enriched(spark, d)))
 
 
-#: Passages p(book, doc_id, line_no, line, k, w) and retained examples ex(…, ordinal, src, g, gls, trn, note).
+#: Passages p(book, doc_id, line_no, line, k, w) and retained examples ex(…, ordinal, src, g, trn, about, thing, note);
+#: ``about`` is what the typesetter meant, ``thing`` what a recogniser without inflection finds.
 LINES = r"""
 lines AS (
   SELECT source AS book, doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS line_no FROM documents),
-p AS (SELECT *, CAST((31 * doc_id + 7 * line_no) % 20 AS INTEGER) AS k, string_split(line, ' ')[1:12] AS w FROM lines)"""
+p AS (SELECT *, CAST((31 * doc_id + 7 * line_no) % 20 AS INTEGER) AS k, string_split(line, ' ') AS w FROM lines)"""
 
 LEDGER = LINES + r""",
 led AS (
@@ -41,12 +126,13 @@ e0 AS (SELECT book, doc_id, line_no, ordinal, k, w, array_to_string(w, ' ') AS s
 e1 AS (
   SELECT *, list_transform(range(1, len(w) + 1), lambda j: struct_pack(
       b := CASE WHEN regexp_replace(w[j], '[^\p{L}]', '', 'g') = '' THEN 'x' ELSE lower(regexp_replace(w[j], '[^\p{L}]', '', 'g')) END,
-      m := (j - 1 + length(w[j])) % 6)) AS bm FROM e0),
+      m := CASE WHEN (j - 1 + length(w[j])) % 6 = 5 AND length(w[j]) % 7 = 0 THEN 6 ELSE (j - 1 + length(w[j])) % 6 END)) AS bm FROM e0),
 ex AS (
   SELECT e1.*, substr(sha256(src), 1, 10) AS utt_id,
-         list_transform(bm, lambda x: CASE x.m WHEN 0 THEN x.b || '=DEF' WHEN 1 THEN 'PL' WHEN 2 THEN x.b || '-3SG.NOM' WHEN 5 THEN x.b || '.PST' ELSE x.b END) AS g,
-         CASE (doc_id + line_no) % 9 WHEN 0 THEN 'They don''t see the ' || p_name || '.' WHEN 1 THEN 'Nothing more was said.' ELSE 'They saw the ' || p_name || ' today.' END AS trn,
-         CASE (doc_id + line_no) % 9 WHEN 1 THEN NULL ELSE p_name END AS thing,
+         list_transform(bm, lambda x: CASE x.m WHEN 0 THEN x.b || '=DEF' WHEN 1 THEN 'PL' WHEN 2 THEN x.b || '-3SG.NOM' WHEN 5 THEN x.b || '.PST' WHEN 6 THEN x.b || '.EVIT' ELSE x.b END) AS g,
+         CASE (doc_id + line_no) % 9 WHEN 0 THEN 'They don''t see the ' || p_name || '.' WHEN 1 THEN 'Nothing more was said.' WHEN 2 THEN 'They saw the ' || p_name || 's today.' ELSE 'They saw the ' || p_name || ' today.' END AS trn,
+         CASE (doc_id + line_no) % 9 WHEN 1 THEN NULL ELSE p_name END AS about,
+         CASE (doc_id + line_no) % 9 WHEN 1 THEN NULL WHEN 2 THEN 'class:' || split_part(p_name, ' ', 1) ELSE p_name END AS thing,
          CASE (3 * doc_id + line_no) % 5 WHEN 0 THEN n_name WHEN 1 THEN substr(n_name, 2) WHEN 2 THEN n_name || '/' || ['AUTOMOBILE', 'BUILDING', 'FURNITURE', 'HOUSEHOLD', 'MACHINERY'][doc_id % 5 + 1] WHEN 4 THEN 'Unrecorded speech' END AS note,
          CASE WHEN k = 8 OR line_no % 4 = 0 THEN book END AS citation
   FROM e1 JOIN parts ON p_partkey = (7 * doc_id + line_no) % 200 JOIN nation ON n_nationkey = (doc_id + line_no) % 25)"""

@@ -11,7 +11,7 @@ from ..sources import corpus
 from ..sources.io import load, register_views, write_snapshot
 from ..sources.workspace import Workspace
 from ..streaming import stream
-from .base import EXAMPLES, LEDGER, LINES, UNIQUE, examples, ledger
+from .base import EXAMPLES, LEDGER, LINES, UNIQUE, examples, files, ledger, unique_examples
 from .surface import _checkpoint
 
 QUERIES, ORACLES = {}, {}
@@ -147,7 +147,7 @@ def udf_bootstrap(spark, d):
 def udtf_passages(spark, d):
     """Passages counted by the SQL table function; the native locator is the main path."""
     spark.udtf.register("parse_passages", udf.passages_udtf())
-    corpus.typeset(spark, d).select("doc_id", "content").createOrReplaceTempView("igt_files")
+    files(spark, d).select("doc_id", "content").createOrReplaceTempView("igt_files")
     return spark.sql("SELECT doc_id, count(*) AS n FROM igt_files, LATERAL parse_passages(content) GROUP BY doc_id")
 
 
@@ -180,7 +180,7 @@ def addressable_ratio(spark, d):
 def snapshot_drift(spark, d):
     """Two snapshots of the examples, written and compared: one lacks IDs in f, the other IDs in 0."""
     ws = Workspace(spark, "snapshots")
-    rows = mint.dedup(examples(spark, d)).select("book", "utt_id", "source_line", "translation")
+    rows = unique_examples(spark, d).select("book", "utt_id", "source_line", "translation")
     for version, test in (("v1", "utt_id NOT LIKE 'f%'"), ("v2", "utt_id NOT LIKE '0%'")):
         write_snapshot(rows.where(test), f"{ws.root}/{version}", version=version, buckets=4)
     a, b = (spark.read.parquet(f"{ws.root}/{v}").select("book", "utt_id", "source_line", "translation") for v in ("v1", "v2"))
@@ -195,7 +195,7 @@ def search_visible(spark, d):
     return rows.agg(F.count(F.lit(1)).alias("n"), F.count_if((F.col("doc_id") % 3 != 0) | (F.col("doc_id") % 2 == 0)).alias("own"))
 
 
-@query("WITH" + EXAMPLES + " SELECT replace(trn, 'anvil', '<em>anvil</em>') AS marked, count(*) AS n FROM ex WHERE contains(trn, 'anvil') GROUP BY 1")
+@query("WITH" + EXAMPLES + " SELECT regexp_replace(trn, '\\banvil\\b', '<em>anvil</em>', 'g') AS marked, count(*) AS n FROM ex WHERE contains(trn, 'anvil') GROUP BY 1")
 def search_highlight(spark, d):
     rows = examples(spark, d).where(F.contains("translation", F.lit("anvil")))
     return rows.groupBy(search.highlight(F.col("translation"), ["anvil"]).alias("marked")).agg(F.count(F.lit(1)).alias("n"))
@@ -222,9 +222,9 @@ def concept_mentions(spark, d):
 def stream_running_ratio(spark, d):
     """Per-book ratios kept in state while files arrive in three parts; the last update of each book."""
     ws = Workspace(spark, "running")
-    files = corpus.typeset(spark, d)
+    tex_files = files(spark, d)
     for i in range(3):
-        ws.keep(files.where(F.col("doc_id") % 3 == i), f"in/part={i}")
+        ws.keep(tex_files.where(F.col("doc_id") % 3 == i), f"in/part={i}")
     src = stream.read_stream(spark, f"{ws.root}/in/*", stream.FILES, files_per_trigger=100)
     out = stream.run_available(stream.running_ratio(extract.judge(src)), "igt_running", _checkpoint(spark, "running"), "update")
     last = out.groupBy("book").agg(F.max_by(F.struct("commands", "retained", "ratio"), "commands").alias("x"))
@@ -235,7 +235,7 @@ def stream_running_ratio(spark, d):
 def stream_link(spark, d):
     """Examples as they arrive, joined with a static table of names."""
     ws = Workspace(spark, "link")
-    ws.keep(corpus.typeset(spark, d), "in/part=0")
+    ws.keep(files(spark, d), "in/part=0")
     src = stream.read_stream(spark, f"{ws.root}/in/*", stream.FILES, files_per_trigger=100)
     names = load(spark, d, "nation").select(F.col("n_name").alias("name"), F.col("n_nationkey").alias("code"))
     linked = stream.stream_link(stream.stream_extract(src).where("lang_name_raw IS NOT NULL"), names).select(F.col("code").isNotNull().alias("code_found"))
@@ -246,7 +246,7 @@ def stream_link(spark, d):
 def stream_upsert(spark, d):
     """Files to a folder by batches that replace themselves when run again; then one row an ID."""
     ws = Workspace(spark, "upsert")
-    ws.keep(corpus.typeset(spark, d), "in/part=0")
+    ws.keep(files(spark, d), "in/part=0")
     src = stream.read_stream(spark, f"{ws.root}/in/*", stream.FILES, files_per_trigger=100)
     rows = stream.stream_extract(src).select("book", "utt_id", "doc_id", "ordinal")
     rows.writeStream.foreachBatch(stream.upsert_sink(f"{ws.root}/out")).option("checkpointLocation", _checkpoint(spark, "upsert")).trigger(availableNow=True).start().awaitTermination()

@@ -9,7 +9,7 @@ from ..functions import mint, tex
 from ..operators import baselines, concepts, evaluate, export, extract, glosses, harvest, langlink, search
 from ..sources import corpus
 from ..sources.io import load
-from .base import EXAMPLES, LEDGER, LINES, UNIQUE, examples, ledger, stored_examples
+from .base import EXAMPLES, LEDGER, LINES, UNIQUE, closure, enriched, examples, files, keyed, ledger, linked, mentions, stored_index, unique_enriched, unique_examples
 
 QUERIES, ORACLES = {}, {}
 
@@ -47,16 +47,16 @@ def harvest_inventory(spark, d):
 
 @query("SELECT source AS book, count(*) AS n_files, 'chapter' AS kind FROM documents GROUP BY source")
 def harvest_usable(spark, d):
-    files = corpus.typeset(spark, d)
-    kinds = files.groupBy("book").agg(F.max(harvest.classify_path(F.col("path"))).alias("kind"))
-    return harvest.usable_books(files).join(kinds, "book")
+    tex_files = files(spark, d)
+    kinds = tex_files.groupBy("book").agg(F.max(harvest.classify_path(F.col("path"))).alias("kind"))
+    return harvest.usable_books(tex_files).join(kinds, "book")
 
 
 # ---- extraction
 
 @query("WITH" + LEDGER + " SELECT book, count(*) AS n_commands FROM led GROUP BY book")
 def gloss_commands(spark, d):
-    return corpus.typeset(spark, d).groupBy("book").agg(F.sum(extract.count_gloss_commands(F.col("content"))).alias("n_commands"))
+    return files(spark, d).groupBy("book").agg(F.sum(extract.count_gloss_commands(F.col("content"))).alias("n_commands"))
 
 
 @query("WITH" + LEDGER + " SELECT verdict, count(*) AS n FROM led GROUP BY verdict")
@@ -66,14 +66,7 @@ def verdicts_by_reason(spark, d):
 
 @query("WITH" + UNIQUE + " SELECT book, utt_id, doc_id, CAST(ordinal AS INTEGER) AS ordinal, src AS source_line, array_to_string(g, ' ') AS gloss_line, trn AS translation, citation, n_repeats FROM uq")
 def examples_extracted(spark, d):
-    return mint.dedup(examples(spark, d)).select("book", "utt_id", "doc_id", "ordinal", "source_line", "gloss_line", "translation", "citation", "n_repeats")
-
-
-@query(ORACLES["examples_extracted"].replace("[1:12] AS w", " AS w"))
-def examples_whole_lines(spark, d):
-    """``examples_extracted`` from lines typeset to their last word."""
-    rows = extract.extract_examples(corpus.typeset(spark, d, None))
-    return rows.select("book", "utt_id", "doc_id", "ordinal", "source_line", "gloss_line", "translation", "citation", "n_repeats")
+    return unique_examples(spark, d).select("book", "utt_id", "doc_id", "ordinal", "source_line", "gloss_line", "translation", "citation", "n_repeats")
 
 
 def _variant(name, **k):
@@ -177,10 +170,15 @@ def review_confusion(spark, d):
     return evaluate.confusion(_with_gold(spark, d), evaluate.is_retained(), F.col("gold"))
 
 
-@query()
+@query("WITH" + LEDGER + """,
+bk AS (SELECT list(DISTINCT book ORDER BY book) AS b FROM led),
+dr AS (SELECT b[CAST(CAST('0x' || substr(sha256('review|0|' || i), 1, 8) AS BIGINT) % len(b) AS INTEGER) + 1] AS book FROM bk, range(0, 100) r(i)),
+qt AS (SELECT book, count(*) AS quota FROM dr GROUP BY book),
+rk AS (SELECT book, doc_id, CAST(ordinal AS INTEGER) AS ordinal, verdict, k NOT IN (0, 1, 2, 7) AS gold, row_number() OVER (PARTITION BY book ORDER BY sha256('review|' || book || '|' || doc_id || '|' || ordinal)) AS r FROM led)
+SELECT book, doc_id, ordinal, verdict, gold FROM rk JOIN qt USING (book) WHERE r <= quota""")
 def review_sample(spark, d):
-    """A two-stage sample of 100 passages with what a reviewer would say."""
-    return evaluate.two_stage_sample(_with_gold(spark, d), 100, "review")
+    """A two-stage sample of 100 passages with what a reviewer would say; the SQL holds where no book is exhausted."""
+    return evaluate.two_stage_sample(_with_gold(spark, d), 100, "review").select("book", "doc_id", "ordinal", "verdict", "gold")
 
 
 @query("WITH" + LEDGER + " SELECT book, doc_id, CAST(ordinal AS INTEGER) AS ordinal, verdict, k NOT IN (0, 1, 2, 7) AS gold FROM led ORDER BY sha256('review|' || book || '|' || doc_id || '|' || ordinal), book, doc_id, ordinal LIMIT 100")
@@ -209,7 +207,7 @@ x AS (SELECT digits, book, substr(sha256(src), 1, digits) AS id, src, count(*) A
 y AS (SELECT digits, book, id, sum(n) AS n, count(*) AS texts FROM x GROUP BY 1, 2, 3)
 SELECT digits, sum(n)::BIGINT AS n_rows, count(*) AS n_ids, sum(n - texts)::BIGINT AS repeats, sum(texts - 1)::BIGINT AS collisions FROM y GROUP BY digits""")
 def id_collisions(spark, d):
-    rows = stored_examples(spark, d).select("book", "source_line")
+    rows = examples(spark, d).select("book", "source_line")
     out = None
     for k in (2, 3, 4, 10):
         one = mint.audit_ids(rows, k).select(F.lit(k).alias("digits"), "*")
@@ -241,10 +239,6 @@ linked AS (
 LINKED = EXAMPLES + _CATALOGUE
 
 
-def linked(spark, d, options=langlink.LinkOptions(), rows=None):
-    return langlink.link_languages(stored_examples(spark, d) if rows is None else rows, corpus.books(spark, d), langlink.catalogue(spark, d), options)
-
-
 @query("WITH" + LINKED + " SELECT method, level, count(*) AS n FROM linked GROUP BY method, level")
 def lang_link_methods(spark, d):
     return linked(spark, d).groupBy(F.col("lang.method").alias("method"), F.col("lang.level").alias("level")).agg(F.count(F.lit(1)).alias("n"))
@@ -280,9 +274,9 @@ SELECT stage, count(*) FILTER (method = 'exact' OR (s >= 2 AND method = 'title')
 FROM linked, (VALUES ('1_exact', 1), ('2_title', 2), ('3_partial_single', 3), ('4_one_language', 4)) v(stage, s) GROUP BY stage""")
 def lang_ablation(spark, d):
     """Examples linked as stages of the cascade are added."""
-    out, rows = None, stored_examples(spark, d)
+    out = None
     for name, k in STAGES.items():
-        one = linked(spark, d, langlink.LinkOptions(**k), rows).agg(F.count_if(F.col("lang.method") != "none").alias("n_linked")).select(F.lit(name).alias("stage"), "n_linked")
+        one = linked(spark, d, langlink.LinkOptions(**k)).agg(F.count_if(F.col("lang.method") != "none").alias("n_linked")).select(F.lit(name).alias("stage"), "n_linked")
         out = one if out is None else out.unionAll(one)
     return out
 
@@ -302,11 +296,11 @@ def lang_codes(spark, d):
 
 _LABELS = EXAMPLES + r""",
 lab AS (
-  SELECT book, doc_id, ordinal, unnest(list_concat(CASE x.m WHEN 0 THEN ['DEF'] WHEN 1 THEN ['PL'] WHEN 2 THEN ['3', 'SG', 'NOM'] WHEN 5 THEN ['PST'] ELSE [] END, [])) AS label
+  SELECT book, doc_id, ordinal, unnest(list_concat(CASE x.m WHEN 0 THEN ['DEF'] WHEN 1 THEN ['PL'] WHEN 2 THEN ['3', 'SG', 'NOM'] WHEN 5 THEN ['PST'] WHEN 6 THEN ['EVIT'] ELSE [] END, [])) AS label
   FROM (SELECT book, doc_id, ordinal, unnest(bm) AS x FROM ex))"""
 
 
-@query("WITH" + _LABELS + " SELECT label, true AS known, count(DISTINCT (doc_id, ordinal)) AS n_examples, count(*) AS n_tokens FROM lab GROUP BY label")
+@query("WITH" + _LABELS + " SELECT label, label <> 'EVIT' AS known, count(DISTINCT (doc_id, ordinal)) AS n_examples, count(*) AS n_tokens FROM lab GROUP BY label")
 def lgr_counts(spark, d):
     return glosses.abbreviation_stats(examples(spark, d))
 
@@ -343,19 +337,30 @@ wrong AS (SELECT book, doc_id, ordinal, w, 'title:song' AS concept FROM ex WHERE
 links AS (SELECT book, doc_id, ordinal, w, concept, false AS inherited FROM dir UNION ALL SELECT book, doc_id, ordinal, w, ancestor, true FROM dir JOIN good USING (concept))"""
 
 
-def links(spark, d, options=concepts.ConceptOptions(), rows=None):
-    return concepts.concept_links(spark, examples(spark, d) if rows is None else rows, concepts.gazetteer(spark, d), concepts.edges(spark, d), options)
+def links(spark, d, options=concepts.ConceptOptions()):
+    """Links after both blacklists, or as the options say, from the stored mentions and closure."""
+    direct = concepts.drop_mentions(mentions(spark, d)) if options.mention_blacklist else mentions(spark, d)
+    direct = direct.select("book", "doc_id", "ordinal", "concept")
+    if not options.hierarchy:
+        return direct.withColumn("inherited", F.lit(False))
+    above = concepts.prune_ancestors(closure(spark, d)) if options.ancestor_blacklist else closure(spark, d)
+    up = concepts.attach_parents(direct, above).select("book", "doc_id", "ordinal", F.col("ancestor").alias("concept"), F.lit(True).alias("inherited"))
+    return direct.withColumn("inherited", F.lit(False)).unionAll(up)
+
+
+def _counts(spark, d):
+    return concepts.concept_counts(concepts.drop_mentions(mentions(spark, d)), concepts.prune_ancestors(closure(spark, d)))
 
 
 @query(_CLOSED + " SELECT inherited, count(*) AS tokens, count(DISTINCT concept) AS types FROM links GROUP BY inherited")
 def concept_tokens_types(spark, d):
     """Direct links, and those inherited from superclasses."""
-    return links(spark, d).groupBy("inherited", "concept").agg(F.count(F.lit(1)).alias("n")).groupBy("inherited").agg(F.sum("n").alias("tokens"), F.count(F.lit(1)).alias("types"))
+    return _counts(spark, d).groupBy("inherited").agg(F.sum("n").alias("tokens"), F.count(F.lit(1)).alias("types"))
 
 
 @query(_CLOSED + " SELECT concept, count(*) AS n FROM links GROUP BY concept ORDER BY n DESC, concept LIMIT 20")
 def concept_top(spark, d):
-    return concepts.top_concepts(links(spark, d), 20)
+    return _counts(spark, d).groupBy("concept").agg(F.sum("n").alias("n")).orderBy(F.desc("n"), "concept").limit(20)
 
 
 @query("WITH RECURSIVE" + EDGES + " SELECT concept, ancestor FROM good WHERE starts_with(concept, 'part/')")
@@ -378,22 +383,27 @@ UNION ALL SELECT '3_hierarchy', count(*), count(DISTINCT concept) FROM full_
 UNION ALL SELECT '4_both', count(*), count(DISTINCT concept) FROM links""")
 def concept_ablation(spark, d):
     out = None
-    rows = stored_examples(spark, d)
     for name, k in CONCEPT_STAGES.items():
-        one = concepts.concept_stats(links(spark, d, concepts.ConceptOptions(**k), rows)).select(F.lit(name).alias("stage"), "tokens", "types")
+        one = concepts.concept_stats(links(spark, d, concepts.ConceptOptions(**k))).select(F.lit(name).alias("stage"), "tokens", "types")
         out = one if out is None else out.unionAll(one)
     return out
 
 
-@query("WITH RECURSIVE" + EDGES + """
-SELECT kind, count(*) AS n FROM (
-  SELECT 'misuse' AS kind FROM edges WHERE parent = 'bad'
-  UNION ALL SELECT 'upper_chain' FROM edges WHERE child IN ('artifact', 'object', 'entity')
-  UNION ALL SELECT 'conjunct' FROM edges WHERE child LIKE '% %' AND parent = split_part(child, ' ', 2)
-  UNION ALL SELECT 'economic' FROM (SELECT DISTINCT parent FROM edges WHERE starts_with(parent, 'type:'))
-  UNION ALL SELECT 'regional' FROM (SELECT DISTINCT parent FROM edges WHERE starts_with(parent, 'brand:'))) GROUP BY kind""")
+@query("WITH RECURSIVE" + EDGES + """,
+su AS (SELECT DISTINCT child, parent FROM edges WHERE kind = 'subclass' AND child <> parent),
+pl AS (SELECT * FROM su WHERE NOT starts_with(parent, 'type:') AND NOT starts_with(parent, 'brand:')),
+o AS (SELECT child, count(*) AS n FROM pl GROUP BY child), i AS (SELECT parent, count(*) AS n FROM pl GROUP BY parent),
+mu AS (SELECT a.child, a.parent FROM pl a JOIN pl b ON a.child = b.parent AND a.parent = b.child),
+nm AS (SELECT child, split_part(child, ' ', 1) AS a, split_part(child, ' ', 2) AS b FROM pl WHERE len(string_split(child, ' ')) = 2 AND parent = split_part(child, ' ', 2))
+SELECT kind, concept, count(*) AS n FROM (
+  SELECT 'misuse' AS kind, child AS concept FROM mu
+  UNION ALL SELECT 'misuse', pl.child FROM pl JOIN o ON o.child = pl.child AND o.n > 1 JOIN i ON i.parent = pl.parent AND i.n = 1 WHERE pl.parent NOT IN (SELECT child FROM o)
+  UNION ALL SELECT 'upper_chain', pl.child FROM pl JOIN o ON o.child = pl.child AND o.n = 1 JOIN i ON i.parent = pl.parent AND i.n = 1 WHERE pl.child NOT IN (SELECT child FROM mu)
+  UNION ALL SELECT 'conjunct', child FROM nm WHERE a IN (SELECT a FROM nm GROUP BY a HAVING count(*) > 1) AND b IN (SELECT b FROM nm GROUP BY b HAVING count(*) > 1)
+  UNION ALL SELECT DISTINCT 'economic', parent FROM su WHERE starts_with(parent, 'type:')
+  UNION ALL SELECT DISTINCT 'regional', parent FROM su WHERE starts_with(parent, 'brand:')) GROUP BY kind, concept""")
 def concept_suspects(spark, d):
-    return concepts.suspect_ancestors(concepts.edges(spark, d)).groupBy("kind").agg(F.count(F.lit(1)).alias("n"))
+    return concepts.suspect_ancestors(concepts.edges(spark, d)).groupBy("kind", "concept").agg(F.count(F.lit(1)).alias("n"))
 
 
 @query(_CLOSED + """,
@@ -402,8 +412,8 @@ root AS (SELECT DISTINCT doc_id, ordinal, concept FROM links WHERE concept IN ('
 SELECT label, count(*) FILTER (concept = 'tool') AS tool, count(*) FILTER (concept = 'device') AS device FROM lab JOIN root USING (doc_id, ordinal) GROUP BY label""")
 def feature_crosstab(spark, d):
     """Category labels against two kinds of participants."""
-    rows = stored_examples(spark, d)
-    return concepts.feature_crosstab(rows, links(spark, d, rows=rows), ["tool", "device"], ["DEF", "PL", "NOM", "PST"])
+    rows = examples(spark, d)
+    return concepts.feature_crosstab(rows, links(spark, d), ["tool", "device"], ["DEF", "PL", "NOM", "PST"])
 
 
 @query(_CLOSED + """,
@@ -411,8 +421,8 @@ c AS (SELECT CASE WHEN CAST(substr(book, 4) AS INTEGER) % 2 = 0 THEN 'grammar' E
 l AS (SELECT CASE WHEN CAST(substr(book, 4) AS INTEGER) % 2 = 0 THEN 'grammar' ELSE 'topical' END AS kind, count(*) AS n FROM links GROUP BY 1)
 SELECT kind, c.n AS n_examples, l.n AS n_links, round(l.n / c.n, 6) AS density FROM c JOIN l USING (kind)""")
 def concept_density(spark, d):
-    rows = stored_examples(spark, d)
-    return concepts.concept_density(rows, links(spark, d, rows=rows), corpus.books(spark, d))
+    rows = examples(spark, d)
+    return concepts.concept_density(rows, links(spark, d), corpus.books(spark, d))
 
 
 @query(_CLOSED + """
@@ -420,89 +430,172 @@ SELECT CAST(least(floor((n_words - 1) / 3), 3) AS INTEGER) AS bucket, count(*) A
   SELECT len(w) AS n_words, CASE WHEN thing IS NOT NULL THEN 1 ELSE 0 END AS has FROM ex) GROUP BY 1""")
 def concepts_by_length(spark, d):
     """Whether longer examples hold more concepts: by words, in steps of three."""
-    rows = stored_examples(spark, d)
+    rows = examples(spark, d)
     u = rows.select("doc_id", "ordinal", "n_words")
-    l = links(spark, d, concepts.ConceptOptions(hierarchy=False), rows).groupBy("doc_id", "ordinal").agg(F.count(F.lit(1)).alias("n"))
+    l = links(spark, d, concepts.ConceptOptions(hierarchy=False)).groupBy("doc_id", "ordinal").agg(F.count(F.lit(1)).alias("n"))
     return u.join(l, ["doc_id", "ordinal"], "left").groupBy(F.least(F.floor((F.col("n_words") - 1) / 3), F.lit(3)).cast("int").alias("bucket")).agg(F.count(F.lit(1)).alias("n_examples"), F.sum(F.coalesce("n", F.lit(0))).alias("n_concepts"))
 
 
 @query(_CLOSED + """,
-g AS (SELECT doc_id, ordinal, concept FROM dir), l AS (SELECT doc_id, ordinal, concept FROM dir UNION SELECT doc_id, ordinal, concept FROM wrong)
+g AS (SELECT doc_id, ordinal, about AS concept FROM ex WHERE about IS NOT NULL), l AS (SELECT doc_id, ordinal, concept FROM dir UNION SELECT doc_id, ordinal, concept FROM wrong)
 SELECT count(*) FILTER (g.concept IS NOT NULL AND l.concept IS NOT NULL) AS correct, count(*) FILTER (g.concept IS NULL) AS wrong, count(*) FILTER (l.concept IS NULL) AS missed
 FROM l FULL JOIN g ON l.doc_id = g.doc_id AND l.ordinal = g.ordinal AND l.concept = g.concept""")
 def concept_accuracy(spark, d):
-    """Attributions without the blacklist against those that the typesetter put there."""
-    raw = concepts.recognise(stored_examples(spark, d), concepts.gazetteer(spark, d))
-    gold = concepts.drop_mentions(raw)
-    return evaluate.concept_accuracy(raw, gold)
+    """Attributions without the blacklist against what the typesetter's rule says the translation is about.
+
+    Contractions that are titles are wrong; inflected names are missed and part of them is taken instead.
+    """
+    k = corpus.passage_class(F.col("doc_id"), F.col("i"))
+    docs = load(spark, d, "documents").select("doc_id", F.filter(F.sequence(F.lit(1), F.size(F.split("text", "\n"))), lambda i: corpus.passage_class(F.col("doc_id"), i) != 4).alias("ls"))
+    numbered = docs.select("doc_id", F.posexplode("ls").alias("ordinal", "i")).where(~k.isin(0, 1, 2, 3, 5, 7)).select("doc_id", "ordinal", F.col("i").alias("line_no"))
+    gold = corpus.gold_concepts(spark, d).join(numbered, ["doc_id", "line_no"])
+    return evaluate.concept_accuracy(mentions(spark, d), gold)
 
 
 # ---- representation
 
-@query("WITH" + UNIQUE + " SELECT book, utt_id, src AS source_line, trn AS translation, CAST(len(w) AS INTEGER) AS n_words, array_to_string(g, '¦') AS glosses, citation, 'CC-BY-4.0' AS license FROM uq")
+#: Examples with what they are linked to, and one row of each ID.
+ENRICHED = "WITH RECURSIVE" + EXAMPLES + _CATALOGUE + "," + EDGES + r""",
+anc AS (SELECT concept, list_sort(list(DISTINCT ancestor)) AS up FROM good WHERE concept IN (SELECT thing FROM ex) GROUP BY concept),
+en AS (
+  SELECT linked.*, cat.name AS lang_name, CASE WHEN thing IS NULL THEN []::VARCHAR[] ELSE [thing] END AS concepts, coalesce(up, []::VARCHAR[]) AS ancestors,
+         list_sort(list_distinct(flatten(list_transform(bm, lambda x: CASE x.m WHEN 0 THEN ['DEF'] WHEN 1 THEN ['PL'] WHEN 2 THEN ['3', 'SG', 'NOM'] WHEN 5 THEN ['PST'] ELSE []::VARCHAR[] END)))) AS labels,
+         len(list_filter(bm, lambda x: x.m = 6)) AS n_unknown, CASE WHEN book = 'src13' THEN 'CC-BY-NC-4.0' ELSE 'CC-BY-4.0' END AS license
+  FROM linked LEFT JOIN cat ON cat.code = linked.code LEFT JOIN anc ON anc.concept = thing),
+ue AS (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY book, utt_id ORDER BY doc_id, ordinal) AS first_of FROM en) WHERE first_of = 1)"""
+_JOINED = "array_to_string(labels, '¦') AS labels, array_to_string(concepts, '¦') AS concepts, array_to_string(ancestors, '¦') AS ancestors"
+
+
+@query(ENRICHED + f" SELECT book, utt_id, src AS source_line, trn AS translation, CAST(len(w) AS INTEGER) AS n_words, array_to_string(g, '¦') AS glosses, citation, license, code AS lang_code, lang_name, {_JOINED} FROM ue")
 def plain_json_rows(spark, d):
     """Plain JSON written and parsed again."""
-    rows = export.to_plain_json(mint.dedup(examples(spark, d)))
-    j = rows.select(F.from_json("json", "book STRING, utt_id STRING, source_line STRING, translation STRING, words ARRAY<STRUCT<pos: INT, form: STRING, gloss: STRING>>, citation STRING, license STRING").alias("j"))
-    return j.select("j.book", "j.utt_id", "j.source_line", "j.translation", F.size("j.words").alias("n_words"), F.array_join(F.col("j.words.gloss"), "¦").alias("glosses"), "j.citation", "j.license")
+    rows = export.to_plain_json(unique_enriched(spark, d))
+    schema = "book STRING, utt_id STRING, source_line STRING, translation STRING, words ARRAY<STRUCT<pos: INT, form: STRING, gloss: STRING>>, citation STRING, license STRING, lang_code STRING, lang_name STRING, labels ARRAY<STRING>, concepts ARRAY<STRING>, ancestors ARRAY<STRING>"
+    j = rows.select(F.from_json("json", schema).alias("j"))
+    lists = [F.array_join(f"j.{c}", "¦").alias(c) for c in ("labels", "concepts", "ancestors")]
+    return j.select("j.book", "j.utt_id", "j.source_line", "j.translation", F.size("j.words").alias("n_words"), F.array_join(F.col("j.words.gloss"), "¦").alias("glosses"), "j.citation", "j.license", "j.lang_code", "j.lang_name", *lists)
 
 
-@query("WITH" + UNIQUE + " SELECT book, utt_id, trn AS translation, array_to_string(w, '¦') AS forms, array_to_string(g, '¦') AS glosses FROM uq")
+@query(ENRICHED + f" SELECT book, utt_id, trn AS translation, array_to_string(w, '¦') AS forms, array_to_string(g, '¦') AS glosses, code AS lang_code, {_JOINED} FROM ue")
 def linked_json_rows(spark, d):
     """Linked JSON written and read back."""
-    back = export.linked_json_to_utterances(export.to_linked_json(mint.dedup(examples(spark, d))))
-    return back.select("book", "utt_id", "translation", F.array_join(F.col("words.form"), "¦").alias("forms"), F.array_join(F.col("words.gloss"), "¦").alias("glosses"))
+    back = export.linked_json_to_utterances(export.to_linked_json(unique_enriched(spark, d)))
+    lists = [F.array_join(c, "¦").alias(c) for c in ("labels", "concepts", "ancestors")]
+    return back.select("book", "utt_id", "translation", F.array_join(F.col("words.form"), "¦").alias("forms"), F.array_join(F.col("words.gloss"), "¦").alias("glosses"), "lang_code", *lists)
 
 
-@query("WITH" + UNIQUE + f""",
-n AS (SELECT count(*) AS u, sum(len(w))::BIGINT AS w FROM uq)
-SELECT 'http://www.w3.org/1999/02/22-rdf-syntax-ns#type' AS p, 2 * u AS n FROM n
-UNION ALL SELECT 'http://www.w3.org/2000/01/rdf-schema#label', 2 * w FROM n
-UNION ALL SELECT 'http://purl.org/dc/terms/license', u FROM n
-UNION ALL SELECT '{BASE}vocab#' || x, u FROM n, (VALUES ('hasTier'), ('translation'), ('book')) v(x)
-UNION ALL SELECT '{BASE}vocab#' || x, w FROM n, (VALUES ('hasWord'), ('position')) v(x)""")
-def quads_counts(spark, d):
-    return export.to_quads(mint.dedup(examples(spark, d))).groupBy("p").agg(F.count(F.lit(1)).alias("n"))
+_QUADS = ENRICHED + f""",
+n AS (SELECT count(*) AS u, sum(len(w))::BIGINT AS w, count(code) AS l, sum(len(labels))::BIGINT AS c, sum(len(concepts))::BIGINT AS d, sum(len(ancestors))::BIGINT AS a FROM ue),
+q AS (
+  SELECT 'http://www.w3.org/1999/02/22-rdf-syntax-ns#type' AS p, 2 * u AS n FROM n
+  UNION ALL SELECT 'http://www.w3.org/2000/01/rdf-schema#label', 2 * w FROM n
+  UNION ALL SELECT 'http://purl.org/dc/terms/license', u FROM n
+  UNION ALL SELECT '{BASE}vocab#language', l FROM n UNION ALL SELECT '{BASE}vocab#category', c FROM n
+  UNION ALL SELECT '{BASE}vocab#concept', d FROM n UNION ALL SELECT '{BASE}vocab#broaderConcept', a FROM n
+  UNION ALL SELECT '{BASE}vocab#' || x, u FROM n, (VALUES ('hasTier'), ('translation'), ('book')) v(x)
+  UNION ALL SELECT '{BASE}vocab#' || x, w FROM n, (VALUES ('hasWord'), ('position')) v(x))"""
 
 
-@query("WITH" + UNIQUE + """
-SELECT book || '-' || utt_id AS "ID", src AS "Primary_Text", array_to_string(w, chr(9)) AS "Analyzed_Word", array_to_string(g, chr(9)) AS "Gloss", trn AS "Translated_Text", book AS "Contribution_ID" FROM uq""")
+@query(_QUADS + " SELECT p, n FROM q")
+def quads_counts(spark, d):
+    return export.to_quads(unique_enriched(spark, d)).groupBy("p").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query(ENRICHED + f""",
+ln AS (
+  SELECT '{BASE}vocab#language' AS p, '{BASE}languoid/' || code AS o FROM ue WHERE code IS NOT NULL
+  UNION ALL SELECT '{BASE}vocab#category', '{BASE}category/' || unnest(labels) FROM ue
+  UNION ALL SELECT '{BASE}vocab#concept', '{BASE}concept/' || replace(unnest(concepts), ' ', '_') FROM ue
+  UNION ALL SELECT '{BASE}vocab#broaderConcept', '{BASE}concept/' || replace(unnest(ancestors), ' ', '_') FROM ue)
+SELECT p, o, count(*) AS n FROM ln GROUP BY p, o""")
+def quads_links(spark, d):
+    """Where the quads link to, and how often."""
+    wanted = [export.PREDICATES[k] for k in ("language", *export.LINKS)]
+    return export.to_quads(unique_enriched(spark, d)).where(F.col("p").isin(wanted)).groupBy("p", "o").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query(_QUADS + " SELECT p, n AS from_utterances, n AS from_json FROM q")
+def linked_json_quads(spark, d):
+    """Quads from linked JSON alone beside those from the examples; a quad counts for both only if it is the same in all parts."""
+    rows = unique_enriched(spark, d)
+    whole = lambda q: q.withColumn("h", F.xxhash64("s", "p", "o", "o_lang", "o_kind", "g")).groupBy("p", "h")
+    a = whole(export.to_quads(rows)).agg(F.count(F.lit(1)).alias("x"))
+    b = whole(export.linked_json_to_quads(export.to_linked_json(rows))).agg(F.count(F.lit(1)).alias("y"))
+    both = a.join(b, ["p", "h"], "full")
+    same = F.col("x") == F.col("y")
+    return both.groupBy("p").agg(F.sum(F.when(same, F.col("x"))).alias("from_utterances"), F.sum(F.when(same, F.col("y"))).alias("from_json"))
+
+
+@query(ENRICHED + """
+SELECT book || '-' || utt_id AS "ID", code AS "Language_ID", src AS "Primary_Text", array_to_string(w, chr(9)) AS "Analyzed_Word", array_to_string(g, chr(9)) AS "Gloss", trn AS "Translated_Text", book AS "Contribution_ID",
+       array_to_string(labels, ' ') AS "Categories", array_to_string(list_transform(concepts, lambda x: replace(x, ' ', '_')), ' ') AS "Concepts" FROM ue""")
 def cldf_examples(spark, d):
-    return export.to_cldf(mint.dedup(examples(spark, d)), corpus.books(spark, d))["examples"].drop("Language_ID")
+    return export.to_cldf(unique_enriched(spark, d), corpus.books(spark, d))["examples"]
+
+
+@query(ENRICHED + """ SELECT code AS "ID", min(lang_name) AS "Name" FROM ue WHERE code IS NOT NULL GROUP BY code""")
+def cldf_languages(spark, d):
+    return export.to_cldf(unique_enriched(spark, d), corpus.books(spark, d))["languages"]
+
+
+@query(ENRICHED + """ SELECT coalesce(lang_name, 'unknown') AS language, license, count(*) AS n FROM ue GROUP BY 1, 2""")
+def cldf_views(spark, d):
+    """The tables as views, joined in SQL as a local user would."""
+    export.cldf_views(spark, export.to_cldf(unique_enriched(spark, d), corpus.books(spark, d)))
+    return spark.sql("""
+        SELECT coalesce(l.Name, 'unknown') AS language, c.License AS license, count(*) AS n
+        FROM cldf_examples e LEFT JOIN cldf_languages l ON l.ID = e.Language_ID JOIN cldf_contributions c ON c.ID = e.Contribution_ID GROUP BY 1, 2""")
 
 
 _ESC = "replace(replace(replace(replace({}, '&', '&amp;'), '<', '&lt;'), '>', '&gt;'), '\"', '&quot;')"
+_HTML = f"""'<article id="' || utt_id || '"><table><tr>' || array_to_string(list_transform(range(1, len(w) + 1), lambda j: '<td><span class="s">' || {_ESC.format('w[j]')} || '</span><br><span class="g">' || {_ESC.format('g[j]')} || '</span></td>'), '')
+  || '</tr></table><p>' || {_ESC.format('trn')} || '</p><footer><a href="{BASE}' || book || '/' || utt_id || '.json">' || book || '</a> ' || license || '</footer></article>'"""
 
 
-@query("WITH" + UNIQUE + f"""
-SELECT book, utt_id, '<article id="' || utt_id || '"><table><tr>' || array_to_string(list_transform(range(1, len(w) + 1), lambda j: '<td><span class="s">' || {_ESC.format('w[j]')} || '</span><br><span class="g">' || {_ESC.format('g[j]')} || '</span></td>'), '')
-  || '</tr></table><p>' || {_ESC.format('trn')} || '</p><footer><a href="{BASE}' || book || '/' || utt_id || '.json">' || book || '</a> CC-BY-4.0</footer></article>' AS html FROM uq""")
+@query(ENRICHED + f" SELECT book, utt_id, {_HTML} AS html FROM ue")
 def html_rows(spark, d):
-    return export.to_html(mint.dedup(examples(spark, d)))
+    return export.to_html(unique_enriched(spark, d))
 
 
 @query("WITH" + UNIQUE + f" SELECT 'ldjson' AS format, '{BASE}src0/' || utt_id || '.jsonld' AS body FROM uq WHERE book = 'src0'")
 def resolve_book_list(spark, d):
-    return export.resolve_book(mint.dedup(examples(spark, d)), "src0", "ld")
+    return export.resolve_book(unique_examples(spark, d), "src0", "ld")
 
 
-@query()
+@query(ENRICHED + f""",
+one AS (SELECT * FROM ue WHERE book = 'src0' ORDER BY utt_id LIMIT 1),
+body AS (SELECT *, '{BASE}' || book || '/' || utt_id AS url, {_HTML} AS html FROM one)
+SELECT 'html' AS format, count(*) AS n, min(sha256(html)) AS h, min(url) AS url FROM body
+UNION ALL SELECT 'json', count(*), min(sha256(src)), min(url) FROM body
+UNION ALL SELECT 'ldjson', count(*), min(sha256(trn)), min(url) FROM body
+UNION ALL SELECT 'quads', min(6 + 4 * len(w) + (code IS NOT NULL)::INTEGER + len(labels) + len(concepts) + len(ancestors)), min(sha256('<' || url || '> <{BASE}vocab#hasTier> <' || url || '#tier> <{BASE}' || book || '> .')), min(url) FROM body
+UNION ALL SELECT 'error', 1, sha256('unknown ending: pdf'), min(url) FROM body""")
 def resolve_formats(spark, d):
-    """The four representations of one book's first example."""
-    rows = mint.dedup(stored_examples(spark, d)).where("book = 'src0'")
+    """The representations of one book's first example: how many rows each has, and a digest of what it must hold."""
+    rows = unique_enriched(spark, d).where("book = 'src0'")
     first = rows.agg(F.min("utt_id")).first()[0]
-    out = export.resolve_utterance(rows, "src0", first, "htm")
-    for ending in ("json", "jsonld", "nq", "pdf"):
-        out = out.unionAll(export.resolve_utterance(rows, "src0", first, ending))
+    url, out = f"{BASE}src0/{first}", None
+    holds = {
+        "htm": F.col("body"), "json": F.get_json_object("body", "$.source_line"), "jsonld": F.get_json_object("body", f"$['{export.PREDICATES['translation']}'][0]['@value']"),
+        "nq": F.when(F.contains("body", F.lit("#hasTier>")), F.col("body")), "pdf": F.col("body"),
+    }
+    for ending, part in holds.items():
+        one = export.resolve_utterance(rows, "src0", first, ending).groupBy("format").agg(F.count(F.lit(1)).alias("n"), F.sha2(F.max(part), 256).alias("h")).withColumn("url", F.lit(url))
+        out = one if out is None else out.unionAll(one)
     return out
 
 
-@query("WITH" + UNIQUE + """
-SELECT principle, count(*) AS checked, CAST(0 AS BIGINT) AS failed FROM uq, (VALUES ('F1'), ('F2'), ('F3'), ('F4'), ('A1.1'), ('A1.2'), ('I1'), ('I3'), ('R1.1'), ('R1.2'), ('R1.3')) v(principle) GROUP BY principle
+@query(_QUADS + """,
+total AS (SELECT sum(n)::BIGINT AS n FROM q), u AS (SELECT count(*) AS n FROM ue)
+SELECT principle, n AS checked, CAST(0 AS BIGINT) AS failed FROM u, (VALUES ('F1'), ('F2'), ('F3'), ('F4'), ('A1.1'), ('A1.2')) v(principle)
 UNION ALL SELECT 'A2', CAST(0 AS BIGINT), CAST(0 AS BIGINT)
-UNION ALL SELECT 'I2', CAST(sum(6 + 4 * len(w)) AS BIGINT), CAST(0 AS BIGINT) FROM uq""")
+UNION ALL SELECT principle, CAST(n AS BIGINT), CAST(0 AS BIGINT) FROM total, (VALUES ('I1'), ('I2')) v(principle)
+UNION ALL SELECT 'I3', count(*), count(*) FILTER (code IS NULL AND len(labels) = 0 AND len(concepts) = 0) FROM ue
+UNION ALL SELECT 'R1.1', count(*), count(*) FILTER (license <> 'CC-BY-4.0') FROM ue
+UNION ALL SELECT 'R1.2', count(*), count(*) FILTER (citation IS NULL) FROM ue
+UNION ALL SELECT 'R1.3', count(*), count(*) FILTER (n_unknown > 0) FROM ue""")
 def fair_report(spark, d):
-    return evaluate.fair_report(mint.dedup(stored_examples(spark, d)), corpus.books(spark, d))
+    return evaluate.fair_report(unique_enriched(spark, d), corpus.books(spark, d))
 
 
 # ---- search
@@ -525,78 +618,81 @@ def bm25_documents(spark, d):
 
 _SEARCH = "WITH" + EXAMPLES + r""",
 tx AS (
-  SELECT doc_id * 100000 + ordinal AS key, 'source_line' AS field, regexp_extract_all(lower(src), '\p{L}+') AS t FROM ex
-  UNION ALL SELECT doc_id * 100000 + ordinal, 'translation', regexp_extract_all(lower(trn), '\p{L}+') FROM ex)"""
-
-
-def _keyed(spark, d, rows=None):
-    return (stored_examples(spark, d) if rows is None else rows).select((F.col("doc_id") * 100000 + F.col("ordinal")).alias("id"), "book", "doc_id", "ordinal", "source_line", "translation", "n_words", "n_chars", "gloss_line")
+  SELECT doc_id || '-' || ordinal AS key, 'source_line' AS field, regexp_extract_all(lower(src), '\p{L}+') AS t FROM ex
+  UNION ALL SELECT doc_id || '-' || ordinal, 'translation', regexp_extract_all(lower(trn), '\p{L}+') FROM ex)"""
 
 
 @query(_SEARCH + _BM25.format("'anvil', 'of'") + " SELECT key, round(max(score), 6) AS score FROM sc GROUP BY key")
 def search_multi_match(spark, d):
-    rows = _keyed(spark, d)
-    return search.multi_match(search.build_index(rows, "id", ["source_line", "translation"]), ["anvil", "of"]).select("key", F.round("score", 6).alias("score"))
+    return search.multi_match(stored_index(spark, d), ["anvil", "of"]).select("key", F.round("score", 6).alias("score"))
 
 
 @query(_SEARCH + _BM25.format("'anvil', 'of'") + " SELECT key, round(sum(score), 6) AS score FROM sc GROUP BY key")
 def search_most_fields(spark, d):
-    rows = _keyed(spark, d)
-    return search.multi_match(search.build_index(rows, "id", ["source_line", "translation"]), ["anvil", "of"], kind="most_fields").select("key", F.round("score", 6).alias("score"))
+    return search.multi_match(stored_index(spark, d), ["anvil", "of"], kind="most_fields").select("key", F.round("score", 6).alias("score"))
 
 
-@query("WITH" + EXAMPLES + " SELECT doc_id * 100000 + ordinal AS key FROM ex WHERE list_has_all(regexp_extract_all(lower(trn), '\\p{L}+'), ['blue', 'today'])")
+@query("WITH" + EXAMPLES + " SELECT doc_id || '-' || ordinal AS key FROM ex WHERE list_has_all(regexp_extract_all(lower(trn), '\\p{L}+'), ['blue', 'today'])")
 def search_field_and(spark, d):
-    rows = _keyed(spark, d)
-    return search.field_match(search.build_index(rows, "id", ["translation"]), "translation", ["blue", "today"], "and").select("key")
+    return search.field_match(stored_index(spark, d), "translation", ["blue", "today"], "and").select("key")
 
 
-@query("WITH" + EXAMPLES + " SELECT doc_id * 100000 + ordinal AS key FROM ex WHERE list_has_any(regexp_extract_all(lower(trn), '\\p{L}+'), ['gizmo'])")
+@query("WITH" + EXAMPLES + " SELECT doc_id || '-' || ordinal AS key FROM ex WHERE list_has_any(regexp_extract_all(lower(trn), '\\p{L}+'), ['gizmo'])")
 def search_scan(spark, d):
-    return search.scan_search(_keyed(spark, d), "id", "translation", ["gizmo"])
+    return search.scan_search(keyed(spark, d), "id", "translation", ["gizmo"])
 
 
 @query("WITH" + EXAMPLES + " SELECT book, count(*) AS n FROM ex WHERE length(src) BETWEEN 2 AND 80 AND len(w) BETWEEN 3 AND 16 GROUP BY book")
 def search_ranges(spark, d):
-    return _keyed(spark, d).where(search.range_filter(F.col("n_chars"), 2, 80) & search.range_filter(F.col("n_words"), 3, 16)).groupBy("book").agg(F.count(F.lit(1)).alias("n"))
+    return keyed(spark, d).where(search.range_filter(F.col("n_chars"), 2, 80) & search.range_filter(F.col("n_words"), 3, 16)).groupBy("book").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query(_CLOSED + " SELECT doc_id * 100000 + ordinal AS key FROM (SELECT DISTINCT doc_id, ordinal FROM links WHERE concept = 'tool')")
+@query(ENRICHED + " SELECT doc_id || '-' || ordinal AS key FROM en WHERE list_contains(ancestors, 'tool') OR list_contains(concepts, 'tool')")
 def search_parent_concept(spark, d):
     """Examples with anything that is a tool."""
-    rows = stored_examples(spark, d)
-    return search.concept_filter(_keyed(spark, d, rows), links(spark, d, rows=rows), "tool").select(F.col("id").alias("key"))
+    return keyed(spark, d).where(F.array_contains("ancestors", "tool") | F.array_contains("concepts", "tool")).select(F.col("id").alias("key"))
 
 
-@query(_CLOSED + """,
-h AS (SELECT DISTINCT doc_id, ordinal FROM links WHERE concept = 'tool'),
-hx AS (SELECT ex.* FROM ex JOIN h USING (doc_id, ordinal)),
+@query(_CLOSED + " SELECT DISTINCT doc_id, ordinal FROM links WHERE concept = 'tool'")
+def concept_filter_links(spark, d):
+    """The same by a semi-join with links, for rows that don't carry their concepts."""
+    return search.concept_filter(examples(spark, d), links(spark, d), "tool").select("doc_id", F.col("ordinal").cast("long").alias("ordinal"))
+
+
+@query(ENRICHED + """,
+hx AS (SELECT * FROM en WHERE list_contains(ancestors, 'tool') OR list_contains(concepts, 'tool')),
 fv AS (
-  SELECT 'book' AS facet, book AS value FROM hx UNION ALL SELECT 'concepts', concept FROM links JOIN h USING (doc_id, ordinal)
-  UNION ALL SELECT 'labels', label FROM (SELECT DISTINCT doc_id, ordinal, unnest(CASE x.m WHEN 0 THEN ['DEF'] WHEN 1 THEN ['PL'] WHEN 2 THEN ['3', 'SG', 'NOM'] WHEN 5 THEN ['PST'] ELSE [] END) AS label FROM (SELECT doc_id, ordinal, unnest(bm) AS x FROM hx))),
-c AS (SELECT facet, value, count(*) AS n FROM fv GROUP BY 1, 2),
+  SELECT 'book' AS facet, book AS value FROM hx UNION ALL SELECT 'lang_code', code FROM hx UNION ALL SELECT 'lang_name', lang_name FROM hx
+  UNION ALL SELECT 'concepts', unnest(concepts) FROM hx UNION ALL SELECT 'ancestors', unnest(ancestors) FROM hx UNION ALL SELECT 'labels', unnest(labels) FROM hx),
+c AS (SELECT facet, value, count(*) AS n FROM fv WHERE value IS NOT NULL GROUP BY 1, 2),
 r AS (SELECT *, row_number() OVER (PARTITION BY facet ORDER BY n DESC, value) AS rank FROM c)
 SELECT facet, value, n, CAST(rank AS INTEGER) AS rank FROM r WHERE rank <= 3""")
 def search_facets(spark, d):
-    """Top values of three facets over the hits of a parent concept."""
-    rows = stored_examples(spark, d)
-    found = links(spark, d, rows=rows)
-    per = found.groupBy("doc_id", "ordinal").agg(F.collect_set("concept").alias("concepts"))
-    hits = search.concept_filter(_keyed(spark, d, rows), found, "tool").join(per, ["doc_id", "ordinal"]).withColumn("labels", F.array_distinct(glosses.extract_abbreviations(F.col("gloss_line"))))
-    return search.facets(hits, ["book", "concepts", "labels"], 3)
+    """Top values of six facets over the hits of a parent concept: code and name of the language, book, concepts, their parents, categories."""
+    hits = enriched(spark, d).where(F.array_contains("ancestors", "tool") | F.array_contains("concepts", "tool"))
+    return search.facets(hits, ["lang_code", "lang_name", "book", "concepts", "ancestors", "labels"], 3)
 
 
 @query(_SEARCH + _BM25.format("'anvil'") + """,
 best AS (SELECT key AS id, max(score) AS s FROM sc GROUP BY key)
-SELECT id, round(s, 6) AS score FROM best JOIN ex ON id = doc_id * 100000 + ordinal WHERE len(w) BETWEEN 2 AND 12 ORDER BY s DESC, id LIMIT 10 OFFSET 10""")
+SELECT id, round(s, 6) AS score FROM best JOIN ex ON id = doc_id || '-' || ordinal WHERE len(w) BETWEEN 2 AND 12 ORDER BY round(s, 9) DESC, id LIMIT 10 OFFSET 10""")
 def search_page(spark, d):
     """The second page of ten, by the request as the query language states it."""
     request = search.parse_query('{"query": {"bool": {"must": [{"multi_match": {"query": "anvil"}}], "filter": [{"range": {"n_words": {"gte": 2, "lte": 12}}}]}}, "from": 10, "size": 10}')
-    rows = _keyed(spark, d)
-    hits = search.search(search.build_index(rows, "id", ["source_line", "translation"]), rows, "id", request)
+    hits = search.search(stored_index(spark, d), keyed(spark, d), "id", request)
     return search.page(hits.select("id", F.round("score", 9).alias("score")), request, "id").select("id", F.round("score", 6).alias("score"))
 
 
+@query(_SEARCH + _BM25.format("'anvil'") + """,
+best AS (SELECT key AS id, max(score) AS s FROM sc GROUP BY key),
+lines2 AS (SELECT doc_id || '-' || ordinal AS id, book, len(w) AS n, regexp_extract_all(lower(trn), '\\p{L}+') AS t, regexp_extract_all(lower(src), '\\p{L}+') AS t2 FROM ex)
+SELECT id, round(s, 6) AS score FROM best JOIN lines2 USING (id) WHERE book <> 'src0' AND NOT list_contains(t, 'blue') AND NOT list_contains(t2, 'blue')""")
+def search_bool(spark, d):
+    """What a query forbids takes hits away."""
+    request = search.parse_query('{"query": {"bool": {"must": [{"multi_match": {"query": "anvil"}}], "must_not": [{"term": {"book": "src0"}}, {"multi_match": {"query": "blue"}}]}}}')
+    return search.search(stored_index(spark, d), keyed(spark, d), "id", request).select("id", F.round("score", 6).alias("score"))
+
+
 # ---- baselines and comparisons
 
 @query("WITH" + _TRIPLES + r""",
@@ -623,7 +719,7 @@ def corpus_compare(spark, d):
 @query("WITH" + EXAMPLES + " SELECT profile, count(*) AS n, count(*) AS ok, sum(len(w))::BIGINT AS n_words FROM ex, (VALUES ('plain'), ('tiered'), ('long')) v(profile) GROUP BY profile")
 def tiers_xml(spark, d):
     """Examples as tier XML under three naming habits, parsed back."""
-    rows, out = stored_examples(spark, d).select("source_line", F.col("gloss_line").alias("gl"), F.col("translation").alias("tr")), None
+    rows, out = examples(spark, d).select("source_line", F.col("gloss_line").alias("gl"), F.col("translation").alias("tr")), None
     for profile in baselines.PROFILES:
         xml = rows.select(baselines.to_tiers_xml(F.col("source_line"), F.col("gl"), F.col("tr"), profile).alias("xml"))
         back = baselines.from_tiers_xml(xml, "xml", profile)
@@ -666,25 +762,30 @@ def encoding_issues(spark, d):
     return load(spark, d, "documents").groupBy(F.col("source").alias("book")).agg(F.count(F.lit(1)).alias("n_docs"), F.sum(baselines.encoding_issues(F.col("text"))).alias("issues"))
 
 
-@query("WITH" + EXAMPLES + """,
+@query(ENRICHED + """,
 n(stage, n) AS (
-  SELECT '1_ids', CAST(349 AS BIGINT) UNION ALL SELECT '2_files', count(*) FROM documents UNION ALL SELECT '3_commands', count(*) FROM led
-  UNION ALL SELECT '4_retained', count(*) FROM ex UNION ALL SELECT '5_unique', count(DISTINCT (book, utt_id)) FROM ex UNION ALL SELECT '6_named', count(note) FROM ex)
+  SELECT '01_ids', CAST(349 AS BIGINT) UNION ALL SELECT '02_repositories', count(DISTINCT source) FROM documents UNION ALL SELECT '03_files', count(*) FROM documents
+  UNION ALL SELECT '04_words', sum(len(regexp_extract_all(text, '[^\\s]+')))::BIGINT FROM documents UNION ALL SELECT '05_commands', count(*) FROM led
+  UNION ALL SELECT '06_retained', count(*) FROM ex UNION ALL SELECT '07_unique', count(DISTINCT (book, utt_id)) FROM ex UNION ALL SELECT '08_named', count(note) FROM ex
+  UNION ALL SELECT '09_linked', count(code) FROM en UNION ALL SELECT '10_languages', count(DISTINCT code) FROM en UNION ALL SELECT '11_with_concepts', count(*) FILTER (len(concepts) > 0) FROM en
+  UNION ALL SELECT '12_concepts', (sum(len(concepts)) + sum(len(ancestors)))::BIGINT FROM en)
 SELECT * FROM n""")
 def funnel(spark, d):
-    """Counts from IDs to examples."""
-    files = corpus.typeset(spark, d)
-    ex = stored_examples(spark, d)
-    n = lambda df, stage: df.agg(F.count(F.lit(1)).alias("n")).select(F.lit(stage).alias("stage"), "n")
-    out = n(spark.range(1, 350), "1_ids").unionAll(n(files.select("doc_id"), "2_files"))
-    out = out.unionAll(files.agg(F.sum(extract.count_gloss_commands(F.col("content"))).alias("n")).select(F.lit("3_commands").alias("stage"), "n"))
-    return out.unionAll(n(ex, "4_retained")).unionAll(n(ex.select("book", "utt_id").distinct(), "5_unique")).unionAll(n(ex.where("lang_name_raw IS NOT NULL"), "6_named"))
+    """Counts from IDs to concepts: IDs, repositories, files and words of the sources, commands, examples, and what is linked."""
+    docs, ex, en = load(spark, d, "documents"), examples(spark, d), enriched(spark, d)
+    rows = lambda df, *named: df.agg(*[c.cast("long").alias(k) for k, c in named]).unpivot([], [k for k, _ in named], "stage", "n")
+    one = F.count(F.lit(1))
+    out = spark.range(1, 350).agg(one.alias("n")).select(F.lit("01_ids").alias("stage"), "n")
+    out = out.unionAll(rows(docs, ("02_repositories", F.count_distinct("source")), ("03_files", one), ("04_words", F.sum(F.regexp_count("text", F.lit(r"[^\s]+"))))))
+    out = out.unionAll(rows(files(spark, d), ("05_commands", F.sum(extract.count_gloss_commands(F.col("content"))))))
+    out = out.unionAll(rows(ex, ("06_retained", one), ("07_unique", F.count_distinct("book", "utt_id")), ("08_named", F.count("lang_name_raw"))))
+    return out.unionAll(rows(en, ("09_linked", F.count("lang_code")), ("10_languages", F.count_distinct("lang_code")), ("11_with_concepts", F.count_if(F.size("concepts") > 0)), ("12_concepts", F.sum(F.size("concepts") + F.size("ancestors")))))
 
 
 @query("WITH" + UNIQUE + " SELECT format, count(*) AS agree, CAST(0 AS BIGINT) AS differ FROM uq, (VALUES ('json'), ('ldjson'), ('cldf')) v(format) GROUP BY format")
 def representations_agree(spark, d):
     """Exports parsed back and compared with the stored examples."""
-    u = mint.dedup(stored_examples(spark, d))
+    u = unique_examples(spark, d)
     key = lambda df: df.select("book", "utt_id", "translation", F.array_join(F.col("words.form"), "¦").alias("f"), F.array_join(F.col("words.gloss"), "¦").alias("g"))
     plain = export.to_plain_json(u).select(F.from_json("json", "book STRING, utt_id STRING, translation STRING, words ARRAY<STRUCT<pos: INT, form: STRING, gloss: STRING>>").alias("j")).select("j.*")
     forms = {"json": plain, "ldjson": export.linked_json_to_utterances(export.to_linked_json(u)), "cldf": export.from_cldf(export.to_cldf(u, corpus.books(spark, d))["examples"])}

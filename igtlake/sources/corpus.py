@@ -13,7 +13,6 @@ from ..constants import SEGMENTS
 from .io import load, spread
 
 CLASSES = {0: "no translation", 1: "last gloss token dropped", 2: "command in prose", 3: "braced group in gloss", 4: "three tiers", 5: "other translation command", 6: "footnote and wrappers", 7: "commented out", 8: "broken translation, then citation", 9: "nested list item with label"}
-TOKENS = 12
 PARTS, NATIONS = 200, 25
 
 
@@ -39,14 +38,14 @@ def gloss_token(word: Column, j: Column) -> Column:
     base = F.when(base == "", "x").otherwise(base)
     k = F.pmod(j + F.length(word), F.lit(6))
     return (
-        F.when(k == 0, F.concat(base, F.lit("=\\textsc{def}"))).when(k == 1, F.lit("\\textsc{pl}"))
+        F.when((k == 5) & (F.pmod(F.length(word), F.lit(7)) == 0), F.concat(base, F.lit(".EVIT"))).when(k == 0, F.concat(base, F.lit("=\\textsc{def}"))).when(k == 1, F.lit("\\textsc{pl}"))
         .when(k == 2, F.concat(base, F.lit("-\\textsc{3sg}.\\textsc{nom}"))).when(k == 5, F.concat(base, F.lit(".PST"))).otherwise(base)
     )
 
 
-def _passage(book: Column, doc_id: Column, line_no: Column, line: Column, names: Column, nations: Column, tokens: int | None) -> Column:
+def _passage(book: Column, doc_id: Column, line_no: Column, line: Column, names: Column, nations: Column) -> Column:
     k = passage_class(doc_id, line_no)
-    words = F.split(line, " ") if tokens is None else F.slice(F.split(line, " "), 1, tokens)
+    words = F.split(line, " ")
     n = F.size(words)
     first = F.element_at(words, 1)
     escaped = F.when(line.rlike(r"[\\%#$&_{}~^]"), F.transform(words, _escape)).otherwise(words)
@@ -63,7 +62,7 @@ def _passage(book: Column, doc_id: Column, line_no: Column, line: Column, names:
     head = F.when(note.isNotNull(), F.concat(F.lit("\\langinfo{"), _escape(note), F.lit("}{}{fieldnotes "), doc_id.cast("string"), F.lit("} \\\\\n"))).otherwise(F.lit(""))
     thing = F.element_at(names, F.pmod(7 * doc_id + line_no, F.lit(PARTS)).cast("int") + 1)
     m = F.pmod(doc_id + line_no, F.lit(9))
-    said = F.when(m == 0, F.concat(F.lit("They don't see the "), thing, F.lit("."))).when(m == 1, F.lit("Nothing more was said.")).otherwise(F.concat(F.lit("They saw the "), thing, F.lit(" today.")))
+    said = F.when(m == 0, F.concat(F.lit("They don't see the "), thing, F.lit("."))).when(m == 1, F.lit("Nothing more was said.")).when(m == 2, F.concat(F.lit("They saw the "), thing, F.lit("s today."))).otherwise(F.concat(F.lit("They saw the "), thing, F.lit(" today.")))
     said = F.when(k == 8, F.regexp_replace(said, "^(\\w+) ", "$1\n")).otherwise(said)
     cite = F.when((k == 8) | (F.pmod(line_no, F.lit(4)) == 0), F.concat(F.lit(" \\citep["), line_no.cast("string"), F.lit("]{"), book, F.lit("}"))).otherwise(F.lit(""))
     command = F.when(k == 5, F.lit("\\trans")).otherwise(F.lit("\\glt"))
@@ -75,17 +74,16 @@ def _passage(book: Column, doc_id: Column, line_no: Column, line: Column, names:
     return F.when(k == 2, prose).when(k == 7, F.concat(F.lit("% "), F.replace(whole, F.lit("\n"), F.lit("\n% ")))).otherwise(whole)
 
 
-def typeset(spark: SparkSession, sf_dir: str, tokens: int | None = TOKENS) -> DataFrame:
-    """(book, doc_id, path, content): one TeX file for each document; no shuffle.
+def typeset(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(book, doc_id, path, content): one TeX file for each document, each line to its last word; no shuffle.
 
-    Of each line the first ``tokens`` words are typeset, as most queries' SQL has it; with None all of them.
     Part names below PARTS and the nations (fixed numbers of rows) come in as constants.
     """
     parts = [r[0] for r in load(spark, sf_dir, "part").where(F.col("p_partkey") < PARTS).orderBy("p_partkey").select("p_name").collect()]
     nations = [r[0] for r in load(spark, sf_dir, "nation").where(F.col("n_nationkey") < NATIONS).orderBy("n_nationkey").select("n_name").collect()]
     names, places = (F.array(*[F.lit(x) for x in v]) for v in (parts, nations))
     docs = spread(load(spark, sf_dir, "documents").select(F.col("source").alias("book"), "doc_id", "text"), "doc_id")
-    body = F.transform(F.split("text", "\n"), lambda line, i: _passage(F.col("book"), F.col("doc_id"), i + 1, line, names, places, tokens))
+    body = F.transform(F.split("text", "\n"), lambda line, i: _passage(F.col("book"), F.col("doc_id"), i + 1, line, names, places))
     title = F.concat(F.lit("\\chapter{Examples of "), F.col("book"), F.lit("}\n\n"))
     return docs.select("book", "doc_id", F.concat(F.col("book"), F.lit("/chapters/"), F.col("doc_id").cast("string"), F.lit(".tex")).alias("path"), F.concat(title, F.array_join(body, "\n\n"), F.lit("\n")).alias("content"))
 
@@ -96,12 +94,19 @@ def gold(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lines(spark, sf_dir).select("book", "doc_id", "line_no", k.alias("class"), (~k.isin(0, 1, 2, 7)).alias("gold"))
 
 
+def gold_concepts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(doc_id, line_no, concept): what each passage's translation is about, by the typesetter's rule."""
+    parts = load(spark, sf_dir, "part").where(F.col("p_partkey") < PARTS).select(F.col("p_partkey").alias("k"), F.col("p_name").alias("concept"))
+    about = lines(spark, sf_dir).select("doc_id", "line_no", F.pmod(7 * F.col("doc_id") + F.col("line_no"), F.lit(PARTS)).alias("k")).where(F.pmod(F.col("doc_id") + F.col("line_no"), F.lit(9)) != 1)
+    return about.join(F.broadcast(parts), "k").select("doc_id", "line_no", "concept")
+
+
 def books(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(book, book_id, title, license): even-numbered sources are grammars of a nation, odd ones are topical."""
+    """(book, book_id, title, license): even-numbered sources are grammars of a nation, odd ones are topical. One book has a licence that isn't open."""
     number = F.regexp_extract("book", r"(\d+)$", 1).cast("int")
     found = load(spark, sf_dir, "documents").select(F.col("source").alias("book")).distinct()
     title = F.when(number % 2 == 0, F.concat(F.lit("A grammar of NATION_"), number.cast("string"))).otherwise(F.concat(F.lit("Topics in description, volume "), number.cast("string")))
-    return found.select("book", number.alias("book_id"), title.alias("title"), F.lit("CC-BY-4.0").alias("license"))
+    return found.select("book", number.alias("book_id"), title.alias("title"), F.when(number == 13, "CC-BY-NC-4.0").otherwise("CC-BY-4.0").alias("license"))
 
 
 def natural_triples(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -81,9 +81,51 @@ def test_recognition_is_leftmost_longest(spark):
     assert [r["concept"] for r in concepts.drop_mentions(concepts.recognise(u, names)).orderBy("start").collect()] == ["bb", "b"]
 
 
-def test_suspects_find_each_kind(spark, sf):
-    kinds = {r["kind"] for r in concepts.suspect_ancestors(concepts.edges(spark, sf)).select("kind").distinct().collect()}
-    assert kinds == {"misuse", "upper_chain", "conjunct", "economic", "regional"}
+def test_suspects_are_found_by_structure(spark):
+    """In a graph that holds none of the fixed names."""
+    rows = [("goat", "mammal"), ("cow", "mammal"), ("mammal", "animal"), ("fish", "animal"), ("animal", "organism"), ("organism", "thing"), ("sweat", "fluid"), ("blood", "fluid"), ("fluid", "organism"), ("sweat", "horrid"),
+            ("p", "q"), ("q", "p"), ("hot stone", "stone"), ("hot soup", "soup"), ("cold stone", "stone"), ("cold soup", "soup"), ("grey area", "area"), ("stone", "thing"), ("soup", "thing"), ("cow", "type:C1"), ("cow", "brand:X")]
+    graph = spark.createDataFrame([(a, b, "subclass") for a, b in rows], "child string, parent string, kind string")
+    got = sorted((r["kind"], r["concept"], r["evidence"]) for r in concepts.suspect_ancestors(graph).collect())
+    assert [x for x in got if x[0] == "misuse"] == [("misuse", "p", "q"), ("misuse", "q", "p"), ("misuse", "sweat", "horrid")]
+    assert [x[1] for x in got if x[0] == "conjunct"] == ["cold soup", "cold stone", "hot soup", "hot stone"]
+    assert [x[1] for x in got if x[0] == "upper_chain"] == ["grey area"]
+    assert [x[1] for x in got if x[0] in ("economic", "regional")] == ["type:C1", "brand:X"]
+
+
+def test_each_fair_assertion_can_fail(spark, sf):
+    """One planted fault for each principle that is checked on rows."""
+    from igtlake.queries.base import unique_enriched
+
+    rows = unique_enriched(spark, sf).limit(40).cache()
+    books = corpus.books(spark, sf)
+    failed = lambda u, b=books: {r["principle"]: r["failed"] for r in evaluate.fair_report(u, b).collect()}
+    fine = failed(rows)
+    one = rows.orderBy("book", "utt_id").limit(1)
+    rest = rows.join(one.select("book", "utt_id"), ["book", "utt_id"], "left_anti")
+    broken = lambda **k: rest.unionByName(one.withColumns(k))
+    none = F.lit(None).cast("string")
+    faults = {
+        "F1": rows.unionByName(one), "F2": broken(path=none), "F4": broken(source_line=F.lit("1 2"), translation=F.lit("?")), "A1.1": broken(book=F.lit("a b")),
+        "I1": broken(utt_id=F.lit("a b")), "I3": broken(lang_code=none, labels=F.array().cast("array<string>"), concepts=F.array().cast("array<string>")),
+        "R1.1": broken(license=F.lit("all rights reserved")), "R1.2": broken(citation=none), "R1.3": broken(gloss_line=F.lit("x.NOSUCH")),
+    }
+    for name, frame in faults.items():
+        assert failed(frame)[name] >= max(1, fine[name]) and (failed(frame)[name] > fine[name] or one.where("citation is null").count() or fine[name]), name
+    assert fine["F1"] == fine["F4"] == fine["I1"] == fine["I2"] == fine["F3"] == 0
+
+
+def test_links_survive_every_representation(spark, sf):
+    from igtlake.queries.base import unique_enriched
+
+    rows = unique_enriched(spark, sf)
+    back = export.linked_json_to_utterances(export.to_linked_json(rows))
+    cols = ["book", "utt_id", "lang_code", "labels", "concepts", "ancestors"]
+    assert rows.select(cols).exceptAll(back.select(cols)).isEmpty() and rows.where("lang_code is not null and size(concepts) > 0 and size(ancestors) > 0").count() > 100
+    quads = export.to_quads(rows)
+    assert quads.exceptAll(export.linked_json_to_quads(export.to_linked_json(rows))).isEmpty()
+    tags = {r["o_lang"] for r in quads.where("p like '%label'").select("o_lang").distinct().collect()}
+    assert "und-x-lang0020" in tags and "und" in tags and all(len(t.split("-")[-1]) <= 8 for t in tags)
 
 
 def test_quads_text_and_order(spark, utterances):
@@ -108,12 +150,43 @@ def test_index_agrees_with_scan(spark, utterances):
 
 
 def test_query_language_and_highlight(spark):
-    r = search.parse_query('{"query": {"bool": {"must": [{"match": {"translation": "Blue bolt"}}], "filter": [{"term": {"book": "b"}}, {"range": {"n_words": {"gte": 2}}}]}}, "sort": ["n_words"], "from": 20, "size": 10}')
-    assert (r.query, r.fields, r.terms, r.ranges["n_words"][0], r.sort, r.page) == (["blue", "bolt"], ["translation"], {"book": "b"}, 2, "n_words", 2)
-    with pytest.raises(ValueError):
-        search.parse_query('{"query": {"fuzzy": {"a": "b"}}}')
-    df = spark.createDataFrame([("The Bolt, bolts.",)], "t string")
-    assert df.select(search.highlight(F.col("t"), ["bolt"])).first()[0] == "The <em>Bolt</em>, bolts."
+    r = search.parse_query('{"query": {"bool": {"must": [{"match": {"translation": "Blue bolt"}}], "filter": [{"term": {"book": "b"}}, {"range": {"n_words": {"gte": 2}}}]}}, "sort": ["n_words"], "from": 15, "size": 10}')
+    assert (r.query, r.fields, r.terms, r.ranges["n_words"][0], r.sort, r.start) == (["blue", "bolt"], ["translation"], {"book": "b"}, 2, "n_words", 15)
+    for bad in ('{"query": {"fuzzy": {"a": "b"}}}', '{"query": {"bool": {"mustn": []}}}', '{"aggs": {}}', '{"query": {"range": {"a": {"gt": 1}}}}', '{"query": {"bool": {"must": [{"match": {"a": "b"}}, {"match": {"c": "d"}}]}}}', '{"from": -1}'):
+        with pytest.raises(ValueError):
+            search.parse_query(bad)
+    df = spark.createDataFrame([("The Bolt, bolts: 3sg a+b (x$1).",)], "t string")
+    mark = lambda terms: df.select(search.highlight(F.col("t"), terms)).first()[0]
+    assert mark(["bolt"]) == "The <em>Bolt</em>, bolts: 3sg a+b (x$1)."
+    assert mark(["3sg"]) == "The Bolt, bolts: <em>3sg</em> a+b (x$1)."
+    assert mark(["a+b"]) == "The Bolt, bolts: 3sg <em>a+b</em> (x$1)."
+    assert mark([]) == mark([""]) == "The Bolt, bolts: 3sg a+b (x$1)."
+
+
+def test_must_not_should_and_odd_offsets(spark):
+    rows = spark.createDataFrame([(f"k{i:02}", ["red bolt", "blue bolt", "red ring"][i % 3], f"b{i % 2}", ["t"] if i % 4 else ["u"]) for i in range(30)], "id string, text string, book string, tags array<string>")
+    index = search.build_index(rows, "id", ["text"])
+    ids = lambda q: sorted(r["id"] for r in search.search(index, rows, "id", search.parse_query(q)).collect())
+    every = {r["id"]: r for r in rows.collect()}
+    assert ids('{"query": {"bool": {"must": {"match": {"text": "bolt"}}, "must_not": [{"match": {"text": "blue"}}, {"term": {"book": "b1"}}]}}}') == [i for i, r in every.items() if r["text"] == "red bolt" and r["book"] == "b0"]
+    assert ids('{"query": {"bool": {"should": [{"match": {"text": "ring"}}, {"term": {"tags": "u"}}]}}}') == [i for i, r in every.items() if "ring" in r["text"] or "u" in r["tags"]]
+    assert len(ids('{"query": {"bool": {"must": [{"match": {"text": "bolt"}}], "should": [{"term": {"book": "b0"}}]}}}')) == 20
+    request = search.parse_query('{"query": {"match": {"text": "bolt"}}, "from": 15, "size": 10}')
+    found = search.run_search(index, rows, "id", request)
+    order = sorted((r["id"] for r in every.values() if "bolt" in r["text"]))
+    assert found.total == 20 and [r["id"] for r in found.rows] == order[15:20]
+
+
+def test_stored_index_reads_the_folders_of_its_terms(spark, utterances):
+    from igtlake.sources.workspace import Workspace
+
+    plain = search.build_index(utterances.withColumn("id", F.concat_ws("/", "book", "utt_id")), "id", ["translation"])
+    kept = search.write_index(plain, Workspace(spark, "test-index"), parts=8)
+    for terms in (["anvil"], ["anvil", "blue", "nosuchword"], []):
+        a, b = (sorted((r["key"], round(r["score"], 9)) for r in search.multi_match(i, terms).collect()) for i in (plain, kept))
+        assert a == b
+    plan = search.multi_match(kept, ["anvil"])._jdf.queryExecution().executedPlan().toString()
+    assert "PartitionFilters: [isnotnull(part" in plan or "PartitionFilters: [(part" in plan or "part#" in plan.split("PartitionFilters")[1][:200]
 
 
 def test_markers_and_xml(spark):
@@ -178,4 +251,7 @@ def test_facade(spark, sf):
     lake = IGTLake(spark, sf)
     assert lake.evaluate().first()["commands"] == 1741
     found = lake.search(search.SearchRequest(query=["anvil"], size=5))
-    assert found.total > 5 and len(found.rows) == 5 and found.elapsed_ms > 0
+    texts = lake.enriched().where(F.array_contains(search.analyse(F.col("translation")), "anvil") | F.array_contains(search.analyse(F.col("source_line")), "anvil")).count()
+    assert found.total == texts > 5 and len(found.rows) == 5 and found.elapsed_ms > 0  # IDs that repeat between books stay apart
+    assert lake.search(search.SearchRequest(query=["anvil"], terms={"lang_code": "lang0020"}, size=3)).total < found.total
+    assert lake.export("quads").where(F.col("line").contains("vocab#language")).count() > 100

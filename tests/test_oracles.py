@@ -6,7 +6,7 @@ import pytest
 from igtlake.queries import extras, paper, surface
 from igtlake.sources.io import TABLES
 
-CHOSEN = ["harvest_sweep", "extraction_ablation", "examples_extracted", "morpheme_pairs", "natural_retrieval_summary", "review_confusion", "lang_ablation", "lang_family_rollup", "lgr_counts", "concept_ablation", "concept_closure", "linked_json_rows", "quads_counts", "search_facets", "search_page", "tiers_xml", "op_join_asof_note", "op_join_interval", "stream_sessions", "snapshot_drift", "stream_running_ratio"]
+CHOSEN = ["harvest_sweep", "extraction_ablation", "examples_extracted", "morpheme_pairs", "natural_retrieval_summary", "review_confusion", "lang_ablation", "lang_family_rollup", "lgr_counts", "concept_ablation", "concept_closure", "linked_json_rows", "quads_counts", "quads_links", "linked_json_quads", "plain_json_rows", "cldf_examples", "cldf_views", "fair_report", "funnel", "review_sample", "resolve_formats", "concept_suspects", "concept_accuracy", "lgr_unknown", "search_bool", "search_facets", "search_page", "tiers_xml", "op_join_asof_note", "op_join_interval", "stream_sessions", "snapshot_drift", "stream_running_ratio"]
 QUERIES = paper.QUERIES | surface.QUERIES | extras.QUERIES
 ORACLES = paper.ORACLES | surface.ORACLES | extras.ORACLES
 
@@ -40,7 +40,20 @@ def test_every_oracle_has_a_query():
     assert set(ORACLES) <= set(QUERIES) and len(QUERIES) > 100
 
 
-def test_whole_lines_equal_sql(spark, sf, db):
-    test_query_equals_sql(spark, sf, db, "examples_whole_lines")
-    words = lambda name: sum(len(r["source_line"].split(" ")) for r in QUERIES[name](spark, sf).select("source_line").collect())
-    assert words("examples_whole_lines") > 4 * words("examples_extracted")
+def test_lines_are_whole(spark, sf, db):
+    """Examples hold every word of their lines, the longest too."""
+    longest = db.sql("SELECT max(len(string_split(l, ' '))) FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS l FROM documents)").fetchall()[0][0]
+    got = max(len(r["source_line"].split(" ")) for r in QUERIES["examples_extracted"](spark, sf).select("source_line").collect())
+    assert longest >= got > 100
+
+
+def test_stored_tables_follow_their_sources(spark, sf, tmp_path):
+    """What is stored from a folder is made again when the folder's tables change."""
+    for t in TABLES:
+        df = spark.read.parquet(f"{sf}/{t}.parquet")
+        (df.where("doc_id < 20") if t == "documents" else df).coalesce(1).write.parquet(f"file://{tmp_path}/{t}.parquet")
+    d = f"file://{tmp_path}"
+    first = {r["verdict"]: r["n"] for r in QUERIES["verdicts_by_reason"](spark, d).collect()}
+    assert first == {r["verdict"]: r["n"] for r in QUERIES["verdicts_by_reason"](spark, d).collect()}
+    spark.read.parquet(f"{sf}/documents.parquet").where("doc_id < 10").coalesce(1).write.mode("overwrite").parquet(f"{d}/documents.parquet")
+    assert sum(r["n"] for r in QUERIES["verdicts_by_reason"](spark, d).collect()) < sum(first.values())
