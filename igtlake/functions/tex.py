@@ -32,16 +32,26 @@ def _let(c: Column, f) -> Column:
     return F.element_at(F.transform(F.array(c), f), 1)
 
 
-def strip_markup(c: Column, *, smallcaps: str = "upper", group_braces: bool = False, rounds: int = ROUNDS) -> Column:
-    """Plain text of TeX. Nested braces are undone innermost first, ``rounds`` times.
+def strip_markup(c: Column, *, smallcaps: str = "upper", group_braces: bool = False) -> Column:
+    """Plain text of TeX, as ``stripped`` finds it."""
+    return stripped(c, smallcaps=smallcaps, group_braces=group_braces)["text"]
+
+
+def stripped(c: Column, *, smallcaps: str = "upper", group_braces: bool = False) -> Column:
+    """struct<text, residue>: plain text of TeX, and whether markup was left that no rule is for.
+
+    Nested braces are undone innermost first, at any depth: ``ROUNDS`` times as fixed
+    expressions, which is enough for nearly all, then until a round changes nothing.
+    Residue is an unbalanced brace or an unknown command; both are dropped from the text.
 
     ``smallcaps='upper'`` raises what small capitals hold, so that category labels match the
     standard list; ``'keep'`` leaves their case. With ``group_braces`` a braced group is one
     token: its blanks become U+0004 until tokens are cut.
     """
     blanks = lambda x: F.trim(F.regexp_replace(x, r"\s+", " "))
-    full = lambda x: blanks(_without_markup(x, smallcaps, group_braces, rounds))
-    return _let(c, lambda x: F.when(x.rlike(r"[\\{}~^_]"), full(x)).otherwise(blanks(x)))  # most texts hold no markup
+    said = lambda x: F.struct(blanks(_plain(x, group_braces)).alias("text"), x.rlike(r"[{}]|\\(?!text(?:backslash|ascii))[A-Za-z]").alias("residue"))
+    full = lambda x: _let(_undone(x, smallcaps, group_braces), said)
+    return _let(c, lambda x: F.when(x.rlike(r"[\\{}~^_]"), full(x)).otherwise(F.struct(blanks(x).alias("text"), F.lit(False).alias("residue"))))  # most texts hold no markup
 
 
 def _accents(c: Column) -> Column:
@@ -52,7 +62,8 @@ def _accents(c: Column) -> Column:
     return c
 
 
-def _without_markup(c: Column, smallcaps: str, group_braces: bool, rounds: int) -> Column:
+def _undone(c: Column, smallcaps: str, group_braces: bool) -> Column:
+    """Without what the rules know; escaped specials stand as single marks."""
     for sign, mark in _LITERAL.items():
         c = F.replace(c, F.lit("\\" + sign), F.lit(mark))
     c = _let(c, lambda x: F.when(x.rlike(r"\\(?:['`^\"~=.]|[cvudrkH][\s{])"), _accents(x)).otherwise(x))
@@ -66,8 +77,22 @@ def _without_markup(c: Column, smallcaps: str, group_braces: bool, rounds: int)
             x = _inside(x, _CAPS, F.upper)
         return _inside(x, _GROUP, lambda y: F.translate(y, " ", _JOIN)) if group_braces else x
 
-    for _ in range(rounds):
-        c = _let(c, lambda x: F.when(F.contains(x, F.lit("{")), undo(x)).otherwise(x))
+    open_ = lambda x: F.contains(x, F.lit("{"))
+    for _ in range(ROUNDS):
+        c = _let(c, lambda x: F.when(open_(x), undo(x)).otherwise(x))
+
+    def step(text: Column) -> Column:
+        return _let(undo(text), lambda y: F.struct(y.alias("text"), ((y != text) & open_(y)).alias("more")))
+
+    def on(x: Column) -> Column:
+        braces = F.sequence(F.lit(1), F.length(x) - F.length(F.replace(x, F.lit("{"), F.lit(""))))
+        return F.aggregate(braces, F.struct(x.alias("text"), F.lit(True).alias("more")), lambda a, _: F.when(a["more"], step(a["text"])).otherwise(a), lambda a: a["text"])
+
+    return _let(c, lambda x: F.when(open_(x), on(x)).otherwise(x))
+
+
+def _plain(c: Column, group_braces: bool) -> Column:
+    """Without commands and braces that are left, and with the specials written out."""
     c = F.regexp_replace(c, r"\\textbackslash\s?", "\x17")
     c = F.regexp_replace(F.regexp_replace(c, r"\\textasciitilde\s?", "\x18"), r"\\textasciicircum\s?", "\x19")
     c = F.regexp_replace(c, r"(?<!\\)~|\\[,;: ]", " ")
@@ -76,11 +101,6 @@ def _without_markup(c: Column, smallcaps: str, group_braces: bool, rounds: int)
     return F.translate(c, "".join(_LITERAL.values()) + "\x17\x18\x19", "".join(_LITERAL) + "\\~^")
 
 
-def residue(c: Column) -> Column:
-    """Whether stripped text still holds what looks like markup of the input (kept, and counted)."""
-    return c.rlike(r"\\[A-Za-z]|[{}]")
-
-
 def tokenize(c: Column) -> Column:
     """Words between blanks; an empty text has none."""
     return F.when(F.trim(c) == "", F.array().cast("array<string>")).otherwise(F.transform(F.split(F.trim(c), r"\s+"), lambda w: F.translate(w, _JOIN, " ")))

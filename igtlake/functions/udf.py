@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 
 def strip_nested(texts: pd.Series) -> pd.Series:
-    """Braced commands of any depth: the last resort for rows whose residue the native rounds left."""
+    """Commands and braces of any depth dropped and their text kept, as a function for SQL; extraction has rules of its own."""
 
     def plain(text: str | None) -> str | None:
         if text is None:

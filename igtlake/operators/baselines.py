@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..sources.workspace import Workspace
+
 RATINGS = ("highest", "high", "auto", "low")
 
 
@@ -70,19 +72,47 @@ def from_markers(record: Column) -> Column:
     return F.map_from_entries(F.filter(F.transform(pairs, lambda p, i: F.struct(F.concat(p["k"], F.lit("")).alias("k"), p["v"].alias("v"))), lambda p: p["k"] != ""))
 
 
+def to_tiers(utterances: DataFrame) -> DataFrame:
+    """The elaborate model of an example: (node, parent, tier, pos, label) of a tree of tiers.
+
+    Under the phrase stand its words; under a word its gloss, and its morphemes with a gloss
+    each where form and gloss are cut alike. ``pos`` orders the nodes of one tier under one parent.
+    """
+    u = F.concat_ws("/", "book", "utt_id")
+    none = F.lit(None).cast("string")
+    node = lambda key, parent, tier, pos, label: F.struct(key.alias("node"), parent.alias("parent"), F.lit(tier).alias("tier"), pos.cast("int").alias("pos"), label.alias("label"))
+    words = lambda w: F.concat(F.col("u"), F.lit("#w"), w["pos"].cast("string"))
+
+    def under(w: Column) -> Column:
+        fs, gs, key = F.split(w["form"], "[-=]"), F.split(w["gloss"], "[-=]"), words(w)
+        pieces = F.flatten(F.transform(F.arrays_zip(fs.alias("f"), gs.alias("g")), lambda x, i: F.array(
+            node(F.concat(key, F.lit("m"), i.cast("string")), key, "morph", i, x["f"]), node(F.concat(key, F.lit("m"), i.cast("string"), F.lit("g")), F.concat(key, F.lit("m"), i.cast("string")), "morph_gloss", i, x["g"]))))
+        own = F.array(node(key, F.col("u"), "word", w["pos"], w["form"]), node(F.concat(key, F.lit("g")), key, "word_gloss", w["pos"], w["gloss"]))
+        return F.concat(own, F.when(F.size(fs) == F.size(gs), pieces).otherwise(F.slice(pieces, 1, 0)))
+
+    top = F.array(node(F.col("u"), none, "phrase", F.lit(0), none))
+    return utterances.select(u.alias("u"), "words").select(F.inline(F.concat(top, F.flatten(F.transform("words", under)))))
+
+
 def tiers_to_utterances(edges: DataFrame) -> DataFrame:
-    """Any number of tiers as a tree (node, parent, tier, pos, label) to (root, words): leaves below each root, in order.
+    """Any number of tiers as a tree (node, parent, tier, pos, label) to (root, tier, labels): each tier's labels below each root, in order.
 
-    The tree is climbed level by level in a recursive query; paths of positions order leaves.
+    The tree is climbed level by level, as many joins as it is deep; each level is written,
+    and paths of positions order the labels.
     """
-    edges.createOrReplaceTempView("tier_edges")
-    return edges.sparkSession.sql("""
-        WITH RECURSIVE walk(root, node, path, tier, label) AS (
-          SELECT node, node, cast(array() AS array<int>), tier, label FROM tier_edges WHERE parent IS NULL
-          UNION ALL
-          SELECT w.root, e.node, concat(w.path, array(e.pos)), e.tier, e.label FROM walk w JOIN tier_edges e ON e.parent = w.node)
-        SELECT root, transform(array_sort(collect_list(struct(path, label))), x -> x.label) AS labels, tier
-        FROM walk WHERE root <> node GROUP BY root, tier""")
+    ws = Workspace(edges.sparkSession, "tiers")
+    edges = ws.keep(edges.select("node", "parent", "tier", "pos", "label"), "edges")
+    below = edges.where("parent is not null").select(F.col("parent").alias("at"), "node", "tier", "pos", "label")
+    level = edges.where("parent is null").select(F.col("node").alias("root"), "node", F.array().cast("array<int>").alias("path"))
+    out, depth = None, 0
+    while True:
+        step = level.select("root", "path", F.col("node").alias("at")).join(below, "at").select("root", "node", F.concat("path", F.array("pos")).alias("path"), "tier", "label")
+        step = ws.keep(step, f"level{depth}")
+        if step.isEmpty():
+            break
+        out, level, depth = step if out is None else out.unionByName(step), step, depth + 1
+    found = step if out is None else out
+    return found.groupBy("root", "tier").agg(F.transform(F.array_sort(F.collect_list(F.struct("path", "label"))), lambda x: x["label"]).alias("labels"))
 
 
 def merge_corpora(corpora: dict[str, DataFrame], allowed: list[str] | None = None) -> DataFrame:

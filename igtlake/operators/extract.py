@@ -92,19 +92,20 @@ def missing_part(commented: Column, gloss: Column, translation: Column, options:
 def judge(files: DataFrame, options: ExtractOptions = ExtractOptions()) -> DataFrame:
     """The ledger: every passage with its verdict, and what was read from it."""
     parts = split_passage(locate_passages(files, options), options)
-    strip = (lambda c, **k: tex.strip_markup(c, **k)) if options.strip else (lambda c, **k: F.trim(F.regexp_replace(c, r"\s+", " ")))
-    df = _once(parts, "line", F.struct(
+    strip = (lambda c, **k: tex.stripped(c, **k)) if options.strip else (lambda c, **k: F.struct(F.trim(F.regexp_replace(c, r"\s+", " ")).alias("text"), F.lit(False).alias("residue")))
+    df = _once(parts, "plain", F.struct(
         strip(F.coalesce("source_raw", F.lit("")), smallcaps=options.smallcaps, group_braces=options.group_braces).alias("source"),
         strip(F.coalesce("gloss_raw", F.lit("")), smallcaps=options.smallcaps, group_braces=options.group_braces).alias("gloss"),
-        tex.clean_translation(strip(F.coalesce("translation_raw", F.lit("")))).alias("translation"),
+        strip(F.coalesce("translation_raw", F.lit(""))).alias("translation"),
     ))
+    df = _once(df, "line", F.struct(F.col("plain.source.text").alias("source"), F.col("plain.gloss.text").alias("gloss"), tex.clean_translation(F.col("plain.translation.text")).alias("translation"), (F.col("plain.source.residue") | F.col("plain.gloss.residue")).alias("residue")))
     df = _once(df, "tokens", F.struct(tex.tokenize(F.col("line.source")).alias("source"), tex.tokenize(F.col("line.gloss")).alias("gloss")))
     reason = F.coalesce(missing_part(F.col("commented"), F.col("gloss_raw"), F.col("translation_raw"), options), F.when(~tex.counts_agree(F.col("tokens.source"), F.col("tokens.gloss")), "count_mismatch").otherwise("retained"))
     return df.select(
         "book", "doc_id", "path", "ordinal", "raw", reason.alias("verdict"), F.translate("line.source", "\x04", " ").alias("source_line"), F.translate("line.gloss", "\x04", " ").alias("gloss_line"),
         F.col("line.translation.text").alias("translation"), F.col("line.translation.source_note").alias("source_note"),
         F.col("tokens.source").alias("source_tokens"), F.col("tokens.gloss").alias("gloss_tokens"), F.col("note.name").alias("lang_name_raw"), F.col("note.citation").alias("note_citation"), "citation",
-        (tex.residue(F.col("line.source")) | tex.residue(F.col("line.gloss"))).alias("residue"),
+        "line.residue",
     )
 
 

@@ -242,12 +242,47 @@ def stream_link(spark, d):
     return stream.run_available(linked, "igt_link", _checkpoint(spark, "link")).groupBy("code_found").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("WITH" + UNIQUE + " SELECT count(*) AS n FROM uq")
+@query("WITH" + EXAMPLES + ", b AS (SELECT book, utt_id, doc_id, CAST(ordinal AS INTEGER) AS ordinal, row_number() OVER (PARTITION BY book, utt_id ORDER BY doc_id % 3 DESC, doc_id, ordinal) AS r FROM ex) SELECT book, utt_id, doc_id, ordinal FROM b WHERE r = 1")
 def stream_upsert(spark, d):
-    """Files to a folder by batches that replace themselves when run again; then one row an ID."""
+    """Files in three arrivals to batches that replace themselves when run again; then each ID's row of its latest batch."""
     ws = Workspace(spark, "upsert")
-    ws.keep(files(spark, d), "in/part=0")
-    src = stream.read_stream(spark, f"{ws.root}/in/*", stream.FILES, files_per_trigger=100)
-    rows = stream.stream_extract(src).select("book", "utt_id", "doc_id", "ordinal")
-    rows.writeStream.foreachBatch(stream.upsert_sink(f"{ws.root}/out")).option("checkpointLocation", _checkpoint(spark, "upsert")).trigger(availableNow=True).start().awaitTermination()
-    return spark.read.parquet(f"{ws.root}/out").select("book", "utt_id").distinct().agg(F.count(F.lit(1)).alias("n"))
+    checkpoint = _checkpoint(spark, "upsert")
+    for i in range(3):  # the query goes on from its checkpoint as files arrive
+        ws.keep(files(spark, d).where(F.col("doc_id") % 3 == i), f"in/part={i}")
+        src = stream.read_stream(spark, f"{ws.root}/in/*", stream.FILES, files_per_trigger=1000)
+        rows = stream.stream_extract(src).select("book", "utt_id", "doc_id", "ordinal")
+        rows.writeStream.foreachBatch(stream.upsert_sink(f"{ws.root}/out")).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+    return stream.read_upserts(spark, f"{ws.root}/out", "book STRING, utt_id STRING, doc_id BIGINT, ordinal INT")
+
+
+# ---- tiers, sources, joins
+
+@query("WITH" + UNIQUE + r""",
+wd AS (SELECT book || '/' || utt_id AS root, unnest(range(1, len(w) + 1)) AS j, w, g FROM uq),
+one AS (SELECT root, j, w[j] AS form, g[j] AS gloss FROM wd),
+cut AS (SELECT *, regexp_split_to_array(form, '[-=]') AS fs, regexp_split_to_array(gloss, '[-=]') AS gs FROM one),
+mo AS (SELECT root, j, unnest(range(1, len(fs) + 1)) AS k, fs, gs FROM cut WHERE len(fs) = len(gs)),
+la AS (
+  SELECT root, 'word' AS tier, j, 0 AS k, form AS label FROM one UNION ALL SELECT root, 'word_gloss', j, 0, gloss FROM one
+  UNION ALL SELECT root, 'morph', j, k, fs[k] FROM mo UNION ALL SELECT root, 'morph_gloss', j, k, gs[k] FROM mo)
+SELECT root, tier, string_agg(label, '¦' ORDER BY j, k) AS labels FROM la GROUP BY root, tier""")
+def tier_tree(spark, d):
+    """Examples as trees of tiers, climbed back to each tier's labels."""
+    back = baselines.tiers_to_utterances(baselines.to_tiers(unique_examples(spark, d)))
+    return back.select("root", "tier", F.array_join("labels", "¦").alias("labels"))
+
+
+@query("SELECT r.i AS id, 'https://example.org/igt/catalogue/' || r.i AS url, b.n AS n_files FROM range(1, 350) r(i) LEFT JOIN (SELECT CAST(regexp_extract(source, '([0-9]+)$', 1) AS BIGINT) AS id, count(*) AS n FROM documents GROUP BY 1) b ON b.id = r.i")
+def source_id_sweep(spark, d):
+    """Identifiers from a data source of our own, joined with what the sources hold."""
+    from ..sources import sweep
+
+    ids = sweep.id_sweep(spark, 1, 350, parts=4)
+    held = load(spark, d, "documents").groupBy(F.regexp_extract("source", r"(\d+)$", 1).cast("long").alias("id")).agg(F.count(F.lit(1)).alias("n_files"))
+    return ids.join(held, "id", "left")
+
+
+@query("SELECT n_name, count(c_custkey) AS n FROM customer RIGHT JOIN nation ON c_nationkey = n_nationkey AND c_acctbal > 9000 GROUP BY n_name")
+def op_join_right(spark, d):
+    c = load(spark, d, "customer").where("c_acctbal > 9000").groupBy(F.col("c_nationkey").alias("k")).agg(F.count(F.lit(1)).alias("c"))
+    return c.join(load(spark, d, "nation"), F.col("k") == F.col("n_nationkey"), "right").select("n_name", F.coalesce("c", F.lit(0)).alias("n"))

@@ -70,15 +70,39 @@ def running_ratio(ledger: DataFrame) -> DataFrame:
 
 
 def upsert_sink(path: str, keys: tuple[str, ...] = ("book", "utt_id")):
-    """A foreachBatch function: each batch has a folder of its own, so a batch that is run again replaces itself."""
+    """A foreachBatch function: each batch has a folder of its own, so a batch that is run again replaces itself.
+
+    Of a key's rows in a batch the smallest is written, by an aggregate that is summed before the shuffle.
+    """
 
     def write(batch: DataFrame, batch_id: int) -> None:
-        batch.dropDuplicates(list(keys)).write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+        first = batch.groupBy(*keys).agg(F.min(F.struct(*[c for c in batch.columns if c not in keys])).alias("row"))
+        first.select(*keys, "row.*").write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
 
     return write
 
 
+def read_upserts(spark: SparkSession, path: str, schema: str, keys: tuple[str, ...] = ("book", "utt_id")) -> DataFrame:
+    """One row for each key: that of its latest batch."""
+    rows = spark.read.schema(f"{schema}, batch BIGINT").parquet(path)
+    others = [c for c in rows.columns if c not in (*keys, "batch")]
+    return rows.groupBy(*keys).agg(F.max_by(F.struct(*others), "batch").alias("row")).select(*keys, "row.*")
+
+
 def run_available(df: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
-    """All that is there now, into a memory table: for tests and small results."""
-    df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
-    return df.sparkSession.table(name)
+    """All that is there now, as files beside the checkpoint, and these files read.
+
+    Each batch has a folder that a repeated run replaces. With ``complete`` only the last
+    batch's is read; ``update`` gives every update.
+    """
+    out, spark, done = f"{checkpoint}-out", df.sparkSession, []
+
+    def write(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{out}/batch={batch_id}")
+        done.append(batch_id)
+
+    df.writeStream.foreachBatch(write).queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+    folders = sorted(set(done))[-1:] if mode == "complete" else sorted(set(done))
+    if not folders:
+        return spark.createDataFrame([], df.schema)
+    return spark.read.schema(df.schema).parquet(*[f"{out}/batch={i}" for i in folders])

@@ -79,6 +79,21 @@ def test_strip_markup(spark):
     assert one(spark, tex.strip_markup(c), four) == "a"
 
 
+def test_nesting_of_any_depth(spark):
+    c = F.col("c")
+    both = lambda text, **k: tuple(one(spark, tex.stripped(c, **k), text))
+    assert both("one\\footnote{a {b {c {d {e {f}}}}}} two") == ("one two", False)
+    assert both("\\textbf{" * 30 + "a" + "}" * 30) == ("a", False)
+    assert both("x \\footnote{" + "{" * 50 + "y" + "}" * 50 + "} z") == ("x z", False)
+    assert both("\\textsc{" * 9 + "pl" + "}" * 9) == ("PL", False)
+    assert both("a {b c")[1] and both("a b} c") == ("a b c", True)  # unbalanced
+    assert both("a \\unknown{b} c") == ("a b c", True)
+    assert both("5\\% \\& \\textbackslash x") == ("5% & \\x", False)
+    row = ex.judge(files(spark, "\\gll a\\footnote{b {c {d {e {f}}}}} g \\\\\n h i \\\\\n\\glt `x'\n")).first()
+    assert (row["verdict"], row["source_tokens"], row["residue"]) == ("retained", ["a", "g"], False)
+    assert ex.judge(files(spark, "\\gll a {b \\\\\n c d \\\\\n\\glt `x'\n")).first()["residue"]
+
+
 def test_deep_nesting_in_pandas():
     import pandas as pd
 
