@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import HOT, Workspace, hot_keys, narrow, pieces, salted_join, sequences, shingle_sets, shingles
+from .common import HOT, Workspace, narrow, pieces, salted_join, sequences, shingle_sets, shingles
 
 REGISTERS, BAND, MANTISSA = 128, 4, 10
 #: Five standard deviations of the estimate below the threshold are still verified.
@@ -214,7 +214,7 @@ def components(ws: Workspace, edges: DataFrame, name: str) -> DataFrame:
     return edges.select(F.col("a").alias("v"), F.col("b").alias("comp")) if mapping is None else mapping
 
 
-def _dealt(rows: DataFrame, per: int, weight: str | None) -> DataFrame:
+def _dealt(rows: DataFrame, per: int, weight: str | None, any_hot: bool) -> DataFrame:
     """Rows (band, bits, rep, comp, outside, …) to every pair of a block of outsiders and a block of members of their bucket.
 
     A block holds about ``per`` rows, or rows of about that ``weight``. A bucket of n members with m
@@ -223,11 +223,7 @@ def _dealt(rows: DataFrame, per: int, weight: str | None) -> DataFrame:
     size = F.lit(1) if weight is None else F.col(weight)
     blocks = lambda x: F.ceil(F.coalesce(F.sum(x), F.lit(0)) / per).cast("int")
     parts = rows.groupBy("band", "bits").agg(F.greatest(blocks(size), F.lit(1)).alias("all"), F.greatest(blocks(F.when(F.col("outside"), size)), F.lit(1)).alias("out"))
-    hot = hot_keys(rows, "band", "bits").withColumnRenamed("parts", "cut")
-    cut = F.coalesce("cut", F.lit(1))
-    salted = rows.join(hot, ["band", "bits"], "left").withColumn("salt", F.pmod(F.xxhash64("rep"), cut).cast("int")).drop("cut")
-    copies = parts.join(hot, ["band", "bits"], "left").withColumn("salt", F.explode(F.sequence(F.lit(0), cut - 1))).drop("cut")
-    rows = salted.join(copies, ["band", "bits", "salt"]).drop("salt")
+    rows = salted_join(rows, parts, ["band", "bits"], "rep") if any_hot else rows.join(parts, ["band", "bits"])
     block = lambda n: F.pmod(F.xxhash64("rep", F.lit(1)), F.col(n)).cast("int")
     each = lambda n: F.explode(F.sequence(F.lit(0), F.col(n) - 1))
     left = rows.where("outside").withColumn("left", F.lit(True)).withColumn("p", block("out")).withColumn("q", each("all"))
@@ -264,23 +260,30 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, *, words: int = 5, per
     buckets = ws.keep(keys.groupBy("band", "bits").agg(F.min("rep").alias("hub"), F.count(F.lit(1)).alias("n")).where("n > 1"), "buckets")
     least = max(HOT, reps.count() * (REGISTERS // BAND) // 1_000_000)  # so at most a million buckets are hot
     hot = F.broadcast(buckets.where(F.col("n") > least))
-    members = keys.join(hot.select("band", "bits"), ["band", "bits"], "left_anti").join(buckets.where(F.col("n") <= least), ["band", "bits"]).unionByName(keys.join(hot, ["band", "bits"]))
+    any_hot = not hot.isEmpty()  # without hot buckets no key below has many rows, and plain joins give the same
+    if any_hot:
+        members = keys.join(hot.select("band", "bits"), ["band", "bits"], "left_anti").join(buckets.where(F.col("n") <= least), ["band", "bits"]).unionByName(keys.join(hot, ["band", "bits"]))
+    else:
+        members = keys.join(buckets, ["band", "bits"])
     members = ws.keep(members.select("band", "bits", "rep", "hub", "n"), "members")
 
     def texts_of(ids: DataFrame, name: str) -> DataFrame:
         wanted = ws.keep(ids.distinct(), f"{name}-ids")
         return ws.keep(docs.join(narrow(spark, wanted), "doc_id", "left_semi").dropDuplicates(["doc_id"]), f"{name}-texts")
 
+    def joined(pairs: DataFrame, hubs: DataFrame) -> DataFrame:
+        return salted_join(pairs, hubs, ["a"], "b") if any_hot else pairs.join(hubs, "a")
+
     def estimated(pairs: DataFrame) -> DataFrame:
-        pairs = ws.keep(pairs, "stars")
+        pairs = ws.keep(pairs, "stars") if any_hot else pairs
         a, b = reps.toDF("a", "n_a", "regs_a"), reps.toDF("b", "n_b", "regs_b")
-        return salted_join(pairs, a, ["a"], "b").join(b, "b").select("a", "b", "regs_a", "regs_b", "n_a", "n_b").mapInArrow(_estimated(floor, percent), "a long, b long")
+        return joined(pairs, a).join(b, "b").select("a", "b", "regs_a", "regs_b", "n_a", "n_b").mapInArrow(_estimated(floor, percent), "a long, b long")
 
     stars = members.where("rep <> hub").select(F.col("hub").alias("a"), F.col("rep").alias("b")).distinct()
     pairs = ws.keep(estimated(stars), "star-pairs")
     texts = texts_of(pairs.select(F.col("a").alias("doc_id")).unionAll(pairs.select("b")), "star")
     a, b = texts.toDF("a", "text_a"), texts.toDF("b", "text_b")
-    verified = salted_join(pairs, a, ["a"], "b").join(b, "b").select("a", "b", "text_a", "text_b").mapInArrow(_verified(words, percent), "a long, b long")
+    verified = joined(pairs, a).join(b, "b").select("a", "b", "text_a", "text_b").mapInArrow(_verified(words, percent), "a long, b long")
     links = ws.keep(verified, "star-links")
     found = components(ws, links, "first")
 
@@ -289,13 +292,14 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, *, words: int = 5, per
     mixed = per.groupBy("band", "bits").agg(F.count(F.lit(1)).alias("comps"), F.max(F.struct("k", "comp")).alias("most")).where("comps > 1").select("band", "bits", F.col("most.comp").alias("main"))
     mixed = ws.keep(mixed, "mixed")
     if not mixed.isEmpty():
-        several = ws.keep(several.select("band", "bits", "rep", "comp"), "several")
-        rest = salted_join(several, mixed, ["band", "bits"], "rep").withColumn("outside", F.col("comp") != F.col("main")).drop("main")
+        several = several.select("band", "bits", "rep", "comp")
+        several = salted_join(ws.keep(several, "several"), mixed, ["band", "bits"], "rep") if any_hot else several.join(mixed, ["band", "bits"])
+        rest = several.withColumn("outside", F.col("comp") != F.col("main")).drop("main")
         rest = ws.keep(rest.join(reps, "rep").select("band", "bits", "rep", "comp", "outside", "n_shingles", "regs"), "rest")
-        involved = _dealt(rest, BLOCK, None).groupBy("band", "bits", "p", "q").applyInPandas(_involved(floor), "band int, bits binary, rep long, comp long, n_shingles long, outside boolean")
+        involved = _dealt(rest, BLOCK, None, any_hot).groupBy("band", "bits", "p", "q").applyInPandas(_involved(floor), "band int, bits binary, rep long, comp long, n_shingles long, outside boolean")
         involved = ws.keep(involved.distinct(), "involved")
         texts = texts_of(involved.select(F.col("rep").alias("doc_id")), "involved")
-        dealt = _dealt(involved, BLOCK_SHINGLES, "n_shingles").select("band", "bits", "p", "q", "left", "rep", "comp").join(texts.toDF("rep", "text"), "rep")
+        dealt = _dealt(involved, BLOCK_SHINGLES, "n_shingles", any_hot).select("band", "bits", "p", "q", "left", "rep", "comp").join(texts.toDF("rep", "text"), "rep")
         links = ws.keep(links.unionAll(dealt.groupBy("band", "bits", "p", "q").applyInPandas(_linked(words, percent), "a long, b long").distinct()), "links")
         found = components(ws, links, "second")
 

@@ -11,7 +11,7 @@ import regex
 import tiktoken
 from pyspark.sql import functions as F
 
-from igtlake.llm import ann, bpe, chat_format, exact_topk, html_extract, language_id, near_dedup, packing, queries, toxicity, url_filter
+from igtlake.llm import ann, bpe, chat_format, common, exact_topk, html_extract, language_id, near_dedup, packing, queries, toxicity, url_filter
 
 DOC = "doc_id long, text string, lang string, source string, n_chars long, extra string"
 
@@ -127,9 +127,13 @@ def test_near_dedup_against_brute_force(spark):
     check_dedup(spark, rows)
 
 
-def test_near_dedup_large_group(spark, monkeypatch):
-    """Buckets of many members in blocks smaller than they are."""
+@pytest.mark.parametrize("hot", [4, 1 << 20])
+def test_near_dedup_large_group(spark, monkeypatch, hot):
+    """Buckets of many members in blocks smaller than they are, dealt as hot ones or not."""
     monkeypatch.setattr(near_dedup, "BLOCK", 16)
+    monkeypatch.setattr(near_dedup, "BLOCK_SHINGLES", 2000)
+    monkeypatch.setattr(near_dedup, "HOT", hot)
+    monkeypatch.setattr(common, "HOT", hot)
     rng = random.Random(9)
     base = [f"w{rng.randrange(10**6)}" for _ in range(100)]
     rows = []
