@@ -38,7 +38,7 @@ SLACK = 5.0
 #: Members of a bucket that one task compares at a time.
 BLOCK = 192
 #: Shingles of full sets that one task compares at a time, on either side.
-BLOCK_SHINGLES = 250_000
+BLOCK_SHINGLES = 60_000
 
 
 def _permutations(k: int) -> tuple[np.ndarray, np.ndarray]:
@@ -154,8 +154,11 @@ def _involved(floor: float):
             j = right[comp[right] != comp[i]]
             if len(j):
                 same = regs[j] == regs[i]
-                first = same.reshape(len(j), -1, BAND).all(axis=2).argmax(axis=1) == key[0]
-                near = j[first & (estimate(same.sum(axis=1), np.full(len(j), n[i]), n[j]) >= floor)]
+                share = same.sum(axis=1)
+                some = np.flatnonzero(share >= floor * REGISTERS)  # the correction only lowers an estimate
+                j, same, share = j[some], same[some], share[some]
+                first = same.reshape(len(j), REGISTERS // BAND, BAND).all(axis=2).argmax(axis=1) == key[0]
+                near = j[first & (estimate(share, np.full(len(j), n[i]), n[j]) >= floor)]
                 hit[near] = True
                 hit[i] |= len(near) > 0
         return frame.loc[hit, ["band", "bits", "rep", "comp", "n_shingles", "outside"]]
@@ -181,15 +184,18 @@ def _linked(words: int, percent: int):
         every, owner = np.concatenate([*sets, np.zeros(0, np.uint64)]), np.repeat(np.arange(len(sets)), sizes)
         order = np.argsort(every, kind="stable")
         every, owner = every[order], owner[order]
-        for j in np.flatnonzero(~left):
-            y = shingle_sets(pa.array([frame["text"].iat[j]], pa.string()), words)[0]
-            lo, hi = np.searchsorted(every, y, "left"), np.searchsorted(every, y, "right")
-            met = np.flatnonzero(hi > lo)
-            both = np.bincount(np.concatenate([owner[lo[x] : hi[x]] for x in met]), minlength=len(mine)) if len(met) else np.zeros(len(mine), np.int64)
-            for i in mine[np.flatnonzero(100 * both >= percent * (sizes + len(y) - both))] if len(met) else ():
-                if comp[j] != comp[i]:
-                    out.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
-                    comp[comp == max(comp[i], comp[j])] = min(comp[i], comp[j])
+        others = np.flatnonzero(~left)
+        for at in range(0, len(others), 64):
+            them = others[at : at + 64]
+            for j, y in zip(them, shingle_sets(pa.array(frame["text"].to_numpy()[them], pa.string()), words), strict=True):
+                lo = np.searchsorted(every, y, "left")
+                n = np.searchsorted(every, y, "right") - lo
+                met = owner[np.repeat(lo - np.cumsum(n) + n, n) + np.arange(n.sum())]
+                both = np.bincount(met, minlength=len(mine))
+                for i in mine[np.flatnonzero((both > 0) & (100 * both >= percent * (sizes + len(y) - both)))]:
+                    if comp[j] != comp[i]:
+                        out.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
+                        comp[comp == max(comp[i], comp[j])] = min(comp[i], comp[j])
         return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
     return run
