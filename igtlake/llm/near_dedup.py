@@ -37,6 +37,8 @@ REGISTERS, BAND, MANTISSA = 128, 4, 10
 SLACK = 5.0
 #: Members of a bucket that one task compares at a time.
 BLOCK = 192
+#: Rows of blocks that one group of them holds, about.
+GROUP = 2048
 #: Shingles of full sets that one task compares at a time, on either side.
 BLOCK_SHINGLES = 60_000
 
@@ -138,6 +140,14 @@ def _verified(n: int, percent: int):
     return run
 
 
+_BLOCK_KEY = ["band", "bits", "p", "q"]
+
+
+def _grouped(rows: DataFrame, groups: int):
+    """Blocks put together by a hash, as most are small and a group of its own costs more than its rows."""
+    return rows.withColumn("g", F.pmod(F.xxhash64(*_BLOCK_KEY), F.lit(max(1, groups))).cast("int")).groupBy("g")
+
+
 def _involved(floor: float):
     """Rows of a bucket's block of outsiders and of one of its blocks of members that may link across components.
 
@@ -145,22 +155,24 @@ def _involved(floor: float):
     one bucket only; one row a document leaves, however many partners it has.
     """
 
-    def run(key, frame):
+    def run(frame):
         regs = np.frombuffer(b"".join(frame["regs"]), "<u2").reshape(-1, REGISTERS)
-        comp, n = frame["comp"].to_numpy(), frame["n_shingles"].to_numpy()
-        left, hit = frame["left"].to_numpy(), np.zeros(len(frame), bool)
-        right = np.flatnonzero(~left)
-        for i in np.flatnonzero(left):
-            j = right[comp[right] != comp[i]]
-            if len(j):
-                same = regs[j] == regs[i]
-                share = same.sum(axis=1)
-                some = np.flatnonzero(share >= floor * REGISTERS)  # the correction only lowers an estimate
-                j, same, share = j[some], same[some], share[some]
-                first = same.reshape(len(j), REGISTERS // BAND, BAND).all(axis=2).argmax(axis=1) == key[0]
-                near = j[first & (estimate(share, np.full(len(j), n[i]), n[j]) >= floor)]
-                hit[near] = True
-                hit[i] |= len(near) > 0
+        comp, n, left = (frame[c].to_numpy() for c in ("comp", "n_shingles", "left"))
+        hit = np.zeros(len(frame), bool)
+        for key, at in frame.groupby(_BLOCK_KEY, sort=False).indices.items():
+            right, mine = at[~left[at]], at[left[at]]
+            for i in mine:
+                j = right[comp[right] != comp[i]]
+                if len(j):
+                    same = regs[j] == regs[i]
+                    share = same.sum(axis=1)
+                    some = np.flatnonzero(share >= floor * REGISTERS)  # the correction only lowers an estimate
+                    if len(some):
+                        j, same, share = j[some], same[some], share[some]
+                        first = same.reshape(len(j), REGISTERS // BAND, BAND).all(axis=2).argmax(axis=1) == key[0]
+                        near = j[first & (estimate(share, np.full(len(j), n[i]), n[j]) >= floor)]
+                        hit[near] = True
+                        hit[i] |= len(near) > 0
         return frame.loc[hit, ["band", "bits", "rep", "comp", "n_shingles", "outside"]]
 
     return run
@@ -173,21 +185,16 @@ def _linked(words: int, percent: int):
     Once a link joins two components no further link between them is given: at most one a row.
     """
 
-    def run(key, frame):
-        import pandas as pd
-
-        left = frame["left"].to_numpy()
-        ids, comp = frame["rep"].to_numpy(), frame["comp"].to_numpy().copy()
-        out, mine = [], np.flatnonzero(left)
-        sets = shingle_sets(pa.array(frame["text"].to_numpy()[mine], pa.string()), words)
+    def block(text, ids, comp, left, out) -> None:
+        mine, others = np.flatnonzero(left), np.flatnonzero(~left)
+        sets = shingle_sets(pa.array(text[mine], pa.string()), words)
         sizes = np.array([len(x) for x in sets], np.int64)
         every, owner = np.concatenate([*sets, np.zeros(0, np.uint64)]), np.repeat(np.arange(len(sets)), sizes)
         order = np.argsort(every, kind="stable")
         every, owner = every[order], owner[order]
-        others = np.flatnonzero(~left)
         for at in range(0, len(others), 64):
             them = others[at : at + 64]
-            for j, y in zip(them, shingle_sets(pa.array(frame["text"].to_numpy()[them], pa.string()), words), strict=True):
+            for j, y in zip(them, shingle_sets(pa.array(text[them], pa.string()), words), strict=True):
                 lo = np.searchsorted(every, y, "left")
                 n = np.searchsorted(every, y, "right") - lo
                 met = owner[np.repeat(lo - np.cumsum(n) + n, n) + np.arange(n.sum())]
@@ -196,6 +203,14 @@ def _linked(words: int, percent: int):
                     if comp[j] != comp[i]:
                         out.append((min(ids[i], ids[j]), max(ids[i], ids[j])))
                         comp[comp == max(comp[i], comp[j])] = min(comp[i], comp[j])
+
+    def run(frame):
+        import pandas as pd
+
+        text, ids, comp, left = (frame[c].to_numpy() for c in ("text", "rep", "comp", "left"))
+        out: list = []
+        for at in frame.groupby(_BLOCK_KEY, sort=False).indices.values():
+            block(text[at], ids[at], comp[at].copy(), left[at], out)
         return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
     return run
@@ -302,11 +317,12 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, *, words: int = 5, per
         several = salted_join(ws.keep(several, "several"), mixed, ["band", "bits"], "rep") if any_hot else several.join(mixed, ["band", "bits"])
         rest = several.withColumn("outside", F.col("comp") != F.col("main")).drop("main")
         rest = ws.keep(rest.join(reps, "rep").select("band", "bits", "rep", "comp", "outside", "n_shingles", "regs"), "rest")
-        involved = _dealt(rest, BLOCK, None, any_hot).groupBy("band", "bits", "p", "q").applyInPandas(_involved(floor), "band int, bits binary, rep long, comp long, n_shingles long, outside boolean")
+        involved = _grouped(_dealt(rest, BLOCK, None, any_hot), rest.count() // GROUP).applyInPandas(_involved(floor), "band int, bits binary, rep long, comp long, n_shingles long, outside boolean")
         involved = ws.keep(involved.distinct(), "involved")
         texts = texts_of(involved.select(F.col("rep").alias("doc_id")), "involved")
+        held = involved.agg(F.sum("n_shingles")).first()[0] or 0
         dealt = _dealt(involved, BLOCK_SHINGLES, "n_shingles", any_hot).select("band", "bits", "p", "q", "left", "rep", "comp").join(texts.toDF("rep", "text"), "rep")
-        links = ws.keep(links.unionAll(dealt.groupBy("band", "bits", "p", "q").applyInPandas(_linked(words, percent), "a long, b long").distinct()), "links")
+        links = ws.keep(links.unionAll(_grouped(dealt, held // BLOCK_SHINGLES).applyInPandas(_linked(words, percent), "a long, b long").distinct()), "links")
         found = components(ws, links, "second")
 
     ws.drop("reps", "buckets", "members", "stars", "star-pairs", "star-ids", "star-texts", "mixed", "several", "rest", "involved", "involved-ids", "involved-texts")
