@@ -16,6 +16,8 @@ from pyspark.sql import functions as F
 BROADCAST_ROWS = 2_000_000
 #: A key with more rows than this may be dealt over several tasks.
 HOT = 256
+#: An Arrow batch, at most.
+BATCH_BYTES = 1 << 23
 #: Text that a Python worker handles at a time, about.
 PIECE_BYTES = 1 << 22
 
@@ -44,10 +46,22 @@ def shared_dir(spark: SparkSession) -> str:
 _LOCAL = ""
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Arrow batches of at most ``BATCH_BYTES`` to and from Python workers, where the session allows larger ones.
+
+    By rows alone a batch of long texts would take many times the memory, in the JVM and again in the worker.
+    """
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = spark.conf.get(key, None)
+    if now is not None and spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(now) > BATCH_BYTES:
+        spark.conf.set(key, f"{BATCH_BYTES}b")
+
+
 class Workspace:
     """Tables of one run in the shared folder: each cuts the lineage and survives lost executors."""
 
     def __init__(self, spark: SparkSession, name: str):
+        small_batches(spark)
         self.spark, self.root = spark, f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
     def keep(self, df: DataFrame, name: str) -> DataFrame:
