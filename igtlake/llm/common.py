@@ -52,8 +52,8 @@ def small_batches(spark: SparkSession) -> None:
     By rows alone a batch of long texts would take many times the memory, in the JVM and again in the worker.
     """
     key = "spark.sql.execution.arrow.maxBytesPerBatch"
-    now = spark.conf.get(key, None)
-    if now is not None and spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(now) > BATCH_BYTES:
+    now = spark.conf.get(key)  # with a default given, an unset key would hide the one that holds
+    if spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(now) > BATCH_BYTES:
         spark.conf.set(key, f"{BATCH_BYTES}b")
 
 
