@@ -150,6 +150,7 @@ def ratios(ws: Workspace, counted: DataFrame) -> DataFrame:
     spare = lambda x: F.when(F.col(f"{x}_all") == 0, F.lit(1.0)).otherwise(F.col(f"{x}_cut") / F.col(f"{x}_all"))
     prob = lambda x: F.when(F.col(f"{x}_all") == 0, F.col("p")).otherwise((F.col(x) - cut(x)) / F.col(f"{x}_all") + spare(x) * F.col("p"))
     full = ws.keep(full.select("code", "ctx", F.log(prob("t") / prob("o")).alias("llr"), F.log(spare("t") / spare("o")).alias("base")), "full")
+    ws.drop("grams", *(f"types{n}" for n in range(1, ORDER)))
     return full.select("code", "llr").unionAll(full.groupBy(_marked(F.col("ctx")).alias("code")).agg(F.first("base").alias("llr")))
 
 
@@ -299,6 +300,7 @@ def toxicity(spark: SparkSession, docs: DataFrame, labels: DataFrame, *, train:
     held = table
     if size > WHOLE:
         words = word_ratios(ws, docs, table)
+        ws.drop("full")  # only the words' ratios are read from here on
         cut = least_uses(words, COMMON)
         rare = words.where(F.col("uses") < cut) if cut else None
         held, look = words.where(F.col("uses") >= cut).select("key", "llr"), _by_word
