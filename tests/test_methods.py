@@ -255,3 +255,10 @@ def test_facade(spark, sf):
     assert found.total == texts > 5 and len(found.rows) == 5 and found.elapsed_ms > 0  # IDs that repeat between books stay apart
     assert lake.search(search.SearchRequest(query=["anvil"], terms={"lang_code": "lang0020"}, size=3)).total < found.total
     assert lake.export("quads").where(F.col("line").contains("vocab#language")).count() > 100
+
+
+def test_capitals_end_at_ascii_words(spark):
+    """As in the SQL, a letter beyond ASCII ends a run of capitals."""
+    rows = [("b", 1, i, "x", g, "z") for i, g in enumerate(["SS\u00f6 y", "\u00fcAB y", "SSo y", "_AB y", "x AB"])]
+    got = baselines.layout_extract(spark.createDataFrame(rows, "book string, doc_id long, line_no int, src string, gls string, trn string"))
+    assert [r["evidence"] for r in got.orderBy("line_no").collect()] == [1, 1, 0, 0, 1]
