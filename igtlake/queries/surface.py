@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from ..operators import relational
 from ..sources import corpus
 from ..sources.io import load
+from ..sources.workspace import BROADCAST_ROWS
 from ..streaming import stream
 from .base import LINES
 
@@ -46,7 +47,8 @@ def concept_demand_by_family(spark, d):
 def _join(hint):
     def run(spark, d):
         li, o = load(spark, d, "lineitem").select("l_orderkey", "l_quantity"), load(spark, d, "orders").select("o_orderkey", "o_orderpriority")
-        return li.join(o.hint(hint) if hint else o, F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("n"), F.sum("l_quantity").alias("quantity"))
+        asked = hint != "broadcast" or o.count() <= BROADCAST_ROWS  # more rows than the driver should hold are shuffled
+        return li.join(o.hint(hint) if asked else o, F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("n"), F.sum("l_quantity").alias("quantity"))
 
     return run
 

@@ -262,3 +262,18 @@ def test_capitals_end_at_ascii_words(spark):
     rows = [("b", 1, i, "x", g, "z") for i, g in enumerate(["SS\u00f6 y", "\u00fcAB y", "SSo y", "_AB y", "x AB"])]
     got = baselines.layout_extract(spark.createDataFrame(rows, "book string, doc_id long, line_no int, src string, gls string, trn string"))
     assert [r["evidence"] for r in got.orderBy("line_no").collect()] == [1, 1, 0, 0, 1]
+
+
+def test_broadcast_only_behind_a_count(spark, sf, monkeypatch):
+    """Beyond the bound the same join is shuffled."""
+    from igtlake.queries import surface
+
+    plan = lambda q: q._jdf.queryExecution().executedPlan().toString()
+    few = surface.QUERIES["op_join_broadcast"](spark, sf)
+    assert "BroadcastHashJoin" in plan(few)
+    monkeypatch.setattr(surface, "BROADCAST_ROWS", 10)
+    threshold = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    many = surface.QUERIES["op_join_broadcast"](spark, sf)
+    assert "Broadcast" not in plan(many) and sorted(many.collect()) == sorted(few.collect())
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", threshold)
