@@ -57,3 +57,26 @@ def test_stored_tables_follow_their_sources(spark, sf, tmp_path):
     assert first == {r["verdict"]: r["n"] for r in QUERIES["verdicts_by_reason"](spark, d).collect()}
     spark.read.parquet(f"{sf}/documents.parquet").where("doc_id < 10").coalesce(1).write.mode("overwrite").parquet(f"{d}/documents.parquet")
     assert sum(r["n"] for r in QUERIES["verdicts_by_reason"](spark, d).collect()) < sum(first.values())
+
+
+def test_lines_are_stored_once(spark, sf):
+    """Of all stored tables only one holds texts."""
+    from igtlake.queries import base
+
+    assert base.unique_enriched(spark, sf).count()
+    held = [k[2] for k, (_, schema) in base._STORED.items() if k[1] == sf and {"content", "source_line", "words"} & set(schema.names)]
+    assert held == ["passages"]
+
+
+def test_first_of_repeats_keeps_its_own_concepts(spark):
+    """A repeat's mentions don't pass to the first example, which has none."""
+    from igtlake.operators import export
+
+    text = "book string, utt_id string, doc_id long, ordinal int, "
+    rows = spark.createDataFrame([("b", "u", 1, 0, "x=DEF", ("l1", "language", "exact")), ("b", "v", 1, 1, "x", ("l1", "language", "exact"))], text + "gloss_line string, lang struct<code: string, level: string, method: string>")
+    found = spark.createDataFrame([("b", "u", 2, 5, "anvil"), ("b", "v", 1, 1, "anvil"), ("b", "v", 2, 0, "rod")], text + "concept string")
+    up = spark.createDataFrame([("anvil", "tool", 1)], "concept string, ancestor string, depth int")
+    cat = spark.createDataFrame([("l1", "L", "language", None)], "code string, name string, level string, parent_code string")
+    books = spark.createDataFrame([("b", "CC0-1.0")], "book string, license string")
+    got = {r["utt_id"]: (r["concepts"], r["ancestors"], r["labels"], r["license"]) for r in export.enrich(rows, cat, found, up, books, unique=True).collect()}
+    assert got == {"u": ([], [], ["DEF"], "CC0-1.0"), "v": (["anvil"], ["tool"], [], "CC0-1.0")}
