@@ -277,3 +277,13 @@ def test_broadcast_only_behind_a_count(spark, sf, monkeypatch):
     many = surface.QUERIES["op_join_broadcast"](spark, sf)
     assert "Broadcast" not in plan(many) and sorted(many.collect()) == sorted(few.collect())
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", threshold)
+
+
+def test_index_needs_no_shuffle_for_postings(spark):
+    """Counts of terms come from the row itself; empty texts count as documents, without postings."""
+    rows = spark.createDataFrame([("1", "b a b", "x"), ("2", "", None), ("3", "Ä a1 ä", "y y")], "id string, s string, t string")
+    index = search.build_index(rows, "id", ["s", "t"])
+    got = {(r["field"], r["term"], r["key"], r["tf"], r["len"]) for r in index.postings.collect()}
+    assert got == {("s", "a", "1", 1, 3), ("s", "b", "1", 2, 3), ("t", "x", "1", 1, 1), ("s", "ä", "3", 2, 3), ("s", "a", "3", 1, 3), ("t", "y", "3", 2, 2)}
+    assert {(r["field"], r["n"], r["avg_len"]) for r in index.fields.collect()} == {("s", 3, 2.0), ("t", 3, 1.0)}
+    assert "Exchange" not in index.postings._jdf.queryExecution().executedPlan().toString()

@@ -80,3 +80,11 @@ def test_first_of_repeats_keeps_its_own_concepts(spark):
     books = spark.createDataFrame([("b", "CC0-1.0")], "book string, license string")
     got = {r["utt_id"]: (r["concepts"], r["ancestors"], r["labels"], r["license"]) for r in export.enrich(rows, cat, found, up, books, unique=True).collect()}
     assert got == {"u": ([], [], ["DEF"], "CC0-1.0"), "v": (["anvil"], ["tool"], [], "CC0-1.0")}
+
+
+@pytest.mark.parametrize("name", ["representations_agree", "linked_json_quads"])
+def test_forms_are_compared_in_place(spark, sf, name):
+    """What was exported and what was read back stand in one row; no text meets another row's."""
+    plan = QUERIES[name](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "FullOuter" not in plan and not [x for x in plan.splitlines() if "Join LeftOuter" in x and "translation" in x]
+    assert name != "representations_agree" or "Join" not in plan
