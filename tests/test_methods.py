@@ -287,3 +287,16 @@ def test_index_needs_no_shuffle_for_postings(spark):
     assert got == {("s", "a", "1", 1, 3), ("s", "b", "1", 2, 3), ("t", "x", "1", 1, 1), ("s", "ä", "3", 2, 3), ("s", "a", "3", 1, 3), ("t", "y", "3", 2, 2)}
     assert {(r["field"], r["n"], r["avg_len"]) for r in index.fields.collect()} == {("s", 3, 2.0), ("t", 3, 1.0)}
     assert "Exchange" not in index.postings._jdf.queryExecution().executedPlan().toString()
+
+
+def test_trees_climbed_in_place_equal_climbed_by_joins(spark, utterances):
+    """Whole trees give what their edges give, without a shuffle; order is by position, and what hangs on nothing is left out."""
+    nodes = [("u", None, "phrase", 0, None), ("w2", "u", "word", 10, "c"), ("w1", "u", "word", 2, "a-b"), ("m2", "w1", "morph", 1, "b"), ("m1", "w1", "morph", 0, None), ("x", "gone", "word", 0, "x"), ("v", None, "phrase", 0, None), ("w3", "v", "word", 0, "d")]
+    kind = "node string, parent string, tier string, pos int, label string"
+    rows = lambda df: sorted((r["root"], r["tier"], r["labels"]) for r in df.collect())
+    trees = spark.createDataFrame([(nodes,), ([],)], f"nodes array<struct<{kind.replace(' string', ': string').replace(' int', ': int')}>>")
+    got = baselines.trees_to_utterances(trees)
+    assert rows(got) == rows(baselines.tiers_to_utterances(spark.createDataFrame(nodes, kind))) == [("u", "morph", [None, "b"]), ("u", "word", ["a-b", "c"]), ("v", "word", ["d"])]
+    assert "Exchange" not in got._jdf.queryExecution().executedPlan().toString()
+    some = utterances.limit(40).cache()
+    assert rows(baselines.trees_to_utterances(baselines.to_tier_trees(some))) == rows(baselines.tiers_to_utterances(baselines.to_tiers(some)))
