@@ -139,6 +139,19 @@ def test_fair_report_moves_no_line(spark, sf):
     assert figures(bare)["I3"][1] == unique_enriched(spark, sf).where("size(concepts) = 0").count()
 
 
+def test_even_splits_are_not_dealt(spark, tmp_path):
+    """Rows are moved only if some split holds more than two cores' share."""
+    from igtlake.sources.io import spread
+
+    cores = spark.sparkContext.defaultParallelism
+    dealt = lambda df: "Exchange" in spread(df, "id")._jdf.queryExecution().executedPlan().toString()
+    spark.range(1000).repartition(cores).write.parquet(f"file://{tmp_path}/even")
+    spark.range(1000).coalesce(1).write.parquet(f"file://{tmp_path}/one")
+    even, one = (spark.read.parquet(f"file://{tmp_path}/{n}") for n in ("even", "one"))
+    assert even.rdd.getNumPartitions() < 2 * cores and not dealt(even) and dealt(one)
+    assert not dealt(one.where("id < 0")) and spread(one, "id").count() == spread(even, "id").count() == 1000
+
+
 def test_long_literals_are_in_the_grammar(spark):
     """One word of 100,000 signs, with escapes; a grammar that goes back in it would exhaust the stack."""
     line = F.concat(F.lit('<a> <b> "'), F.repeat(F.lit('x\\"'), 50_000), F.lit('"@en <g> .'))
